@@ -11,6 +11,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig.llm.substring_dedup import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
+def op4_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig.llm.url_filter import judge_urls, labelled_urls
+
+    return judge_urls(table(spark, sf_dir, "pages"), labelled_urls(spark))
+
+
 def op8_packed_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geosig import _tokenizer_assets
 
@@ -19,6 +31,12 @@ def op8_packed_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed_ids(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op8_packed_token_ids,)}
+def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig.llm.decontaminate import contamination
+
+    return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_substring_dedup, op4_url_filters, op8_packed_token_ids, op10_benchmark_decontamination)}
 
 ORACLES: dict[str, str] = {}
