@@ -198,16 +198,20 @@ class CachedEncoder:
     def _raw(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _unit(self, unit: str) -> bytes:
+    def _unit(self, unit: str, keep: bool = True) -> bytes:
         got = self.units.get(unit)
         if got is None:
             raw = unit.encode()
             mapped = self.space + unit[1:] if raw[0] == 32 and len(raw) == len(unit) else "".join(map(self.letters.__getitem__, raw))
             ids = [t.id for t in self.model.tokenize(mapped)]
-            got = self.units[unit] = _FEW[len(ids)](*ids) if len(ids) < len(_FEW) else np.array(ids, "<u4").tobytes()
+            got = _FEW[len(ids)](*ids) if len(ids) < len(_FEW) else np.array(ids, "<u4").tobytes()
+            if keep:
+                self.units[unit] = got
         return got
 
     def _piece(self, piece: str, spaced: bool) -> bytes:
+        if piece.isascii() and piece.isalpha():
+            return self._unit(" " + piece if spaced else piece, False)
         if _SIMPLE.match(piece):
             units = _CUT.findall(piece)
             if spaced:

@@ -11,6 +11,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from geosig.llm.language_id import held_out, identify, train_profiles
+
+    docs = table(spark, sf_dir, "documents")
+    fold = F.coalesce(held_out(), F.lit(False))
+    return identify(docs, train_profiles(docs.filter(~fold))).select("doc_id", fold.alias("held_out"), "lang_pred", "score")
+
+
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geosig.llm.substring_dedup import remove_repeats
 
@@ -29,6 +39,12 @@ def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(table(spark, sf_dir, "documents"))
 
 
+def op6_distribution_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig.llm.quality_rules import quality_rules
+
+    return quality_rules(table(spark, sf_dir, "documents"))
+
+
 def op8_packed_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geosig import _tokenizer_assets
 
@@ -43,6 +59,6 @@ def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFram
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_substring_dedup, op4_url_filters, op5_ngram_jaccard_join, op8_packed_token_ids, op10_benchmark_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op3_substring_dedup, op4_url_filters, op5_ngram_jaccard_join, op6_distribution_rules, op8_packed_token_ids, op10_benchmark_decontamination)}
 
 ORACLES: dict[str, str] = {}
