@@ -3,21 +3,18 @@
 A profile is a list of a language's most frequent character n-grams, most
 frequent first; a document gets one of its own, and the language with the least
 out-of-place distance (how far each n-gram's rank lies from its rank there, a
-fixed cost if it is missing) is the prediction. N-grams are those of lower-cased
-words with a mark at both ends. Profiles come from all training rows, through
-counts that are summed before they are dealt; what remains, ``top`` n-grams a
-language, is a small table by its parameters.
+fixed cost if it is missing) is the prediction. N-grams of one to four
+characters are those of lower-cased words, letters only, with a mark at both
+ends; four code points cut to 16 bits make one integer, so counting is sorting.
+Profiles come from all training rows, through counts that are summed before they
+are dealt; what remains, ``top`` n-grams a language, is small by its parameters.
 
 A null text, or one without a letter, is ``und`` with score 0. Ties between
-languages go to the first in order, ties between n-grams to the shorter, then
-by a fixed hash. Without training rows everything is ``und``.
+languages go to the first in order, ties between n-grams to the lower integer. Without training rows everything is ``und``.
 """
 
 from __future__ import annotations
 
-import re
-import zlib
-from collections import Counter
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -25,137 +22,108 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-TOP, SIZES = 300, (1, 2, 3)
+TOP = 400
 MAX_LANGUAGES = 500
-_WORDS = re.compile(r"[^\W\d_]+")
+MARK = 1  # stands for both ends of a word
+_LETTERS: list[np.ndarray] = []
 
 
-def word_grams(word: str) -> list[str]:
-    marked = f"_{word}_"
-    return [*word, *(marked[i : i + n] for n in SIZES[1:] for i in range(len(marked) - n + 1))]
+def _letters() -> np.ndarray:
+    if not _LETTERS:
+        _LETTERS.append(np.array([chr(c).isalpha() for c in range(0x110000)]))
+    return _LETTERS[0]
 
 
-def letters(text: str) -> Counter:
-    """Lower-cased words of a text, letters only, with their counts."""
-    words = Counter(_WORDS.findall(text.lower()))
-    odd = [w for w in words if not w.isascii() and not w.isalpha()]
-    for w in odd:  # the word class also holds numerals that are no letters
-        n = words.pop(w)
-        for part in "".join(c if c.isalpha() else " " for c in w).split():
-            words[part] += n
-    return words
+def marked_letters(text: str) -> np.ndarray:
+    """Code points of the lower-cased words, a mark before, between and after them; empty without letters."""
+    points = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
+    letter = _letters()[points]
+    if not letter.any():
+        return np.zeros(0, np.int64)
+    out = np.full(len(points) + 2, MARK, np.int64)
+    out[1:-1][letter] = points[letter]
+    keep = np.ones(len(out), bool)
+    keep[1:] = (out[1:] != MARK) | (out[:-1] != MARK)
+    return out[keep]
 
 
-def train_profiles(docs: DataFrame, top: int = TOP, flush: int = 400_000) -> dict[str, list[str]]:
+def gram_codes(marked: np.ndarray) -> np.ndarray:
+    """All n-grams of one to four characters that lie in one marked word."""
+    marked = marked & 0xFFFF
+    two = marked[:-1] << 16 | marked[1:]
+    inner = marked[1:-1] != MARK
+    three = two[:-1] << 16 | marked[2:]
+    four = (three[:-1] << 16 | marked[3:])[inner[:-1] & inner[1:]]
+    return np.concatenate([marked[1:-1][inner], two, three[inner], four])
+
+
+def train_profiles(docs: DataFrame, top: int = TOP, flush: int = 4_000_000) -> dict[str, list[int]]:
     """Language to its ``top`` n-grams, from the rows of ``docs`` (text, lang) whose text and lang are not null."""
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words: dict[str, Counter] = {}
-
-        def report():
-            rows = []
-            for lang, held in words.items():
-                grams: Counter = Counter()
-                for w, n in held.items():
-                    for g in word_grams(w):
-                        grams[g] += n
-                rows += [(lang, g, n) for g, n in grams.items()]
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.string(), pa.int64()), strict=True)], ["lang", "gram", "n"])
+        held: dict[str, list[np.ndarray]] = {}
+        n = 0
+
+        def report() -> Iterator[pa.RecordBatch]:
+            for lang, codes in held.items():
+                gram, times = np.unique(np.concatenate(codes), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(gram), pa.string()), pa.array(gram), pa.array(times, pa.int64())], ["lang", "gram", "n"])
 
         for batch in batches:
             for text, lang in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
-                words.setdefault(lang, Counter()).update(letters(text.as_py()))
-                if sum(map(len, words.values())) > flush:
-                    yield report()
-                    words = {}
-        if any(words.values()):
-            yield report()
-
-    counts = docs.select("text", "lang").filter("text is not null and lang is not null").mapInArrow(count, "lang string, gram string, n long")
+                marked = marked_letters(text.as_py())
+                if len(marked):
+                    held.setdefault(lang, []).append(gram_codes(marked))
+                    n += 4 * len(marked)
+                if n > flush:
+                    yield from report()
+                    held, n = {}, 0
+        yield from report()
+
+    counts = docs.select("text", "lang").filter("text is not null and lang is not null").mapInArrow(count, "lang string, gram long, n long")
     counts = counts.groupBy("lang", "gram").agg(F.sum("n").alias("n")).withColumn("part", F.pmod(F.hash("gram"), F.lit(64)))
-    order = [F.desc("n"), F.length("gram"), F.crc32(F.col("gram").cast("binary")), "gram"]
+    order = [F.desc("n"), "gram"]
     thin = counts.withColumn("r", F.row_number().over(Window.partitionBy("lang", "part").orderBy(*order))).filter(F.col("r") <= top)
     best = thin.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(*order))).filter(F.col("r") <= top)
-    rows = best.select("lang", "gram", "r").limit(top * MAX_LANGUAGES + 1).collect()
+    rows = best.select("lang", "r", "gram").limit(top * MAX_LANGUAGES + 1).collect()
     if len(rows) > top * MAX_LANGUAGES:
         raise ValueError(f"over {MAX_LANGUAGES} languages")
-    profiles: dict[str, list[str]] = {}
-    for lang, gram, _ in sorted(rows, key=lambda r: (r[0], r[2])):
+    profiles: dict[str, list[int]] = {}
+    for lang, _, gram in sorted(map(tuple, rows)):
         profiles.setdefault(lang, []).append(gram)
     return profiles
 
 
 class Identifier:
-    """Profiles as a table gram -> rank in each language; ``top`` where a language lacks it."""
+    """Profiles as a table of ranks, n-gram by language; -1 where a language lacks the n-gram."""
 
-    def __init__(self, profiles: dict[str, list[str]], top: int = TOP):
+    def __init__(self, profiles: dict[str, list[int]], top: int = TOP):
         self.languages, self.top = sorted(profiles), top
-        self.ranks: dict[str, np.ndarray] = {}
+        self.grams = np.unique(np.array([g for x in self.languages for g in profiles[x]], np.int64))
+        self.table = np.full((len(self.grams), max(len(self.languages), 1)), -1, np.int32)
         for i, lang in enumerate(self.languages):
-            for r, g in enumerate(profiles[lang]):
-                self.ranks.setdefault(g, np.full(len(self.languages), -1, np.int32))[i] = r
-        grams = sorted(self.ranks, key=lambda g: (len(g), g))
-        self.ids = {g: i for i, g in enumerate(grams)}
-        self.known = len(grams)
-        self.table = np.array([self.ranks[g] for g in grams], np.int32).reshape(-1, max(len(self.languages), 1))
-        self.cache: dict[str, np.ndarray] = {}
-        self.keys = np.zeros(1 << 16, np.int64)
-        self.keys[: self.known] = [self._key(g) for g in grams]
-        del self.ranks
-
-    @staticmethod
-    def _key(gram: str) -> int:
-        return len(gram) << 32 | zlib.crc32(gram.encode("utf-8", "surrogatepass"))
-
-    def _ids(self, word: str) -> np.ndarray:
-        ids, out = self.ids, []
-        for g in word_grams(word):
-            i = ids.get(g)
-            if i is None:
-                i = ids[g] = len(ids)
-                if i == len(self.keys):
-                    self.keys = np.concatenate([self.keys, np.zeros_like(self.keys)])
-                self.keys[i] = self._key(g)
-            out.append(i)
-        got = np.array(out, np.int32)
-        if len(word) < 40:
-            self.cache[word] = got
-        return got
+            self.table[np.searchsorted(self.grams, profiles[lang]), i] = np.arange(len(profiles[lang]))
 
     def predict(self, text: str | None) -> tuple[str, float]:
-        words = letters(text) if text else None
-        if not words or not self.languages:
+        marked = marked_letters(text) if text else ()
+        if not len(marked) or not self.languages:
             return "und", 0.0
-        if len(self.cache) > 300_000 or len(self.ids) > self.known + 500_000:
-            self.cache.clear()
-            for g in list(self.ids)[self.known :]:
-                del self.ids[g]
-        known = self.cache.get
-        rows = [known(w) for w in words]
-        if any(r is None for r in rows):
-            rows = [self._ids(w) if r is None else r for w, r in zip(words, rows, strict=True)]
-        flat = np.concatenate(rows)
-        many = np.repeat(np.fromiter(words.values(), np.int64, len(words)), np.fromiter(map(len, rows), np.int64, len(rows)))
-        order = np.argsort(flat)
-        flat, many = flat[order], many[order]
-        new = np.flatnonzero(np.concatenate([[True], flat[1:] != flat[:-1]]))
-        seen, n = flat[new], np.add.reduceat(many, new)
-        if len(seen) > self.top:
+        gram, n = np.unique(gram_codes(marked), return_counts=True)
+        if len(gram) > self.top:
             common = n >= np.partition(n, -self.top)[-self.top]
-            seen, n = seen[common], n[common]
-        ids = seen[np.lexsort((self.keys[seen], -n))][: self.top]
-        ranks = np.full((len(ids), len(self.languages)), -1, np.int32)
-        inside = ids < self.known
-        ranks[inside] = self.table[ids[inside]]
-        away = np.where(ranks < 0, self.top, np.abs(ranks - np.arange(len(ids))[:, None])).sum(0)
+            gram, n = gram[common], n[common]
+        gram = gram[np.argsort(-n, kind="stable")][: self.top]
+        at = np.minimum(np.searchsorted(self.grams, gram), len(self.grams) - 1)
+        ranks = np.where((self.grams[at] == gram)[:, None], self.table[at], -1)
+        away = np.where(ranks < 0, self.top, np.abs(ranks - np.arange(len(gram))[:, None])).sum(0)
         best = int(away.argmin())
-        return self.languages[best], float(1 - away[best] / (self.top * len(ids)))
+        return self.languages[best], float(1 - away[best] / (self.top * len(gram)))
 
 
 RESULT = "doc_id long, lang_pred string, score double"
 
 
-def identify(docs: DataFrame, profiles: dict[str, list[str]], top: int = TOP) -> DataFrame:
+def identify(docs: DataFrame, profiles: dict[str, list[int]], top: int = TOP) -> DataFrame:
     """doc_id, lang_pred, score of every row; score is 1 less the share of the largest possible distance."""
 
     def judge(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -35,11 +35,14 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from geosig.llm.words import Block, slices, spread, text_buffers
 from geosig.session import scratch
 
 MAGIC = b"GSPACK01"
 HEADER = 40
 BLOCK_IDS = 1 << 16
+ENCODE_BYTES = 12 << 20
+BLANK = np.arange(256) == 0x20
 
 
 def min_bits(vocabulary: int) -> int:
@@ -243,6 +246,55 @@ class CachedEncoder:
                         pieces[p] = x
         return self._piece(parts[0], False) + b"".join(out)
 
+    def encode_block(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of many texts one after the other, and how many each has.
+
+        Pieces are told apart by hash, so each distinct one is looked up once a block.
+        """
+        block = Block(data, offsets, BLANK)
+        n, raw = len(block), block.bytes.tobytes()
+        if not len(block.start):
+            return np.zeros(0, "<u4"), np.zeros(n, np.int64)
+        opening = np.zeros(len(block.start), bool)
+        opening[block.first[:-1][block.n_words > 0]] = True
+        _, at, which = np.unique(block.hashes() ^ opening.astype(np.uint64), return_index=True, return_inverse=True)
+        values, loose = [], np.zeros(len(at), bool)
+        known, special = self.pieces.get, [x.encode() for x in self.special]
+        if len(self.pieces) > self.most:
+            self.pieces.clear()
+        if len(self.units) > self.most:
+            self.units.clear()
+        for k, (a, b, first) in enumerate(zip(block.start[at].tolist(), block.end[at].tolist(), opening[at].tolist(), strict=True)):
+            key = raw[a:b]
+            value = None if first else known(key)
+            if value is None:
+                piece = key.decode()
+                if piece[0].isspace() or piece[-1].isspace() or any(x in key for x in special):
+                    loose[k], value = True, b""
+                else:
+                    value = self._piece(piece, not first)
+                    if not first and b - a < 64:
+                        self.pieces[key] = value
+            values.append(value)
+        sizes = np.fromiter(map(len, values), np.int64, len(values)) // 4
+        starts = np.cumsum(sizes) - sizes
+        many = sizes[which]
+        flat = np.frombuffer(b"".join(values), "<u4")[spread(starts[which], many)]
+        total = np.concatenate([[0], np.cumsum(many)])[block.first]
+        # every blank must stand alone between two pieces, else the library sees the text whole
+        blanks = np.diff(np.concatenate([[0], np.cumsum(BLANK[block.bytes])])[block.offsets])
+        odd = (blanks != np.maximum(block.n_words - 1, 0)) | any(" " in x for x in self.special)
+        odd[np.searchsorted(block.first, np.flatnonzero(loose[which]), "right") - 1] = True
+        counts = np.diff(total)
+        if not odd.any():
+            return flat, counts
+        parts = []
+        for d in range(n):
+            ids = np.frombuffer(self.encode_bytes(raw[block.offsets[d] : block.offsets[d + 1]].decode()), "<u4") if odd[d] else flat[total[d] : total[d + 1]]
+            parts.append(ids)
+            counts[d] = len(ids)
+        return np.concatenate(parts), counts
+
     def encode(self, text: str) -> np.ndarray:
         return np.frombuffer(self.encode_bytes(text), "<u4")
 
@@ -280,7 +332,7 @@ def write_packed(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
         part, attempt = context.partitionId(), context.taskAttemptId()
         fs, root = open_fs(folder)
         fs.create_dir(root, recursive=True)
-        coder, tail = encoder(tokenizer_path), b"" if end_id is None else np.array([end_id], "<u4").tobytes()
+        coder, tail = encoder(tokenizer_path), np.array([] if end_id is None else [end_id], "<u4")
         made, writer, sink = [], None, None
 
         def finish():
@@ -291,16 +343,21 @@ def write_packed(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
             made.append((part * 10_000 + len(made), final, len(writer.docs), writer.n))
 
         for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                if doc_id is None:
-                    raise ValueError("doc_id is null")
-                if writer is None:
-                    sink = fs.open_output_stream(f"{root}/ids-{part:06d}-{len(made):04d}.gsp.{attempt}")
-                    writer = PackedWriter(sink, bits)
-                writer.add(doc_id, np.frombuffer(coder.encode_bytes(text.as_py() or "") + tail, "<u4"))
-                if writer.n >= file_ids:
-                    finish()
-                    writer = None
+            ids_of = batch.column(0).to_pylist()
+            data, offsets = text_buffers(batch.column(1))
+            for a, b in slices(offsets, ENCODE_BYTES):
+                flat, counts = coder.encode_block(data, offsets[a : b + 1])
+                ends = np.cumsum(counts)
+                for doc_id, start, end in zip(ids_of[a:b], (ends - counts).tolist(), ends.tolist(), strict=True):
+                    if doc_id is None:
+                        raise ValueError("doc_id is null")
+                    if writer is None:
+                        sink = fs.open_output_stream(f"{root}/ids-{part:06d}-{len(made):04d}.gsp.{attempt}")
+                        writer = PackedWriter(sink, bits)
+                    writer.add(doc_id, np.concatenate([flat[start:end], tail]))
+                    if writer.n >= file_ids:
+                        finish()
+                        writer = None
         if writer is not None:
             finish()
         yield pa.RecordBatch.from_arrays([pa.array([m[i] for m in made], t) for i, t in enumerate((pa.int32(), pa.string(), pa.int64(), pa.int64()))], ["shard", "path", "n_docs", "n_ids"])

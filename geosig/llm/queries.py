@@ -21,6 +21,12 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(docs, train_profiles(docs.filter(~fold))).select("doc_id", fold.alias("held_out"), "lang_pred", "score")
 
 
+def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig.llm.quality_model import classify
+
+    return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geosig.llm.substring_dedup import remove_repeats
 
@@ -59,6 +65,6 @@ def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFram
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op3_substring_dedup, op4_url_filters, op5_ngram_jaccard_join, op6_distribution_rules, op8_packed_token_ids, op10_benchmark_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_quality_classifier, op3_substring_dedup, op4_url_filters, op5_ngram_jaccard_join, op6_distribution_rules, op8_packed_token_ids, op10_benchmark_decontamination)}
 
 ORACLES: dict[str, str] = {}
