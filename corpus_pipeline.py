@@ -1,8 +1,60 @@
-"""A corpus pipeline: stages over ``documents``, each written and read again by the next."""
+"""A corpus pipeline over ``documents``: each stage works on all that the former kept.
 
-STAGES = []
+Rows that the quality classifier rejects go; of each group of near copies one
+stays; documents with benchmark passages go; what is left is mixed to weights, each
+row as often as the mixture takes it; the last stage packs token ids and returns
+their digest. All stages but the last return the columns of ``documents``.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from geosig.llm.decontaminate import decontaminate
+from geosig.llm.jaccard_join import keep_one_per_component
+from geosig.llm.mixing import take_mixture
+from geosig.llm.packed_ids import packed_ids
+from geosig.llm.quality_model import keep_good
+from geosig.session import cut
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return keep_good(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return keep_one_per_component(docs)
+
+
+def benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return take_mixture(docs)
+
+
+def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    from geosig import _tokenizer_assets
+
+    return packed_ids(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+STAGES = [
+    ("quality classifier", quality),
+    ("n-gram Jaccard join", near_copies),
+    ("benchmark decontamination", benchmark_passages),
+    ("source mixing", mixture),
+    ("packed token ids", token_ids),
+]
+
+#: SQL can express neither the classifier nor the packing; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents`` of ``sf_dir``, each written and read again."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES[:-1]:
+        docs = cut(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -6,6 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from geosig.llm.mixing import mix_sql
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -51,6 +53,12 @@ def op6_distribution_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules(table(spark, sf_dir, "documents"))
 
 
+def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig.llm.mixing import mix_sources
+
+    return mix_sources(table(spark, sf_dir, "documents"))
+
+
 def op8_packed_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geosig import _tokenizer_assets
 
@@ -59,12 +67,22 @@ def op8_packed_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed_ids(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op9_edit_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geosig import _tokenizer_assets
+
+    from geosig.llm.edit_counts import apply_edits, build_trees, revision
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", revision())
+    path, pattern = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.PATTERN
+    return apply_edits(build_trees(docs, path, pattern), path, pattern)
+
+
 def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geosig.llm.decontaminate import contamination
 
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_quality_classifier, op3_substring_dedup, op4_url_filters, op5_ngram_jaccard_join, op6_distribution_rules, op8_packed_token_ids, op10_benchmark_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_language_id, op2_quality_classifier, op3_substring_dedup, op4_url_filters, op5_ngram_jaccard_join, op6_distribution_rules, op7_source_mixing, op8_packed_token_ids, op9_edit_token_counts, op10_benchmark_decontamination)}
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op7_source_mixing": mix_sql()}
