@@ -5,13 +5,15 @@ one global order: rare ones first (by a count over all documents of the frequent
 ones), then by hash; any order gives the same result, this one gives short lists.
 Two sets that reach the threshold share one of the first n - ceil(t n) + 1
 shingles of both. Equal sets collapse into one, sets of equal size and equal
-prefix into one group, and lists are of groups. Groups that share a list are
-filtered by size, expanded to members, and verified on whole sets.
+prefix into one group, and lists are of groups. Pairs of groups are filtered by
+size and by how many shingles they can share given where in their prefixes the
+shared ones stand; what is left is expanded to members and verified on whole sets.
 
-No list emits all its pairs. First every group is held against the least group
-of its list and size class (and that of the class below); the links so verified
-give components. Only members of different components meet after that, so a list
-of near copies, however long, is linear, and no link between components is lost.
+No list emits all its pairs. First every group is held against one group only, the
+head it shares most lists with (in its own size class, and in the one below);
+the links so verified give components. Only members of different components meet
+after that, so lists of near copies, however long, stay linear, and no link between
+components is lost.
 
 Null texts and texts without words have no set: n_shingles 0, a component of their
 own. doc_id must be unique; rows with a null doc_id are left out.
@@ -26,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from geosig.llm.words import LOWER, SPACE, Block, as_int64, grams, mix, slices, text_buffers
+from geosig.llm.words import LOWER, SPACE, Block, as_int64, grams, mix, slices, spread, text_buffers
 from geosig.operators.components import connected_components
 from geosig.session import cut
 
@@ -34,6 +36,8 @@ SIZE, PERCENT = 5, 80
 #: Frequent shingles that have a place of their own in the order; more than these are ordered by hash alone, which costs time and no result.
 MOST_RANKED = 400_000
 RANK_FROM = 24
+#: Ids of the documents to verify go to every task while they are at most this many; beyond it rows are joined.
+MOST_SENT = 4_000_000
 
 
 def sets_of(block: Block, size: int = SIZE) -> Iterator[np.ndarray]:
@@ -87,11 +91,11 @@ def frequent_shingles(docs: DataFrame, size: int = SIZE) -> np.ndarray:
     return rows.column("shingle").to_numpy().view(np.uint64)[::-1].copy()
 
 
-SETS = "doc_id long, n int, sig1 long, sig2 long, prefix binary, prefix_key long"
+SETS = "doc_id long, n int, sig1 long, sig2 long, prefix binary, g long"
 
 
 def shingle_sets(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
-    """One row a document: set size, a 128-bit signature of the set, its prefix in the global order."""
+    """One row a document: set size, a 128-bit signature of the set, its prefix in the global order, and ``g``, which names size and prefix."""
     ranked = frequent_shingles(docs, size)
     by_hash = np.argsort(ranked)
     known, rank_of = ranked[by_hash], (by_hash + 1).astype(np.int64)
@@ -110,38 +114,97 @@ def shingle_sets(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> D
             sums = [np.array([s.sum(dtype=np.uint64), mix(s ^ np.uint64(0x5851F42D4C957F2D)).sum(dtype=np.uint64)]) if len(s) else np.zeros(2, np.uint64) for s in sets]
             sums = mix(np.array(sums, np.uint64).reshape(-1, 2))
             prefixes = [prefix(s) if len(s) else s for s in sets]
-            keys = np.array([mix(p ^ np.uint64(0x14057B7EF767814F)).sum(dtype=np.uint64) if len(p) else 0 for p in prefixes], np.uint64)
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int32()), as_int64(sums[:, 0]), as_int64(sums[:, 1]), pa.array([p.tobytes() for p in prefixes], pa.binary()), as_int64(keys)], ["doc_id", "n", "sig1", "sig2", "prefix", "prefix_key"])
+            keys = mix(np.array([mix(p ^ np.uint64(0x14057B7EF767814F)).sum(dtype=np.uint64) + np.uint64(len(s)) for p, s in zip(prefixes, sets, strict=True)], np.uint64))
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int32()), as_int64(sums[:, 0]), as_int64(sums[:, 1]), pa.array([p.tobytes() for p in prefixes], pa.binary()), as_int64(keys)], ["doc_id", "n", "sig1", "sig2", "prefix", "g"])
 
     return docs.mapInArrow(make, SETS)
 
 
-def _explode_prefix(groups: DataFrame) -> DataFrame:
+LIST = "token long, g long, n int, pos int"
+
+
+def shared_lists(made: DataFrame) -> DataFrame:
+    """(token, g, n, pos): prefix shingles that at least two groups share. One exchange; a task holds one row of a list at a time."""
+
     def explode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw = batch.column(2).to_pylist()
             many = np.array([len(x) // 8 for x in raw], np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(raw), np.int64)), *(pa.array(np.repeat(batch.column(i).to_numpy(), many)) for i in (0, 1))], ["token", "gid", "n"])
+            g, n = (np.repeat(batch.column(i).to_numpy(), many) for i in (0, 1))
+            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(raw), np.int64)), pa.array(g), pa.array(n), pa.array(spread(np.zeros(len(many), np.int64), many).astype(np.int32))], ["token", "g", "n", "pos"])
+
+    def shared(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, waits = None, True  # the last row, and whether nobody has shared its token so far
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            rows = np.stack([batch.column(i).to_numpy().astype(np.int64) for i in range(4)], 1)
+            if last is not None:
+                rows = np.concatenate([last[None], rows])
+            same_token = rows[1:, 0] == rows[:-1, 0]
+            new = np.concatenate([[True], ~same_token | (rows[1:, 1] != rows[:-1, 1])])
+            rows = rows[new]
+            same_token = rows[1:, 0] == rows[:-1, 0]
+            keep = np.zeros(len(rows), bool)
+            keep[1:] |= same_token
+            keep[:-1] |= same_token
+            if last is not None and not waits:
+                keep[0] = False  # it has been given out
+            last = rows[-1]
+            if len(rows) > 1:
+                waits = not same_token[-1]
+            out = rows[keep]
+            yield pa.RecordBatch.from_arrays([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2].astype(np.int32)), pa.array(out[:, 3].astype(np.int32))], ["token", "g", "n", "pos"])
+
+    tokens = made.filter("n > 0").select("g", "n", "prefix").mapInArrow(explode, LIST)
+    dealt = tokens.repartition(int(made.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token").sortWithinPartitions("token", "g")
+    return dealt.mapInArrow(shared, LIST)
+
+
+def _reach(n1: str, n2: str, percent: int):
+    """Shingles that sets of these sizes must share: ceil(percent (n1 + n2) / (100 + percent))."""
+    return F.expr(f"(cast({percent} as bigint) * ({n1} + {n2}) + {99 + percent}) div {100 + percent}")
+
+
+def _able(pairs: DataFrame, percent: int) -> DataFrame:
+    """Of rows (x, y, n1, n2, pos1, pos2), one a shared prefix shingle, the pairs (x, y) that can still reach the threshold."""
+    met = pairs.groupBy("x", "y").agg(F.count(F.lit(1)).alias("c"), F.max("pos1").alias("i"), F.max("pos2").alias("j"), F.first("n1").alias("n1"), F.first("n2").alias("n2"))
+    return met.filter(F.col("c") + F.least(F.col("n1") - F.col("i"), F.col("n2") - F.col("j")) - 1 >= _reach("n1", "n2", percent)).select("x", "y")
+
+
+def _whole_sets(docs: DataFrame, pairs: DataFrame, size: int) -> DataFrame:
+    """(member, shingles) of the members in ``pairs`` (a, b)."""
+    needed = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "needed")
+    sent = np.sort(needed.toArrow().column(0).to_numpy()) if needed.count() <= MOST_SENT else None
+    if sent is None:
+        docs = docs.join(needed, "doc_id", "left_semi")
 
-    return groups.select("gid", "n", "prefix").mapInArrow(explode, "token long, gid long, n int")
+    def whole(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if sent is not None:
+            batches = (b.filter(pa.array(np.isin(b.column(0).to_numpy(), sent))) for b in batches)
+        for ids, sets in _texts(batches, size):
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["member", "shingles"])
 
+    return cut(docs.mapInArrow(whole, "member long, shingles binary"), "whole_sets")
 
-def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Of pairs (a, b) of members, those that reach the threshold."""
+
+def _verify(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """Of pairs (a, b) of members, those whose whole sets reach the threshold."""
+    pairs = cut(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
+    sets = _whole_sets(docs, pairs, size)
     both = pairs.join(sets.toDF("a", "set_a"), "a").join(sets.toDF("b", "set_b"), "b").select("a", "b", "set_a", "set_b")
 
     def reach(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
-                both = np.concatenate([x, y])
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                both = np.frombuffer(x + y, np.uint64).copy()
                 both.sort()
                 shared = int((both[1:] == both[:-1]).sum())
-                keep.append(100 * shared >= percent * (len(x) + len(y) - shared))
+                keep.append((100 + percent) * shared >= percent * len(both))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.mapInArrow(reach, "a long, b long")
+    return cut(both.mapInArrow(reach, "a long, b long"), "links")
 
 
 def _fits(a: str, b: str, percent: int):
@@ -152,51 +215,37 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     """doc_id, n_shingles, component_id (least doc_id reachable by links)."""
     docs = docs.select(F.col("doc_id").cast("long"), "text").filter("doc_id is not null")
     made = cut(shingle_sets(docs, size, percent), "sets")
-    # equal sets are one member, named by its least document
-    members = cut(made.filter("n > 0").groupBy("n", "sig1", "sig2").agg(F.min("doc_id").alias("member"), F.min("prefix_key").alias("prefix_key")), "members")
-    # members of one size and prefix are one group
-    grouped = members.groupBy("n", "prefix_key").agg(F.min("member").alias("gid"), F.count(F.lit(1)).alias("many"))
-    groups = cut(grouped.join(made.select(F.col("doc_id").alias("gid"), "prefix"), "gid"), "groups")
-    tokens = _explode_prefix(groups)
-    in_list = F.count(F.lit(1)).alias("many")
+    # equal sets are one member, named by its least document; members of one size and prefix are one group
+    members = cut(made.filter("n > 0").groupBy("n", "sig1", "sig2").agg(F.min("doc_id").alias("member"), F.first("g").alias("g")), "members")
+    first = members.groupBy("g").agg(F.min("member").alias("first"))
     klass = F.floor(F.log("n") / float(np.log(100 / percent) + 1e-12)).cast("int")
-    lists = cut(tokens.withColumn("klass", klass), "lists")
-    heads = lists.groupBy("token").agg(in_list).filter("many > 1").select("token")
-    live = cut(lists.join(heads, "token"), "live_lists")
-    belongs = members.join(groups.select("n", "prefix_key", "gid"), ["n", "prefix_key"]).select("member", "gid", "n")
-    belongs = cut(belongs, "belongs")
-    # whole sets, of the members of groups that share a list, and of groups with several members
-    active = live.select("gid").distinct().union(groups.filter("many > 1").select("gid")).distinct()
-    needed = belongs.join(active, "gid").select(F.col("member").alias("doc_id"))
-
-    def whole(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, sets in _texts(batches, size):
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["member", "shingles"])
-
-    sets = cut(docs.join(needed, "doc_id", "left_semi").mapInArrow(whole, "member long, shingles binary"), "whole_sets")
-
-    # first: members against their group's name, groups against the least of their list and class
-    inside = belongs.filter("member <> gid").select(F.col("gid").alias("a"), F.col("member").alias("b"))
-    stars = live.groupBy("token", "klass").agg(F.min(F.struct("gid", "n")).alias("head"))
-    below = stars.withColumn("klass", F.col("klass") + 1).union(stars)
-    star = live.join(below, ["token", "klass"]).filter("gid <> head.gid").withColumn("m", F.col("head.n"))
-    star = star.filter(_fits("n", "m", percent)).select(F.least("gid", "head.gid").alias("a"), F.greatest("gid", "head.gid").alias("b"))
-    links = cut(_verify(inside.union(star).distinct(), sets, percent), "links")
+    live = cut(shared_lists(made).withColumn("klass", klass), "lists")
+
+    # first: members against the least of their group, each group against the head it shares most lists with
+    heads = live.groupBy("token", "klass").agg(F.min(F.struct("g", "n")).alias("head"))
+    heads = heads.withColumn("down", F.lit(0)).union(heads.withColumn("klass", F.col("klass") + 1).withColumn("down", F.lit(1)))
+    star = live.join(heads, ["token", "klass"]).filter("g <> head.g").withColumn("m", F.col("head.n")).filter(_fits("n", "m", percent))
+    star = star.groupBy("g", F.col("head.g").alias("head"), "down").agg(F.count(F.lit(1)).alias("c")).groupBy("g", "down").agg(F.max(F.struct("c", "head")).alias("best"))
+    star = star.select(F.col("g").alias("x"), F.col("best.head").alias("y")).distinct()
+    left, right = live.select("g", "token", "n", "pos").toDF("x", "token", "n1", "pos1"), live.select("g", "token", "n", "pos").toDF("y", "token", "n2", "pos2")
+    able = _able(star.join(left, "x").join(right, ["y", "token"]), percent)
+    pairs = able.join(first.toDF("x", "a"), "x").join(first.toDF("y", "b"), "y").select("a", "b")
+    inside = members.join(first, "g").filter("member <> first").select(F.col("first").alias("a"), F.col("member").alias("b"))
+    links = _verify(pairs.union(inside), docs, size, percent)
     found = connected_components(links)
 
     # then: groups that share a list and are not of one component yet
-    placed = belongs.join(found.withColumnRenamed("id", "member"), "member", "left").withColumn("component", F.coalesce("component", "member"))
-    placed = cut(placed, "placed")
-    of_group = placed.groupBy("gid").agg(F.min("component").alias("low"), F.max("component").alias("high"))
-    apart = live.join(of_group, "gid")
+    placed = cut(members.join(found.withColumnRenamed("id", "member"), "member", "left").select("member", "g", F.coalesce("component", "member").alias("component")), "placed")
+    of_group = placed.groupBy("g").agg(F.min("component").alias("low"), F.max("component").alias("high"))
+    apart = live.join(of_group, "g")
     mixed = apart.groupBy("token").agg(F.min("low").alias("least"), F.max("high").alias("most")).filter("least <> most").select("token")
-    rows = apart.join(mixed, "token").select("token", "gid", "n", "low", "high")
-    x, y = rows.toDF("token", "g1", "n1", "low1", "high1"), rows.toDF("token", "g2", "n2", "low2", "high2")
-    met = x.join(y, "token").filter("g1 < g2 and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_fits("n1", "n2", percent)).select("g1", "g2").distinct()
-    split = of_group.filter("low <> high").select(F.col("gid").alias("g1"), F.col("gid").alias("g2"))
-    m1, m2 = placed.select("member", "gid", "component").toDF("a", "g1", "c1"), placed.select("member", "gid", "component").toDF("b", "g2", "c2")
-    across = met.union(split).join(m1, "g1").join(m2, "g2").filter("c1 <> c2").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    more = cut(_verify(across, sets, percent), "links")
+    rows = apart.join(mixed, "token").select("token", "g", "n", "pos", "low", "high")
+    x, y = rows.toDF("token", "x", "n1", "pos1", "low1", "high1"), rows.toDF("token", "y", "n2", "pos2", "low2", "high2")
+    met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_fits("n1", "n2", percent))
+    split = of_group.filter("low <> high").select(F.col("g").alias("x"), F.col("g").alias("y"))
+    m1, m2 = placed.toDF("a", "x", "c1"), placed.toDF("b", "y", "c2")
+    across = _able(met, percent).union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2").select("a", "b")
+    more = _verify(across, docs, size, percent)
     if not more.isEmpty():
         found = connected_components(links.union(more))
     of_member = members.select("n", "sig1", "sig2", "member").join(found.withColumnRenamed("id", "member"), "member", "left").select("n", "sig1", "sig2", F.coalesce("component", "member").alias("component"))
