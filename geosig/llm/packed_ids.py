@@ -41,7 +41,7 @@ from geosig.session import scratch
 MAGIC = b"GSPACK01"
 HEADER = 40
 BLOCK_IDS = 1 << 16
-ENCODE_BYTES = 12 << 20
+ENCODE_BYTES = 3 << 20
 BLANK = np.arange(256) == 0x20
 
 
@@ -187,7 +187,7 @@ class CachedEncoder:
     library. The memory is dropped when it is full, which changes no result.
     """
 
-    def __init__(self, path: str, most: int = 600_000):
+    def __init__(self, path: str, most: int = 300_000):
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
