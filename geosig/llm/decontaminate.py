@@ -28,7 +28,7 @@ from geosig.llm.words import LOWER, NOT_ALNUM, Block, covered, slices, spread, t
 
 WINDOW = 10
 BLOCK_BYTES = 8 << 20
-SHARD_BYTES = 6 << 20
+SHARD_BYTES = 4 << 20
 
 
 @dataclass

@@ -80,7 +80,7 @@ def frequent_shingles(docs: DataFrame, size: int = SIZE) -> np.ndarray:
         for _, sets in _texts(batches, size):
             held += sets
             n += sum(map(len, sets))
-            if n > 6_000_000:
+            if n > 2_000_000:
                 yield report()
                 held, n = [], 0
         if held:
