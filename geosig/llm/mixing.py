@@ -25,7 +25,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-WORDS_A_RANGE = 4_000_000
+WORDS_A_RANGE, ROWS_A_RANGE = 4_000_000, 2_000
 
 
 @dataclass(frozen=True)
@@ -92,13 +92,13 @@ def mixed(rows: DataFrame, mix: Mixture) -> DataFrame:
     """``rows`` (doc_id, domain, lang, source, n_tokens, anything else) with ``epochs``, the times each is taken; 0 where it is not."""
     leaves = rows.filter("n_tokens > 0").groupBy(*LEAF).agg(F.sum("n_tokens").alias("tokens"), F.count(F.lit(1)).alias("docs"))
     budgets = leaf_budgets(leaves, mix).withColumn("whole", F.expr("given div tokens")).withColumn("rest", F.expr("given % tokens"))
-    budgets = budgets.withColumn("ranges", F.least(F.lit(65536), F.expr(f"tokens div {WORDS_A_RANGE} + docs div 20000 + 1")))
+    budgets = budgets.withColumn("ranges", F.least(F.lit(16777216), F.expr(f"tokens div {WORDS_A_RANGE} + docs div {ROWS_A_RANGE} + 1")))
     budgets = F.broadcast(budgets.select(*LEAF, "whole", "rest", "ranges"))
     # one row a leaf: at most domains x languages x sources, which the tree's names bound
     key = F.md5(F.concat_ws(":", F.lit(str(mix.seed)), F.col("whole"), F.col("doc_id").cast("string")).cast("binary"))
-    place = F.conv(F.substring("key", 1, 4), 16, 10).cast("long")
-    keyed = rows.join(budgets, LEAF, "left").withColumn("key", key).withColumn("range", F.floor(place * F.col("ranges") / 65536))
-    sums = rows.filter("n_tokens > 0").select("doc_id", *LEAF, "n_tokens").join(budgets, LEAF).withColumn("key", key).withColumn("range", F.floor(place * F.col("ranges") / 65536))
+    place = F.conv(F.substring("key", 1, 6), 16, 10).cast("long")
+    keyed = rows.join(budgets, LEAF, "left").withColumn("key", key).withColumn("range", F.floor(place * F.col("ranges") / 16777216))
+    sums = rows.filter("n_tokens > 0").select("doc_id", *LEAF, "n_tokens").join(budgets, LEAF).withColumn("key", key).withColumn("range", F.floor(place * F.col("ranges") / 16777216))
     sums = sums.groupBy(*LEAF, "range").agg(F.sum("n_tokens").alias("sum"))
     sums = sums.select(*LEAF, "range", F.coalesce(F.sum("sum").over(Window.partitionBy(*LEAF).orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     inside = Window.partitionBy(*LEAF, "range").orderBy("key", "doc_id", "n_tokens").rowsBetween(Window.unboundedPreceding, 0)

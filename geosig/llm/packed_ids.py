@@ -205,7 +205,7 @@ class CachedEncoder:
         got = self.units.get(unit)
         if got is None:
             raw = unit.encode()
-            mapped = self.space + unit[1:] if raw[0] == 32 and len(raw) == len(unit) else "".join(map(self.letters.__getitem__, raw))
+            mapped = self.space + unit[1:] if raw[0] == 32 and len(raw) == len(unit) and unit[1:].isalpha() else "".join(map(self.letters.__getitem__, raw))
             ids = [t.id for t in self.model.tokenize(mapped)]
             got = _FEW[len(ids)](*ids) if len(ids) < len(_FEW) else np.array(ids, "<u4").tobytes()
             if keep:
