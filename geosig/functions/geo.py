@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
@@ -44,13 +46,10 @@ def morton(x: Column, y: Column, bits: int = 20) -> Column:
 
 def register(spark: SparkSession) -> None:
     """SQL names: gs_haversine, and gs_cells as a table function of a point's nine cells."""
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf, udtf
 
     @pandas_udf("double")
     def gs_haversine(lat1: pd.Series, lon1: pd.Series, lat2: pd.Series, lon2: pd.Series) -> pd.Series:
-        import numpy as np
-
         p1, p2 = np.radians(lat1), np.radians(lat2)
         a = np.sin((p2 - p1) / 2) ** 2 + np.cos(p1) * np.cos(p2) * np.sin(np.radians(lon2 - lon1) / 2) ** 2
         return pd.Series(2 * EARTH_M * np.arcsin(np.sqrt(np.minimum(a, 1))))

@@ -700,3 +700,61 @@ def _event_files(spark, d):
 @query(S.with_(S.A, "SELECT gid, user_id, epoch_us(entry_ts) AS entry_us, dur_s, x, y FROM stays"))
 def stream_stays(spark, d):
     return live.run_to_table(live.stream_stays(_event_files(spark, d), watermark="60 days"), "stream-stays")
+
+
+@query(S.with_(S.A, "SELECT epoch_us(date_trunc('day', entry_ts)) AS day_us, count(*) AS n, round(sum(dur_s), 3) AS dur_s FROM stays GROUP BY ALL"))
+def stream_windows(spark, d):
+    """Stays a day, from a stream of stays."""
+    from geosig.session import scratch
+
+    path, s = scratch(spark, "stays"), _stays(spark, d).withColumnRenamed("entry_ts", "ts")
+    s.repartitionByRange(3, "ts").write.parquet(path)
+    stream = live.record_stream(spark, path, s.schema, 1)
+    windows = live.visit_windows(stream.withWatermark("ts", "1 day")).select(F.unix_micros("w.start").alias("day_us"), "n", F.round("dur_s", 3).alias("dur_s"))
+    name = f"day_windows_{abs(hash(path))}"
+    q = windows.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name)
+
+
+@query(S.with_(S.A, "SELECT gid, floor(x / 500)::BIGINT + i AS cx, floor(y / 500)::BIGINT + j AS cy FROM stays, range(-1, 2) a(i), range(-1, 2) b(j)"))
+def udtf_cells(spark, d):
+    geo.register(spark)
+    _stays(spark, d).createOrReplaceTempView("gs_stays")
+    return spark.sql("SELECT gid, c.cx, c.cy FROM gs_stays, LATERAL gs_cells(x, y, 500.0D) c")
+
+
+@query("SELECT s_suppkey AS id, round(2 * 6371008.8 * asin(sqrt(sin(radians(s_suppkey % 90 - 57.0) / 2) ** 2 + cos(radians(57.0)) * cos(radians(s_suppkey % 90)) * sin(radians(s_suppkey % 180 - 9.9) / 2) ** 2)), 3) AS metres FROM supplier")
+def pandas_udf_haversine(spark, d):
+    geo.register(spark)
+    table(spark, d, "supplier").createOrReplaceTempView("gs_supplier")
+    return spark.sql("SELECT s_suppkey AS id, round(gs_haversine(57.0D, 9.9D, double(s_suppkey % 90), double(s_suppkey % 180)), 3) AS metres FROM gs_supplier")
+
+
+@query("SELECT s_suppkey AS id, round(2 * 6371008.8 * asin(sqrt(sin(radians(s_suppkey % 90 - 57.0) / 2) ** 2 + cos(radians(57.0)) * cos(radians(s_suppkey % 90)) * sin(radians(s_suppkey % 180 - 9.9) / 2) ** 2)), 3) AS metres FROM supplier")
+def native_haversine(spark, d):
+    s = F.col("s_suppkey")
+    return table(spark, d, "supplier").select(s.alias("id"), F.round(geo.haversine(F.lit(57.0), F.lit(9.9), (s % 90).cast("double"), (s % 180).cast("double")), 3).alias("metres"))
+
+
+@query(S.with_(f"{S.graph()}, few AS (SELECT * FROM m WHERE user_id < 200)", "SELECT a.user_id, round(sum(a.n * b.n) / (sqrt(any_value(x.s)) * sqrt(any_value(y.s))), 6) AS sim FROM few a JOIN few b ON b.user_id = a.user_id + 1 AND a.loc_id = b.loc_id JOIN (SELECT user_id, sum(n * n) AS s FROM few GROUP BY 1) x ON x.user_id = a.user_id JOIN (SELECT user_id, sum(n * n) AS s FROM few GROUP BY 1) y ON y.user_id = b.user_id GROUP BY a.user_id"))
+def sparse_map_cosine(spark, d):
+    """Visit vectors of users next to each other in number, as maps."""
+    m = _graph(spark, d)[0].filter("user_id < 200")
+    maps = m.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("loc_id", "n"))).alias("v"))
+    other = maps.select((F.col("user_id") - 1).alias("user_id"), F.col("v").alias("u"))
+    return maps.join(other, "user_id").select("user_id", F.round(geo.map_cosine(F.col("v"), F.col("u")), 6).alias("sim")).filter("sim > 0")
+
+
+@query()
+def example_vectors(spark, d):
+    """All walks over the worked example, before and after one more trip."""
+    out = None
+    for perturbed in (False, True):
+        v = adapters.example_visits(spark, perturbed)
+        m, ut = graph.user_location_graph(v).persist(), graph.user_trips(v).persist()
+        found = {"hits": walks.rank_hits(m, 60), **{f"user_location_{t}": walks.walk_user_location(m, rounds=60, teleport=t) for t in ("stochastic", "as_printed", "location_only")}, "location": walks.walk_location(graph.location_graph(ut), rounds=60), "two_layer": walks.walk_two_layer(m, ut, rounds=60), "two_layer_nested": walks.walk_two_layer(m, ut, form="nested", rounds=60)}
+        for name, r in found.items():
+            one = walks.rounded(r.scores, 4).select(F.lit(perturbed).alias("perturbed"), F.lit(name).alias("method"), "id", "score")
+            out = one if out is None else out.unionByName(one)
+    return out
