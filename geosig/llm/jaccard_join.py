@@ -172,8 +172,8 @@ def _able(pairs: DataFrame, percent: int) -> DataFrame:
     return met.filter(F.col("c") + F.least(F.col("n1") - F.col("i"), F.col("n2") - F.col("j")) - 1 >= _reach("n1", "n2", percent)).select("x", "y")
 
 
-def _whole_sets(docs: DataFrame, pairs: DataFrame, size: int) -> DataFrame:
-    """(member, shingles) of the members in ``pairs`` (a, b)."""
+def _sets_of(docs: DataFrame, pairs: DataFrame, size: int, short: bool) -> DataFrame:
+    """(member, shingles) of the members in ``pairs`` (a, b): whole sets, or the top 16 bits of each shingle in order."""
     needed = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "needed")
     sent = np.sort(needed.toArrow().column(0).to_numpy()) if needed.count() <= MOST_SENT else None
     if sent is None:
@@ -183,28 +183,46 @@ def _whole_sets(docs: DataFrame, pairs: DataFrame, size: int) -> DataFrame:
         if sent is not None:
             batches = (b.filter(pa.array(np.isin(b.column(0).to_numpy(), sent))) for b in batches)
         for ids, sets in _texts(batches, size):
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["member", "shingles"])
+            raw = [((s >> np.uint64(48)).astype(np.uint16) if short else s).tobytes() for s in sets]
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(raw, pa.binary())], ["member", "shingles"])
 
-    return cut(docs.mapInArrow(whole, "member long, shingles binary"), "whole_sets")
+    return cut(docs.mapInArrow(whole, "member long, shingles binary"), "sets_of")
 
 
-def _verify(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """Of pairs (a, b) of members, those whose whole sets reach the threshold."""
-    pairs = cut(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
-    sets = _whole_sets(docs, pairs, size)
-    both = pairs.join(sets.toDF("a", "set_a"), "a").join(sets.toDF("b", "set_b"), "b").select("a", "b", "set_a", "set_b")
+def _told_apart(x: np.ndarray) -> np.ndarray:
+    """Equal values of a sorted array made different, the first of each the same in every array, the second too, and so on."""
+    return x.astype(np.uint32) | ((np.arange(len(x)) - np.searchsorted(x, x)).astype(np.uint32) << np.uint32(16))
+
+
+def _meeting(pairs: DataFrame, docs: DataFrame, size: int, percent: int, short: bool) -> DataFrame:
+    """``pairs`` (a, b, ...) whose sets reach the threshold, with ``shared``.
+
+    With ``short`` sets are compared by 16 bits a shingle: no pair that reaches it is lost, and a quarter travels.
+    """
+    pairs, names = cut(pairs, "pairs"), pairs.columns
+    sets = _sets_of(docs, pairs, size, short)
+    both = pairs.join(sets.toDF("a", "set_a"), "a").join(sets.toDF("b", "set_b"), "b").select(*names, "set_a", "set_b")
 
     def reach(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                both = np.frombuffer(x + y, np.uint64).copy()
+            found = []
+            for x, y in zip(batch.column("set_a").to_pylist(), batch.column("set_b").to_pylist(), strict=True):
+                x, y = (np.frombuffer(v, np.uint16 if short else np.uint64) for v in (x, y))
+                n = len(x) + len(y)
+                both = np.concatenate([_told_apart(x), _told_apart(y)] if short else [x, y])
                 both.sort()
                 shared = int((both[1:] == both[:-1]).sum())
-                keep.append((100 + percent) * shared >= percent * len(both))
-            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+                found.append(shared if (100 + percent) * shared >= percent * n else -1)
+            out = batch.select(names).append_column("shared", pa.array(found, pa.int64()))
+            yield out.filter(pa.array([f >= 0 for f in found], pa.bool_()))
 
-    return cut(both.mapInArrow(reach, "a long, b long"), "links")
+    return cut(both.mapInArrow(reach, ", ".join(f"{c} long" for c in [*names, "shared"])), "meeting")
+
+
+def _verify(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """Of pairs (a, b) of members, those whose whole sets reach the threshold."""
+    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    return _meeting(pairs, docs, size, percent, False).select("a", "b")
 
 
 def _fits(a: str, b: str, percent: int):
@@ -244,8 +262,17 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_fits("n1", "n2", percent))
     split = of_group.filter("low <> high").select(F.col("g").alias("x"), F.col("g").alias("y"))
     m1, m2 = placed.toDF("a", "x", "c1"), placed.toDF("b", "y", "c2")
-    across = _able(met, percent).union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2").select("a", "b")
-    more = _verify(across, docs, size, percent)
+    across = _able(met, percent).union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2")
+    flip = F.col("c1") > F.col("c2")
+    one_way = [F.when(flip, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("a", "b", "a"), ("b", "a", "b"), ("c1", "c2", "c1"), ("c2", "c1", "c2"))]
+    open_pairs = _meeting(across.select(*one_way).distinct(), docs, size, percent, True)
+    # of two components the likeliest pair first; other pairs only where that did not join them
+    likely = open_pairs.groupBy("c1", "c2").agg(F.max(F.struct("shared", "a", "b")).alias("p")).select("p.a", "p.b")
+    links = links.union(_verify(likely, docs, size, percent))
+    found = connected_components(links)
+    at = found.withColumnRenamed("id", "a").withColumnRenamed("component", "k1"), found.withColumnRenamed("id", "b").withColumnRenamed("component", "k2")
+    rest = open_pairs.select("a", "b").join(at[0], "a", "left").join(at[1], "b", "left").filter("coalesce(k1, a) <> coalesce(k2, b)").select("a", "b")
+    more = _verify(rest, docs, size, percent)
     if not more.isEmpty():
         found = connected_components(links.union(more))
     of_member = members.select("n", "sig1", "sig2", "member").join(found.withColumnRenamed("id", "member"), "member", "left").select("n", "sig1", "sig2", F.coalesce("component", "member").alias("component"))
