@@ -282,5 +282,6 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
 
 def keep_one_per_component(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
     """``docs``, all columns: of every component the row of its least doc_id; rows with a null doc_id stay."""
-    kept = jaccard_components(docs, size, percent).filter("doc_id = component_id").select(F.col("doc_id").alias("__kept"))
-    return docs.join(kept, F.col("doc_id") == F.col("__kept"), "left").filter("__kept is not null or doc_id is null").drop("__kept")
+    dropped = cut(jaccard_components(docs, size, percent).filter("doc_id <> component_id").select(F.col("doc_id").alias("__dropped")), "dropped")
+    sent = F.broadcast(dropped) if dropped.count() <= MOST_SENT else dropped
+    return docs.join(sent, F.col("doc_id") == F.col("__dropped"), "left_anti")
