@@ -259,7 +259,7 @@ class CachedEncoder:
         opening[block.first[:-1][block.n_words > 0]] = True
         _, at, which = np.unique(block.hashes() ^ opening.astype(np.uint64), return_index=True, return_inverse=True)
         values, loose = [], np.zeros(len(at), bool)
-        known, special = self.pieces.get, [x.encode() for x in self.special]
+        known, special = self.pieces.get, [x for x in (x.encode() for x in self.special) if x in raw]
         if len(self.pieces) > self.most:
             self.pieces.clear()
         if len(self.units) > self.most:
@@ -269,7 +269,8 @@ class CachedEncoder:
             value = None if first else known(key)
             if value is None:
                 piece = key.decode()
-                if piece[0].isspace() or piece[-1].isspace() or any(x in key for x in special):
+                plain = 32 < key[0] < 128 and 32 < key[-1] < 128
+                if (not plain and (piece[0].isspace() or piece[-1].isspace())) or (special and any(x in key for x in special)):
                     loose[k], value = True, b""
                 else:
                     value = self._piece(piece, not first)
