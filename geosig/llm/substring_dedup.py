@@ -1,16 +1,18 @@
-"""Repeated passages across documents, by relative Lempel-Ziv factors against sharded reference blocks.
+"""Repeated passages across documents, by relative Lempel-Ziv factors against anchored reference blocks.
 
 Every window of 20 words picks one 8-word anchor by its content (the least hash
-among its 13), so two equal windows pick the same anchor at the same place. The
-earliest occurrence of an anchor that occurs twice is a phrase of the reference;
-phrases, with the words around them, are dealt by anchor hash, and each shard of
-phrases is an indexed reference block. A document is parsed against every block
-that holds one of its anchors: from the anchor the factor grows greedily both
-ways as far as the words agree. Factors of 20 words or more are repeats of earlier
-text. Windows over a factor's boundary, which no factor holds, are compared among
-themselves by a 128-bit key: if such a window has an earlier copy, that copy lies
-over a boundary as well (else both would lie in factors against the same phrase).
-Together this marks exactly the windows that start earlier elsewhere.
+among its 13), so two equal windows pick the same anchor at the same place. All
+texts around one anchor are a reference block, indexed by the anchor's hash, and
+blocks are dealt over the tasks. An anchored text, the run of windows that picked
+this anchor, is parsed against its block in the order of documents: a factor
+covers its windows that an earlier text of the block holds too, each told by 48
+bits of its hash besides the 64 of the anchor. Windows at the boundary of a factor
+are looked up like those inside, in every earlier text of the block, and a factor
+has 20 words at least. Together this marks exactly the windows that start earlier elsewhere.
+
+A block of a very frequent anchor does not stay whole: each of its windows is a block
+of its own, named by the window's hash, and a task sends the first of equal windows
+only, as it knows the others to be repeats.
 
 The order of documents is doc_id, then the place in the text. A null text has no
 words. doc_id must be unique and not null; rows with a null doc_id come back
@@ -27,140 +29,167 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from geosig.llm.words import Block, as_int64, covered, grams, slices, text_buffers
-from geosig.session import cut
+from geosig.llm.words import ODD2, Block, as_int64, covered, grams, mix, slices, spread, text_buffers
 
 SPAN, ANCHOR = 20, 8
 SIDE = SPAN - ANCHOR  # words at either side of an anchor that a window with it can reach
+#: Anchors met so often are split by window. The list has a bounded length; it decides where work is done and changes no result.
+HOT_FROM, MOST_HOT = 2000, 1_000_000
+HELD = 2_000_000  # anchors or windows that a task holds before it reports them
+PRINT = 6  # bytes of a window's hash that travel
 
 
-def anchors_of(block: Block, h: np.ndarray) -> np.ndarray:
-    """Word positions in the block where anchors start."""
+def anchored(block: Block) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of each anchored text its anchor's hash, its first window's word in the block and its number of windows; and the hashes of all windows."""
+    h = block.hashes()
     if len(h) < SPAN:
-        return np.zeros(0, np.int64)
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
     keys = grams(h, ANCHOR)
-    least = np.lib.stride_tricks.sliding_window_view(keys, SIDE + 1).argmin(1) + np.arange(len(h) - SPAN + 1)
-    whole = block.room()[: len(h) - SPAN + 1] >= SPAN
-    return np.unique(least[whole])
+    n = len(h) - SPAN + 1
+    least = np.lib.stride_tricks.sliding_window_view(keys, SIDE + 1).argmin(1) + np.arange(n)
+    at = np.flatnonzero(block.room()[:n] >= SPAN)
+    least = least[at]
+    head = np.flatnonzero(np.diff(least, prepend=-1))
+    return keys[least[head]], at[head], np.diff(head, append=len(at)), grams(h, SPAN)[at]
 
 
-def anchors(docs: DataFrame) -> DataFrame:
-    """(anchor, doc_id, pos) of all documents."""
+def _blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, Block]]:
+    for batch in batches:
+        ids = batch.column(0).to_numpy(zero_copy_only=False)
+        data, offsets = text_buffers(batch.column(1))
+        for a, b in slices(offsets):
+            yield ids[a:b], Block(data, offsets[a : b + 1])
 
-    def pick(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
-            data, offsets = text_buffers(batch.column(1))
-            for a, b in slices(offsets):
-                block = Block(data, offsets[a : b + 1])
-                h = block.hashes()
-                at = anchors_of(block, h)
-                doc = np.searchsorted(block.first, at, "right") - 1
-                yield pa.RecordBatch.from_arrays([as_int64(grams(h, ANCHOR)[at] if len(at) else np.zeros(0, np.uint64)), pa.array(ids[a:b][doc], pa.int64()), pa.array(at - block.first[doc], pa.int32())], ["anchor", "doc_id", "pos"])
 
-    return docs.mapInArrow(pick, "anchor long, doc_id long, pos int")
+def frequent_anchors(docs: DataFrame, hot_from: int = HOT_FROM) -> np.ndarray:
+    """Anchors of ``hot_from`` texts or more over all documents, ascending; at most MOST_HOT, the most frequent."""
 
+    def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
 
-def _around(words: np.ndarray, pos: np.ndarray) -> np.ndarray:
-    """For each anchor the 12 word hashes before it (nearest first) and the 12 after it, 0 beyond the text."""
-    n = len(words)
-    padded = np.concatenate([words, np.zeros(1, words.dtype)])
-    left = pos[:, None] - 1 - np.arange(SIDE)
-    right = pos[:, None] + ANCHOR + np.arange(SIDE)
-    return np.concatenate([padded[np.where(left < 0, n, left)], padded[np.minimum(right, n)]], 1)
+        def report():
+            value, times = np.unique(np.concatenate(held), return_counts=True)
+            keep = times > 2
+            return pa.RecordBatch.from_arrays([as_int64(value[keep]), pa.array(times[keep], pa.int64())], ["anchor", "n"])
 
+        for _, block in _blocks(batches):
+            held.append(anchored(block)[0])
+            n += len(held[-1])
+            if n > HELD:
+                yield report()
+                held, n = [], 0
+        if held:
+            yield report()
 
-CONTEXT = "anchor long, doc_id long, pos int, is_ref boolean, around binary"
+    counts = docs.mapInArrow(count, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).filter(F.col("n") >= hot_from)
+    return np.sort(counts.orderBy(F.desc("n"), "anchor").limit(MOST_HOT).toArrow().column("anchor").to_numpy().view(np.uint64))
 
 
-def _contexts(members: DataFrame) -> DataFrame:
-    """Rows (doc_id, text, hits: array of (anchor, pos, is_ref)) to one row an anchor, with the words around it."""
+ANCHORED = "anchor long, doc_id long, start int, many int, prints binary"
+
+
+def _prints(hashes: np.ndarray, many: np.ndarray) -> pa.Array:
+    """One binary value for every run of ``many`` hashes, PRINT bytes each."""
+    raw = np.ascontiguousarray(hashes.astype("<u8").view(np.uint8).reshape(-1, 8)[:, 8 - PRINT :])
+    ends = np.concatenate([[0], np.cumsum(many * PRINT)]).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(many), [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(raw.tobytes())])
 
-    def expand(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            data, offsets = text_buffers(batch.column(1))
-            lists = batch.column(2)
-            cuts, flat = lists.offsets.to_numpy(), lists.values
-            anchor, pos, ref = (flat.field(i).to_numpy(zero_copy_only=False) for i in range(3))
-            ids = batch.column(0).to_numpy()
-            for a, b in slices(offsets):
-                block = Block(data, offsets[a : b + 1])
-                h = (block.hashes() >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
-                rows = []
-                for d in range(a, b):
-                    here = pos[cuts[d] : cuts[d + 1]].astype(np.int64)
-                    rows.append(_around(h[block.first[d - a] : block.first[d - a + 1]], here))
-                lo, hi = cuts[a], cuts[b]
-                raw = np.ascontiguousarray(np.concatenate(rows)).view(f"V{8 * SIDE}").ravel() if hi > lo else []
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(anchor[lo:hi]), pa.array(np.repeat(ids[a:b], np.diff(cuts[a : b + 1])), pa.int64()), pa.array(pos[lo:hi], pa.int32()), pa.array(ref[lo:hi].astype(bool)), pa.array([x.tobytes() for x in raw], pa.binary())],
-                    ["anchor", "doc_id", "pos", "is_ref", "around"],
-                )
 
-    return members.mapInArrow(expand, CONTEXT)
+def _rows(anchor: np.ndarray, doc: np.ndarray, start: np.ndarray, many: np.ndarray, prints: pa.Array) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([as_int64(anchor), pa.array(doc, pa.int64()), pa.array(start, pa.int32()), pa.array(many, pa.int32()), prints], ANCHORED_NAMES)
 
 
-PARSED = "doc_id long, start int, end int, key1 long, key2 long"
+ANCHORED_NAMES = [c.split()[0] for c in ANCHORED.split(", ")]
 
 
-def _parse(pairs: DataFrame) -> DataFrame:
-    """Factors of anchored text against their phrase, and the windows over factor boundaries.
+def anchored_texts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
+    """One row an anchored text, or a window of a ``hot`` anchor; with null prints, a run of ``many`` windows known to be repeats."""
 
-    In: anchor, doc_id, pos, is_ref, around, ref_around. Out: with null keys, a repeat
-    [start, end); with keys, an open window [start, end).
-    """
+    def hot_windows(held: list) -> Iterator[pa.RecordBatch]:
+        name, doc, start, h = (np.concatenate(c) for c in zip(*held, strict=True))
+        order = np.lexsort([start, doc, name])
+        name, doc, start, h = name[order], doc[order], start[order], h[order]
+        first = np.concatenate([[True], name[1:] != name[:-1]])
+        yield _rows(name[first], doc[first], start[first], np.ones(first.sum(), np.int64), _prints(h[first], np.ones(first.sum(), np.int64)))
+        doc, start = doc[~first], start[~first]
+        if len(doc):
+            order = np.lexsort([start, doc])
+            doc, start = doc[order], start[order]
+            head = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | (start[1:] - start[:-1] > SPAN)]))
+            last = np.append(head[1:], len(doc)) - 1
+            where = mix(mix(doc[head].astype(np.uint64)) + start[head].astype(np.uint64))  # anywhere
+            yield _rows(where, doc[head], start[head], start[last] - start[head] + 1, pa.nulls(len(head), pa.binary()))
+
+    def pick(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+        for ids, block in _blocks(batches):
+            anchor, at, many, h = anchored(block)
+            doc = np.searchsorted(block.first, at, "right") - 1
+            start = at - block.first[doc]
+            doc = ids[doc]
+            if len(hot) and len(anchor):
+                is_hot = hot[np.minimum(np.searchsorted(hot, anchor), len(hot) - 1)] == anchor
+                of_hot = np.repeat(is_hot, many)
+                if is_hot.any():
+                    a, d, s, m = (x[is_hot] for x in (anchor, doc, start, many))
+                    windows = h[of_hot]
+                    held.append((mix(np.repeat(a, m) * ODD2 ^ windows), np.repeat(d, m), spread(s, m), windows))
+                    n += len(windows)
+                    anchor, doc, start, many, h = anchor[~is_hot], doc[~is_hot], start[~is_hot], many[~is_hot], h[~of_hot]
+            if len(anchor):
+                yield _rows(anchor, doc, start, many, _prints(h, many))
+            if n > HELD:
+                yield from hot_windows(held)
+                held, n = [], 0
+        if held:
+            yield from hot_windows(held)
+
+    return docs.mapInArrow(pick, ANCHORED)
+
+
+def _factors(texts: DataFrame) -> DataFrame:
+    """Factors of anchored texts against the earlier ones of their block, as word spans [start, end). In: rows by anchor, doc_id, start."""
 
     def parse(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            n = batch.num_rows
-            if not n:
-                continue
-            anchor, doc, pos = (batch.column(i).to_numpy() for i in range(3))
-            is_ref = batch.column(3).to_numpy(zero_copy_only=False)
-            own, ref = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint32).reshape(n, 2 * SIDE) for c in ("around", "ref_around"))
-            same = (own == ref) & (own != 0)
-            left = np.where(same[:, :SIDE].all(1), SIDE, (~same[:, :SIDE]).argmax(1))
-            right = np.where(same[:, SIDE:].all(1), SIDE, (~same[:, SIDE:]).argmax(1))
-            most_left = np.where((own[:, :SIDE] != 0).all(1), SIDE, (own[:, :SIDE] == 0).argmax(1))
-            most_right = np.where((own[:, SIDE:] != 0).all(1), SIDE, (own[:, SIDE:] == 0).argmax(1))
-            factor = ~is_ref & (left + right >= SIDE)
-            columns = [doc[factor], (pos - left)[factor], (pos + ANCHOR + right)[factor]]
-            none = pa.nulls(int(factor.sum()), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(c, pa.int32()) for c in columns[1:]), none, none], ["doc_id", "start", "end", "key1", "key2"])
-            # windows that start `back` words before the anchor and lie in no factor
-            back = np.arange(SIDE + 1)
-            fits = (back <= most_left[:, None]) & (SIDE - back <= most_right[:, None])
-            held = (back <= left[:, None]) & (SIDE - back <= right[:, None])
-            row, b = np.nonzero(fits & ~held & ~is_ref[:, None])
-            if len(row):
-                line = np.concatenate([own[:, SIDE - 1 :: -1], np.zeros((n, 1), np.uint32), own[:, SIDE:]], 1)[row]  # in text order, the anchor as one
-                line = np.take_along_axis(line, (SIDE - b)[:, None] + np.arange(SIDE + 1), 1).astype(np.uint64)
-                line[np.arange(len(row)), b] = anchor[row].view(np.uint64)
-                up = np.array([pow(x, e, 2**64) for x in (0xC2B2AE3D27D4EB4F, 0xD6E8FEB86659FD93) for e in range(1, SIDE + 2)], np.uint64).reshape(2, -1)
-                scrambled = [(line ^ (line >> np.uint64(29))) * up[i] for i in range(2)]
-                keys = [(s ^ (s >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9 + 2 * i) for i, s in enumerate(scrambled)]
-                keys = [k.sum(1, dtype=np.uint64) ^ np.uint64(i) for i, k in enumerate(keys)]
-                yield pa.RecordBatch.from_arrays([pa.array(doc[row], pa.int64()), pa.array((pos[row] - b).astype(np.int32)), pa.array((pos[row] - b + SPAN).astype(np.int32)), as_int64(keys[0]), as_int64(keys[1])], ["doc_id", "start", "end", "key1", "key2"])
-
-    return pairs.select("anchor", "doc_id", "pos", "is_ref", "around", "ref_around").mapInArrow(parse, PARSED)
-
-
-def duplicate_spans(docs: DataFrame) -> DataFrame:
-    """(doc_id, start, end) word spans whose 20-word windows start earlier elsewhere; spans may overlap."""
+        of, block = None, np.zeros(0, np.uint64)  # the block that may go on, and its distinct windows
+        for whole in batches:
+            for at in range(0, whole.num_rows, 50_000):
+                batch = whole.slice(at, 50_000)
+                anchor, doc, start, many = (batch.column(i).to_numpy() for i in range(4))
+                prints = batch.column(4)
+                known = prints.is_null().to_numpy(zero_copy_only=False)
+                raw = np.frombuffer(b"".join(prints.drop_null().to_pylist()), np.uint8).reshape(-1, PRINT)
+                wide = np.zeros((len(raw), 8), np.uint8)
+                wide[:, :PRINT] = raw
+                h = wide.view("<u8").ravel()
+                count = np.where(known, 0, many)
+                group = np.concatenate([[0], np.cumsum(anchor[1:] != anchor[:-1])])
+                row = np.repeat(np.arange(len(anchor)), count)
+                goes_on = of == anchor[0]
+                before = block if goes_on else block[:0]
+                key = np.concatenate([before, (group[row].astype(np.uint64) << np.uint64(8 * PRINT)) | h])
+                order = np.argsort(key, kind="stable")
+                again = np.zeros(len(key), bool)
+                again[order[1:]] = key[order[1:]] == key[order[:-1]]
+                hit = np.flatnonzero(again[len(before) :])
+                which = row[hit]
+                place = (start[row] + spread(np.zeros(len(count), np.int64), count))[hit]
+                head = np.flatnonzero(np.diff(which, prepend=-1))
+                last = np.append(head[1:], len(which)) - 1 if len(which) else head
+                columns = [np.concatenate(c) for c in ((doc[which[head]], doc[known]), (place[head], start[known]), (place[last] + SPAN, (start + many - 1 + SPAN)[known]))]
+                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(c.astype(np.int32)) for c in columns[1:])], ["doc_id", "start", "end"])
+                tail = np.unique(h[group[row] == group[-1]])
+                block = np.union1d(before, tail) if goes_on and group[-1] == 0 else tail
+                of = anchor[-1]
+
+    return texts.mapInArrow(parse, "doc_id long, start int, end int")
+
+
+def duplicate_spans(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
+    """(doc_id, start, end) word spans whose 20-word windows start earlier elsewhere; spans may overlap. One exchange."""
     docs = docs.select(F.col("doc_id").cast("long"), "text").filter("doc_id is not null")
-    found = anchors(docs)
-    first = found.groupBy("anchor").agg(F.min(F.struct("doc_id", "pos")).alias("ref"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("anchor", "ref")
-    first = cut(first, "phrases")
-    members = found.join(first, "anchor").select("doc_id", F.struct("anchor", "pos", (F.struct("doc_id", "pos") == F.col("ref")).alias("is_ref")).alias("hit"))
-    members = members.groupBy("doc_id").agg(F.collect_list("hit").alias("hits"))  # as long as the document, at most
-    contexts = cut(_contexts(docs.join(members, "doc_id").select("doc_id", "text", "hits")), "contexts")
-    phrases = contexts.filter("is_ref").select("anchor", F.col("around").alias("ref_around"))
-    parsed = cut(_parse(contexts.filter("not is_ref").join(phrases, "anchor")), "factors")
-    # a window can be open from one anchor only, but a document may hold it twice
-    windows = parsed.filter("key1 is not null")
-    earliest = windows.groupBy("key1", "key2").agg(F.min(F.struct("doc_id", "start")).alias("least"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
-    late = windows.join(earliest, ["key1", "key2"]).filter(F.struct("doc_id", "start") > F.col("least"))
-    return parsed.filter("key1 is null").select("doc_id", "start", "end").unionByName(late.select("doc_id", "start", "end"))
+    texts = anchored_texts(docs, frequent_anchors(docs, hot_from))
+    return _factors(texts.repartition("anchor").sortWithinPartitions("anchor", "doc_id", "start"))
 
 
 RESULT = "doc_id long, n_words long, n_removed long, kept_sha256 string"

@@ -55,8 +55,11 @@ def test_substring_dedup(corpus, docs_of):
                 gone[s : s + 20] = [True] * 20
             seen.add(k)
         want[i] = len(w), sum(gone), hashlib.sha256(b" ".join(x for x, g in zip(w, gone) if not g)).hexdigest()
-    got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in substring_dedup.remove_repeats(docs_of(corpus)).collect()}
-    assert got == want
+    docs = docs_of(corpus)
+    for hot_from in (substring_dedup.HOT_FROM, 3):  # also with blocks split by window
+        spans = substring_dedup.duplicate_spans(docs, hot_from)
+        got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in substring_dedup.remove_repeats(docs, spans).collect()}
+        assert got == want
 
 
 def test_jaccard_components(corpus, docs_of):
