@@ -44,6 +44,16 @@ def test_quality_model(spark, docs_of, odd_texts):
     assert good.columns == docs.columns and {r["doc_id"] for r in good.select("doc_id").collect()} == {d for d, k in joined.items() if k}
 
 
+def test_quality_limit_is_the_held_out_quantile(spark):
+    """Of each language that has enough text, whatever its spread; of all together for the others; short texts are judged too."""
+    rows = [(i, "en", "en", 10, 10 * (1 + i / 1e4), True) for i in range(99)] + [(200 + i, "de", "de", 10, 20.0, True) for i in range(3)] + [(300, "en", "en", 10, 11.0, False), (301, "en", "en", 10, 10.05, False), (302, "de", "de", 10, 20.0, False), (303, "en", "en", 0, 0.0, False)]
+    scored = spark.createDataFrame(rows, quality_model.SCORED)
+    known = quality_model.limits(scored)
+    assert known == {"en": pytest.approx(1.0097), "": pytest.approx(2.0)}
+    kept = {r["doc_id"]: r["kept"] for r in scored.select("doc_id", quality_model._verdict(known)[2].alias("kept")).collect()}
+    assert [kept[i] for i in (97, 98, 300, 301, 302, 303)] == [True, False, False, True, True, True]
+
+
 def test_probabilities_sum_to_one(spark):
     """Of all continuations of a seen context."""
     size = quality_model.CLASSES
