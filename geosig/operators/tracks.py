@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import itertools
+from collections.abc import Iterable, Iterator
+
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -59,26 +63,47 @@ def extract_stays_speed(rec: DataFrame, v0: float, min_stay_s: float) -> DataFra
 
 
 def extract_stays_anchor(rec: DataFrame, radius_m: float, min_stay_s: float) -> DataFrame:
-    """A stay grows while records lie within ``radius_m`` of its first one. The scan is sequential within a (user, month) slice, which bounds a task."""
-    schema = "gid long, user_id long, entry_ts timestamp, exit_ts timestamp, dur_s double, x double, y double, n_records long"
+    """A stay grows while records lie within ``radius_m`` of its first one.
 
-    def scan(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["ts", "gid"])
-        t, x, y, g = pdf["ts"].to_numpy(), pdf["x"].to_numpy(), pdf["y"].to_numpy(), pdf["gid"].to_numpy()
-        rows, i, n = [], 0, len(pdf)
-        while i < n:
-            j = i + 1
-            while j < n and (x[j] - x[i]) ** 2 + (y[j] - y[i]) ** 2 <= radius_m**2:
-                j += 1
-            dur = (t[j - 1] - t[i]) / pd.Timedelta(seconds=1)
-            if dur >= min_stay_s:
-                rows.append((g[i], pdf["user_id"].iloc[0], t[i], t[j - 1], dur, x[i], y[i], j - i))
-                i = j
-            else:
-                i += 1
-        return pd.DataFrame(rows, columns=[c.split()[0] for c in schema.split(", ")])
-
-    return rec.withColumn("_m", F.date_trunc("month", "ts")).groupBy("user_id", "_m").applyInPandas(scan, schema)
+    Records of a user are scanned in order of (ts, gid) as they arrive, sorted by the engine. From one batch to
+    the next only those of the stay still open are carried, so a task holds neither a user nor a month whole.
+    """
+    schema = "gid long, user_id long, entry_ts timestamp, exit_ts timestamp, dur_s double, x double, y double, n_records long"
+    names = ["gid", "user_id", "ts", "us", "x", "y"]
+
+    def scan(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held = None
+        for batch in itertools.chain(batches, [None]):
+            pdf = held if batch is None else batch if held is None else pd.concat([held, batch], ignore_index=True)
+            if pdf is None or not len(pdf):
+                continue
+            g, u, _, t, x, y = (pdf[c].to_numpy() for c in names)
+            rows, i, n = [], 0, len(pdf)
+            while i < n:
+                j, step = i + 1, 64
+                while j < n:  # in growing pieces, to the first record that is far or another user's
+                    to = min(j + step, n)
+                    out = np.flatnonzero(~((u[j:to] == u[i]) & ((x[j:to] - x[i]) ** 2 + (y[j:to] - y[i]) ** 2 <= radius_m**2)))
+                    if len(out):
+                        j += int(out[0])
+                        break
+                    j, step = to, 2 * step
+                if j == n and batch is not None:
+                    break  # may go on in the next batch
+                dur = (t[j - 1] - t[i]) / 1e6
+                if dur >= min_stay_s:
+                    rows.append((i, j - 1, dur, j - i))
+                    i = j
+                else:
+                    i += 1
+            held = pdf.iloc[i:].reset_index(drop=True)
+            if rows:
+                first, last, dur, many = zip(*rows, strict=True)
+                f = pdf.iloc[list(first)]
+                yield pd.DataFrame({"gid": f["gid"].to_numpy(), "user_id": f["user_id"].to_numpy(), "entry_ts": f["ts"].array, "exit_ts": pdf["ts"].iloc[list(last)].array, "dur_s": dur, "x": f["x"].to_numpy(), "y": f["y"].to_numpy(), "n_records": many})
+
+    by_user = rec.repartition("user_id").sortWithinPartitions("user_id", "ts", "gid")
+    return by_user.select("gid", "user_id", "ts", F.unix_micros("ts").alias("us"), "x", "y").mapInPandas(scan, schema)
 
 
 def stay_funnel(rec: DataFrame, cleaned: DataFrame, stays: DataFrame, kept: DataFrame) -> DataFrame:

@@ -84,6 +84,19 @@ def test_homes_and_edges_of_stays(spark):
     assert tracks.clean_tracks(odd).count() == 0
 
 
+def test_anchored_stays_over_months_and_batches(spark):
+    """A stay over a month's end is one stay, in whatever batches its records arrive."""
+    rows = [(i, u, f"2024-0{1 if i < 5 else 2}-{31 if i < 5 else 1} {(23 * 60 + 55 + i) // 60 % 24:02d}:{(55 + i) % 60:02d}:00", 0.0 if i < 12 else 900.0 * i, 0.0) for u in (1, 2) for i in range(15)]
+    rec = spark.createDataFrame(rows, "gid long, user_id long, t string, x double, y double").withColumn("ts", F.to_timestamp("t"))
+    want = [(0, u, 660.0, 12) for u in (1, 2)]
+    was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    for size in (was, "4"):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+        got = tracks.extract_stays_anchor(rec, 10.0, 600.0).orderBy("user_id").collect()
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", was)
+        assert [(r["gid"], r["user_id"], r["dur_s"], r["n_records"]) for r in got] == want
+
+
 def test_refinement_recovers_planted_places(spark, sf):
     s, g = tracks.extract_stays_gap(adapters.tracks(spark, sf)).persist(), adapters.gazetteer(spark, sf)
     a = clustering.cluster_density(s).join(s.select("gid", "x", "y"), "gid").select("gid", "x", "y", "cluster").persist()
