@@ -230,8 +230,9 @@ def _fits(a: str, b: str, percent: int):
 
 
 def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n_shingles, component_id (least doc_id reachable by links)."""
-    docs = docs.select(F.col("doc_id").cast("long"), "text").filter("doc_id is not null")
+    """doc_id, n_shingles, component_id (least doc_id reachable by links); a row without a doc_id has no component."""
+    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    nameless, docs = docs.filter("doc_id is null"), docs.filter("doc_id is not null")
     made = cut(shingle_sets(docs, size, percent), "sets")
     # equal sets are one member, named by its least document; members of one size and prefix are one group
     members = cut(made.filter("n > 0").groupBy("n", "sig1", "sig2").agg(F.min("doc_id").alias("member"), F.first("g").alias("g")), "members")
@@ -277,7 +278,14 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
         found = connected_components(links.union(more))
     of_member = members.select("n", "sig1", "sig2", "member").join(found.withColumnRenamed("id", "member"), "member", "left").select("n", "sig1", "sig2", F.coalesce("component", "member").alias("component"))
     out = made.select("doc_id", "n", "sig1", "sig2").join(of_member, ["n", "sig1", "sig2"], "left")
-    return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
+    out = out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
+
+    def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, sets in _texts(batches, size):
+            none = pa.nulls(len(sets), pa.int64())
+            yield pa.RecordBatch.from_arrays([none, pa.array(map(len, sets), pa.int64()), none], ["doc_id", "n_shingles", "component_id"])
+
+    return out.unionByName(nameless.select(F.lit(0).cast("long").alias("doc_id"), "text").mapInArrow(count, "doc_id long, n_shingles long, component_id long"))
 
 
 def keep_one_per_component(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:

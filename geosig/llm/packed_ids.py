@@ -5,7 +5,7 @@ File layout (all integers little-endian):
 =========  =================================================================
 bytes      content
 =========  =================================================================
-0-7        magic ``GSPACK01``
+0-7        magic ``GSPACK02``
 8-11       bits an id takes (uint32)
 12-15      ids a block holds (uint32); every block but the last is full
 16-23      number of ids (uint64)
@@ -13,7 +13,8 @@ bytes      content
 32-39      byte at which the footer starts (uint64)
 40-        blocks, each padded to a whole byte
 footer     byte offset of each block (uint64 each), then for every document
-           its id (int64) and the first of its ids in this file (uint64)
+           its id (int64, 0 where null) and the first of its ids in this file
+           (uint64), then one bit a document, lowest first: set if its id is not null
 =========  =================================================================
 
 An id takes the fewest bits that hold the vocabulary. Any run of ids is read
@@ -38,7 +39,7 @@ from pyspark.sql import functions as F
 from geosig.llm.words import Block, slices, spread, text_buffers
 from geosig.session import scratch
 
-MAGIC = b"GSPACK01"
+MAGIC = b"GSPACK02"
 HEADER = 40
 BLOCK_IDS = 1 << 16
 ENCODE_BYTES = 3 << 20
@@ -76,14 +77,14 @@ class PackedWriter:
     def __init__(self, sink, bits: int, block_ids: int = BLOCK_IDS):
         self.sink, self.bits, self.block_ids = sink, bits, block_ids
         self.blocks: list[int] = []
-        self.docs: list[int] = []
+        self.docs: list[int | None] = []
         self.firsts: list[int] = []
         self.n = 0
         self.pending: list[np.ndarray] = []
         self.held = 0
         self.body = bytearray()
 
-    def add(self, doc_id: int, ids: np.ndarray) -> None:
+    def add(self, doc_id: int | None, ids: np.ndarray) -> None:
         self.docs.append(doc_id)
         self.firsts.append(self.n)
         self.n += len(ids)
@@ -107,7 +108,9 @@ class PackedWriter:
         head = MAGIC + np.array([self.bits, self.block_ids], "<u4").tobytes() + np.array([self.n, len(self.docs), foot], "<u8").tobytes()
         self.sink.write(head)
         self.sink.write(self.body)
-        self.sink.write(np.array(self.blocks, "<u8").tobytes() + np.array(self.docs, "<i8").tobytes() + np.array(self.firsts, "<u8").tobytes())
+        valid = np.array([d is not None for d in self.docs], bool)
+        docs = np.array([d or 0 for d in self.docs], "<i8")
+        self.sink.write(np.array(self.blocks, "<u8").tobytes() + docs.tobytes() + np.array(self.firsts, "<u8").tobytes() + np.packbits(valid, bitorder="little").tobytes())
 
 
 class PackedReader:
@@ -121,9 +124,10 @@ class PackedReader:
         self.bits, self.block_ids = (int(x) for x in np.frombuffer(head, "<u4", 2, 8))
         self.n, n_docs, foot = (int(x) for x in np.frombuffer(head, "<u8", 3, 16))
         n_blocks = -(-self.n // self.block_ids)
-        rest = self._at(foot, 8 * (n_blocks + 2 * n_docs))
+        rest = self._at(foot, 8 * (n_blocks + 2 * n_docs) + -(-n_docs // 8))
         self.blocks = np.append(np.frombuffer(rest, "<u8", n_blocks), np.uint64(foot)).astype(np.int64)
         self.doc_ids = np.frombuffer(rest, "<i8", n_docs, 8 * n_blocks)
+        self.has_id = np.unpackbits(np.frombuffer(rest, np.uint8, -1, 8 * (n_blocks + 2 * n_docs)), count=n_docs, bitorder="little").astype(bool)
         self.firsts = np.append(np.frombuffer(rest, "<u8", n_docs, 8 * (n_blocks + n_docs)), np.uint64(self.n)).astype(np.int64)
 
     def _at(self, offset: int, size: int) -> bytes:
@@ -143,7 +147,7 @@ class PackedReader:
     def document(self, k: int) -> np.ndarray:
         return self.ids(int(self.firsts[k]), int(self.firsts[k + 1]))
 
-    def documents(self, ids_at_once: int = 1 << 21) -> Iterator[tuple[int, np.ndarray]]:
+    def documents(self, ids_at_once: int = 1 << 21) -> Iterator[tuple[int | None, np.ndarray]]:
         """Every document in file order, a bounded run of ids in memory beside the document itself."""
         k, n = 0, len(self.doc_ids)
         while k < n:
@@ -151,7 +155,7 @@ class PackedReader:
             to = min(to, n)
             run = self.ids(int(self.firsts[k]), int(self.firsts[to]))
             for i in range(k, to):
-                yield int(self.doc_ids[i]), run[self.firsts[i] - self.firsts[k] : self.firsts[i + 1] - self.firsts[k]]
+                yield int(self.doc_ids[i]) if self.has_id[i] else None, run[self.firsts[i] - self.firsts[k] : self.firsts[i + 1] - self.firsts[k]]
             k = to
 
 
@@ -317,7 +321,7 @@ def write_packed(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
     """Encode ``docs`` (doc_id, text) into packed files in ascending doc_id order; the manifest, one row a file.
 
     Rows are range-partitioned by doc_id, so file order is document order. A null
-    text is empty; a null doc_id raises. ``end_id`` is appended to each document
+    text is empty; rows with a null doc_id come first. ``end_id`` is appended to each document
     (None: nothing). A file holds about ``file_ids`` ids; a task may write several.
     Extra columns are ignored.
     """
@@ -350,8 +354,6 @@ def write_packed(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
                 flat, counts = coder.encode_block(data, offsets[a : b + 1])
                 ends = np.cumsum(counts)
                 for doc_id, start, end in zip(ids_of[a:b], (ends - counts).tolist(), ends.tolist(), strict=True):
-                    if doc_id is None:
-                        raise ValueError("doc_id is null")
                     if writer is None:
                         sink = fs.open_output_stream(f"{root}/ids-{part:06d}-{len(made):04d}.gsp.{attempt}")
                         writer = PackedWriter(sink, bits)
@@ -394,7 +396,7 @@ def read_digests(manifest: DataFrame, folder: str) -> DataFrame:
 def packed_ids(docs: DataFrame, tokenizer_path: str, folder: str | None = None) -> DataFrame:
     """Write packed files for ``docs`` under the shared folder and return their digest, one row a document.
 
-    Equal doc_ids keep all their rows, in any order among themselves. An empty
+    Equal or null doc_ids keep all their rows, in any order among themselves. An empty
     table gives no files and no rows.
     """
     folder = folder or scratch(docs.sparkSession, "packed")

@@ -169,6 +169,20 @@ def test_packed_files(odd_texts, docs_of, tmp_path):
     assert packed_ids.packed_ids(docs.limit(0), PATH).count() == 0
 
 
+def test_null_ids_are_kept(spark):
+    """Packed before all others, and counted without a component."""
+    rows = [(5, "five words are in here"), (None, "no id at all here"), (-3, ""), (None, None), (7, "Five words ARE in here"), (0, "zero")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    tokenizer = Tokenizer.from_file(PATH)
+    crc = lambda t: zlib.crc32(np.array(tokenizer.encode(t or "", add_special_tokens=False).ids + [0], "<u4").tobytes())
+    got = packed_ids.packed_ids(docs.repartition(3), PATH).orderBy("start").collect()
+    assert [r["doc_id"] for r in got] == [None, None, -3, 0, 5, 7]
+    assert sorted((str(r["doc_id"]), r["ids_crc32"]) for r in got) == sorted((str(i), crc(t)) for i, t in rows)
+    parts = {(r["doc_id"], r["n_shingles"], r["component_id"]) for r in jaccard_join.jaccard_components(docs).collect()}
+    assert parts == {(5, 1, 5), (7, 1, 5), (-3, 0, -3), (0, 1, 0), (None, 1, None), (None, 0, None)}
+    assert jaccard_join.keep_one_per_component(docs).count() == 5
+
+
 def test_edit_counts(odd_texts, docs_of):
     tokenizer, rng = Tokenizer.from_file(PATH), random.Random(3)
     pre = edit_counts.pretokens(PATH, P.PATTERN)
