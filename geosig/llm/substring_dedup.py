@@ -14,9 +14,10 @@ A block of a very frequent anchor does not stay whole: each of its windows is a
 of its own, named by the window's hash, and a task sends the first of equal windows
 only, as it knows the others to be repeats.
 
-The order of documents is doc_id, then the place in the text. A null text has no
-words. doc_id must be unique and not null; rows with a null doc_id come back
-unchanged (nothing removed) and take no part.
+The order of documents is doc_id, then the text among rows of one doc_id, then the
+place in the text. Rows that share a doc_id are told apart by a number, ``copy``, so
+that the first of them keeps its passages. A null text has no words. Rows with a null
+doc_id come back unchanged (nothing removed) and take no part.
 """
 
 from __future__ import annotations
@@ -26,10 +27,11 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from geosig.llm.words import ODD2, Block, as_int64, covered, grams, mix, slices, spread, text_buffers
+from geosig.session import cut
 
 SPAN, ANCHOR = 20, 8
 SIDE = SPAN - ANCHOR  # words at either side of an anchor that a window with it can reach
@@ -53,9 +55,26 @@ def anchored(block: Block) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarr
     return keys[least[head]], at[head], np.diff(head, append=len(at)), grams(h, SPAN)[at]
 
 
+MOST_SENT = 4_000_000
+
+
+def numbered(docs: DataFrame) -> DataFrame:
+    """(doc_id, text, copy): ``copy`` is 0, and counts on in the order of texts where a doc_id is repeated."""
+    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    repeated = cut(docs.filter("doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("doc_id"), "repeated")
+    n = repeated.count()
+    if not n:
+        return docs.withColumn("copy", F.lit(0))
+    sent = F.broadcast(repeated) if n <= MOST_SENT else repeated
+    order = Window.partitionBy("doc_id").orderBy("text")
+    copies = cut(docs.join(sent, "doc_id", "left_semi").withColumn("copy", F.row_number().over(order) - 1), "copies")
+    return docs.join(sent, "doc_id", "left_anti").withColumn("copy", F.lit(0)).unionByName(copies)
+
+
 def _blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, Block]]:
+    """Blocks of texts, and (doc_id, copy) of each text."""
     for batch in batches:
-        ids = batch.column(0).to_numpy(zero_copy_only=False)
+        ids = np.stack([batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 2)], 1)
         data, offsets = text_buffers(batch.column(1))
         for a, b in slices(offsets):
             yield ids[a:b], Block(data, offsets[a : b + 1])
@@ -85,7 +104,7 @@ def frequent_anchors(docs: DataFrame, hot_from: int = HOT_FROM) -> np.ndarray:
     return np.sort(counts.orderBy(F.desc("n"), "anchor").limit(MOST_HOT).toArrow().column("anchor").to_numpy().view(np.uint64))
 
 
-ANCHORED = "anchor long, doc_id long, start int, many int, prints binary"
+ANCHORED = "anchor long, doc_id long, copy int, start int, many int, prints binary"
 
 
 def _prints(hashes: np.ndarray, many: np.ndarray) -> pa.Array:
@@ -96,7 +115,8 @@ def _prints(hashes: np.ndarray, many: np.ndarray) -> pa.Array:
 
 
 def _rows(anchor: np.ndarray, doc: np.ndarray, start: np.ndarray, many: np.ndarray, prints: pa.Array) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([as_int64(anchor), pa.array(doc, pa.int64()), pa.array(start, pa.int32()), pa.array(many, pa.int32()), prints], ANCHORED_NAMES)
+    doc_id, copy = pa.array(doc[:, 0].copy(), pa.int64()), pa.array(doc[:, 1].astype(np.int32))
+    return pa.RecordBatch.from_arrays([as_int64(anchor), doc_id, copy, pa.array(start, pa.int32()), pa.array(many, pa.int32()), prints], ANCHORED_NAMES)
 
 
 ANCHORED_NAMES = [c.split()[0] for c in ANCHORED.split(", ")]
@@ -107,17 +127,17 @@ def anchored_texts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
 
     def hot_windows(held: list) -> Iterator[pa.RecordBatch]:
         name, doc, start, h = (np.concatenate(c) for c in zip(*held, strict=True))
-        order = np.lexsort([start, doc, name])
+        order = np.lexsort([start, doc[:, 1], doc[:, 0], name])
         name, doc, start, h = name[order], doc[order], start[order], h[order]
         first = np.concatenate([[True], name[1:] != name[:-1]])
         yield _rows(name[first], doc[first], start[first], np.ones(first.sum(), np.int64), _prints(h[first], np.ones(first.sum(), np.int64)))
         doc, start = doc[~first], start[~first]
         if len(doc):
-            order = np.lexsort([start, doc])
+            order = np.lexsort([start, doc[:, 1], doc[:, 0]])
             doc, start = doc[order], start[order]
-            head = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | (start[1:] - start[:-1] > SPAN)]))
+            head = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]).any(1) | (start[1:] - start[:-1] > SPAN)]))
             last = np.append(head[1:], len(doc)) - 1
-            where = mix(mix(doc[head].astype(np.uint64)) + start[head].astype(np.uint64))  # anywhere
+            where = mix(mix(doc[head, 0].astype(np.uint64)) + start[head].astype(np.uint64))  # anywhere
             yield _rows(where, doc[head], start[head], start[last] - start[head] + 1, pa.nulls(len(head), pa.binary()))
 
     def pick(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -133,7 +153,7 @@ def anchored_texts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
                 if is_hot.any():
                     a, d, s, m = (x[is_hot] for x in (anchor, doc, start, many))
                     windows = h[of_hot]
-                    held.append((mix(np.repeat(a, m) * ODD2 ^ windows), np.repeat(d, m), spread(s, m), windows))
+                    held.append((mix(np.repeat(a, m) * ODD2 ^ windows), np.repeat(d, m, 0), spread(s, m), windows))
                     n += len(windows)
                     anchor, doc, start, many, h = anchor[~is_hot], doc[~is_hot], start[~is_hot], many[~is_hot], h[~of_hot]
             if len(anchor):
@@ -148,15 +168,15 @@ def anchored_texts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
 
 
 def _factors(texts: DataFrame) -> DataFrame:
-    """Factors of anchored texts against the earlier ones of their block, as word spans [start, end). In: rows by anchor, doc_id, start."""
+    """Factors of anchored texts against the earlier ones of their block, as word spans [start, end). In: rows by anchor, doc_id, copy, start."""
 
     def parse(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         of, block = None, np.zeros(0, np.uint64)  # the block that may go on, and its distinct windows
         for whole in batches:
             for at in range(0, whole.num_rows, 50_000):
                 batch = whole.slice(at, 50_000)
-                anchor, doc, start, many = (batch.column(i).to_numpy() for i in range(4))
-                prints = batch.column(4)
+                anchor, doc, copy, start, many = (batch.column(i).to_numpy() for i in range(5))
+                prints = batch.column(5)
                 known = prints.is_null().to_numpy(zero_copy_only=False)
                 raw = np.frombuffer(b"".join(prints.drop_null().to_pylist()), np.uint8).reshape(-1, PRINT)
                 wide = np.zeros((len(raw), 8), np.uint8)
@@ -176,20 +196,24 @@ def _factors(texts: DataFrame) -> DataFrame:
                 place = (start[row] + spread(np.zeros(len(count), np.int64), count))[hit]
                 head = np.flatnonzero(np.diff(which, prepend=-1))
                 last = np.append(head[1:], len(which)) - 1 if len(which) else head
-                columns = [np.concatenate(c) for c in ((doc[which[head]], doc[known]), (place[head], start[known]), (place[last] + SPAN, (start + many - 1 + SPAN)[known]))]
-                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(c.astype(np.int32)) for c in columns[1:])], ["doc_id", "start", "end"])
+                columns = [np.concatenate(c) for c in ((doc[which[head]], doc[known]), (copy[which[head]], copy[known]), (place[head], start[known]), (place[last] + SPAN, (start + many - 1 + SPAN)[known]))]
+                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(c.astype(np.int32)) for c in columns[1:])], ["doc_id", "copy", "start", "end"])
                 tail = np.unique(h[group[row] == group[-1]])
                 block = np.union1d(before, tail) if goes_on and group[-1] == 0 else tail
                 of = anchor[-1]
 
-    return texts.mapInArrow(parse, "doc_id long, start int, end int")
+    return texts.mapInArrow(parse, "doc_id long, copy int, start int, end int")
 
 
 def duplicate_spans(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
-    """(doc_id, start, end) word spans whose 20-word windows start earlier elsewhere; spans may overlap. One exchange."""
-    docs = docs.select(F.col("doc_id").cast("long"), "text").filter("doc_id is not null")
+    """(doc_id, copy, start, end) word spans whose 20-word windows start earlier elsewhere; spans may overlap. One exchange of texts."""
+    return _spans(numbered(docs), hot_from)
+
+
+def _spans(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
+    docs = docs.filter("doc_id is not null")
     texts = anchored_texts(docs, frequent_anchors(docs, hot_from))
-    return _factors(texts.repartition("anchor").sortWithinPartitions("anchor", "doc_id", "start"))
+    return _factors(texts.repartition("anchor").sortWithinPartitions("anchor", "doc_id", "copy", "start"))
 
 
 RESULT = "doc_id long, n_words long, n_removed long, kept_sha256 string"
@@ -203,9 +227,10 @@ def _removal(block: Block, d: int, spans: list) -> tuple[np.ndarray, int]:
 
 def remove_repeats(docs: DataFrame, spans: DataFrame | None = None, keep_text: bool = False) -> DataFrame:
     """One row a document: words, removed words, SHA-256 of the kept ones joined by single spaces (and the kept text itself)."""
-    spans = duplicate_spans(docs) if spans is None else spans
-    grouped = spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    both = docs.select(F.col("doc_id").cast("long"), "text").join(grouped, "doc_id", "left")
+    docs = numbered(docs)
+    spans = _spans(docs) if spans is None else spans
+    grouped = spans.groupBy("doc_id", "copy").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
+    both = docs.join(grouped, ["doc_id", "copy"], "left").select("doc_id", "text", "spans")
     schema = RESULT + (", kept_text string" if keep_text else "")
     names = [c.split()[0] for c in schema.split(", ")]
 

@@ -62,6 +62,18 @@ def test_substring_dedup(corpus, docs_of):
         assert got == want
 
 
+def test_substring_dedup_of_repeated_rows(spark):
+    """Of equal rows one keeps its text; rows of one doc_id with other texts keep theirs."""
+    long, other = (" ".join(f"{c}{i}" for i in range(45)) for c in "ab")
+    rows = [(4, long), (4, long), (4, long), (4, other), (4, "few words"), (4, "few words"), (9, other), (9, None), (None, long), (7, " ".join(f"c{i}" for i in range(30)))]
+    want = sorted([(4, 45, 0), (4, 45, 45), (4, 45, 45), (4, 45, 0), (4, 2, 0), (4, 2, 0), (9, 45, 45), (9, 0, 0), (-1, 45, 0), (7, 30, 0)])
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    for hot_from in (substring_dedup.HOT_FROM, 1):
+        spans = substring_dedup.duplicate_spans(docs, hot_from)
+        got = substring_dedup.remove_repeats(docs, spans).collect()
+        assert sorted((-1 if r["doc_id"] is None else r["doc_id"], r["n_words"], r["n_removed"]) for r in got) == want
+
+
 def test_jaccard_components(corpus, docs_of):
     sets = []
     for t in corpus:
