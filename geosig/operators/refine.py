@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import math
 
 from pyspark.sql import Column, DataFrame, Window
@@ -107,8 +108,8 @@ def merge_clusters(assign: DataFrame, sims: DataFrame, th: float, policy: str =
     return assign.join(names, "cluster", "left").withColumn("cluster", F.coalesce("to", "cluster")).drop("to")
 
 
-def refine_locations(assign: DataFrame, stays: DataFrame, gazetteer: DataFrame, q: int = 5, th: float = 3.0, merge_radius_m: float = 80.0, max_dist_m: float = 30.0, max_rounds: int = 5, do_split: bool = True, do_merge: bool = True) -> DataFrame:
-    """(gid, x, y, cluster) after split, and merge until nothing merges or ``max_rounds``. Only sampled points are geocoded."""
+def refine_locations(assign: DataFrame, stays: DataFrame, gazetteer: DataFrame, q: int = 5, th: float = 3.0, merge_radius_m: float = 80.0, max_dist_m: float = 30.0, max_rounds: int | None = None, do_split: bool = True, do_merge: bool = True) -> DataFrame:
+    """(gid, x, y, cluster) after split, and merge until nothing merges, which ends as clusters only shrink in number (or ``max_rounds``, if given). Only sampled points are geocoded."""
     current = cut(assign.select("gid", "x", "y", "cluster"), "assign")
 
     def meanings() -> DataFrame:
@@ -118,7 +119,9 @@ def refine_locations(assign: DataFrame, stays: DataFrame, gazetteer: DataFrame,
 
     if do_split:
         current = cut(split_clusters(current, cut(meanings(), "meanings")), "assign")
-    for _ in range(max_rounds if do_merge else 0):
+    for _ in itertools.count() if max_rounds is None else range(max_rounds):
+        if not do_merge:
+            break
         features = tuple(cut(f, "features") for f in cluster_features(current, stays, meanings().filter("sem <> 'unknown'")))
         sims = cut(cluster_similarity(features, near_pairs(features[2].select("cluster", "x", "y"), merge_radius_m)), "similar")
         if sims.filter(F.col("sim") >= th).isEmpty():

@@ -250,7 +250,7 @@ def _quality(spark, d, base, name):
     base = cut(base.join(s.select("gid", "x", "y"), "gid").select("gid", "x", "y", "cluster"), "base")
     out = None
     for q in (0, 2, 3, 4, 5):
-        a = base if not q else refine.refine_locations(base, s, g, q=q, th=2.5, max_rounds=2)
+        a = base if not q else refine.refine_locations(base, s, g, q=q, th=2.5)
         t = metrics.contingency(a, truth).persist()
         n = t.agg(F.count_distinct("cluster").alias("clusters"))
         one = metrics.purity(t).crossJoin(metrics.cluster_entropy(t)).crossJoin(metrics.nmi(t)).crossJoin(n).select(F.lit(name).alias("base"), F.lit(q).cast("long").alias("samples"), F.round("purity", 4).alias("purity"), F.round("entropy", 4).alias("entropy"), F.round("nmi", 4).alias("nmi"), "clusters")

@@ -106,6 +106,15 @@ def test_refinement_recovers_planted_places(spark, sf):
     assert metrics.purity(metrics.contingency(full, truth)).first()[0] >= before
 
 
+def test_merging_goes_on_until_nothing_merges(spark, monkeypatch):
+    """One pair a round, so seven rounds for eight clusters."""
+    a = spark.createDataFrame([(i, 5.0 * i, 0.0, i) for i in range(8)], "gid long, x double, y double, cluster long")
+    s = a.select("gid", F.lit(1).cast("long").alias("user_id"), F.lit("2024-01-01 12:00:00").cast("timestamp").alias("entry_ts"), F.lit(1.0).alias("dur_s"), "x", "y")
+    g = a.select(F.col("gid").alias("addr_id"), "x", "y", F.lit("s").alias("sem"))
+    monkeypatch.setattr(refine, "cluster_similarity", lambda features, pairs: pairs.orderBy("c1", "c2").limit(1).withColumn("sim", F.lit(9.0)))
+    assert {r["cluster"] for r in refine.refine_locations(a, s, g, do_split=False).select("cluster").collect()} == {0}
+
+
 def test_record_logs_and_rankings_on_disk(spark, tmp_path):
     (tmp_path / "a.csv").write_text("gid,user_id,ts,x,y,speed\n1,2,2024-01-01 00:00:00,1.5,2,0\nx,2,2024-01-01 00:00:00,1,2,0\n")
     rows = tables.read_record_log(spark, str(tmp_path / "a.csv")).collect()
