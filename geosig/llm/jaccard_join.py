@@ -1,22 +1,26 @@
 """Exact Jaccard join on word n-grams, by grouped prefixes.
 
 A document's set is its distinct 5-word shingles as 64-bit hashes. Shingles have
-one global order: rare ones first (by a count over all documents of the frequent
-ones), then by hash; any order gives the same result, this one gives short lists.
-Two sets that reach the threshold share one of the first n - ceil(t n) + 1
-shingles of both. Equal sets collapse into one, sets of equal size and equal
-prefix into one group, and lists are of groups. Pairs of groups are filtered by
-size and by how many shingles they can share given where in their prefixes the
-shared ones stand; what is left is expanded to members and verified on whole sets.
-
-No list emits all its pairs. First every group is held against one group only, the
-head it shares most lists with (in its own size class, and in the one below);
-the links so verified give components. Only members of different components meet
-after that, so lists of near copies, however long, stay linear, and no link between
-components is lost.
+one global order: rare ones first (by counts over all documents), then by hash; any
+order gives the same result, this one gives short lists. Two sets that reach the
+threshold share a shingle that stands, in either, within the first n - need + 1 of
+its order, where ``need`` is what sets of their two sizes must share. Equal sets
+collapse into one member, members of equal size and equal prefix into one group, and
+lists are of groups. Pairs of groups are filtered by size, by where the shared
+shingles stand, and by an upper bound of what two sets share, from the parities of
+their shingles over a bitmap; what is left is expanded to members and verified on
+whole sets.
+
+No list emits all its pairs. Groups are first held, round by round, against the most
+central group of a list and against the most central one of another component, so a
+list of near copies costs its length a round. Links found so are verified, and
+only groups of different components that may stand in a pair are paired in the end:
+no link between components is lost.
 
 Null texts and texts without words have no set: n_shingles 0, a component of their
-own. doc_id must be unique; rows with a null doc_id are left out.
+own. Rows that share a doc_id are one document: what either links to, both do. A row
+with a null doc_id has its n_shingles and a null component. An empty table gives an
+empty result.
 """
 
 from __future__ import annotations
@@ -28,16 +32,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from geosig.llm.words import LOWER, SPACE, Block, as_int64, grams, mix, slices, spread, text_buffers
+from geosig.llm.words import LOWER, SPACE, Block, as_int64, give_back, grams, mix, slices, spread, text_buffers
 from geosig.operators.components import connected_components
-from geosig.session import cut
+from geosig.session import cut, release
 
 SIZE, PERCENT = 5, 80
-#: Frequent shingles that have a place of their own in the order; more than these are ordered by hash alone, which costs time and no result.
+#: Frequent shingles whose counts are sent to the tasks; the order of others comes from the counts of their cell.
 MOST_RANKED = 400_000
 RANK_FROM = 24
-#: Ids of the documents to verify go to every task while they are at most this many; beyond it rows are joined.
-MOST_SENT = 4_000_000
+#: Cells that shingles are counted in by hash, and how far above the mean cell a frequent one is.
+CELLS, PARTS, CROWDED = 1 << 16, 64, 8
+#: Rows of a frequent shingle are dealt over as many tasks as its count holds this number.
+DEALT = 20_000
+#: Ids are broadcast while they are at most this many; beyond it rows are joined by shuffle.
+MOST_SENT = 1_000_000
 
 
 def sets_of(block: Block, size: int = SIZE) -> Iterator[np.ndarray]:
@@ -60,62 +68,116 @@ def _texts(batches: Iterable[pa.RecordBatch], size: int) -> Iterator[tuple[np.nd
         data, offsets = text_buffers(batch.column(1))
         for a, b in slices(offsets):
             yield ids[a:b], list(sets_of(Block(data, offsets[a : b + 1], SPACE, LOWER), size))
+    give_back()
 
 
-def frequent_shingles(docs: DataFrame, size: int = SIZE) -> np.ndarray:
-    """Shingles frequent over all documents, the most frequent last; at most MOST_RANKED.
+class Order:
+    """The global order of shingles: by weight, then by hash. A weight is a count, or 0 where nothing frequent is known."""
 
-    Every task counts all its documents and reports what it has met in three
-    or more; reports are summed. It is a list of bounded length that only orders.
+    def __init__(self, shingles: np.ndarray, counts: np.ndarray, cells: np.ndarray):
+        at = np.argsort(shingles)
+        self.known, self.counts = shingles[at], counts[at]
+        self.cells = np.where(cells > CROWDED * cells.mean() + RANK_FROM, cells - int(cells.mean()), 0).astype(np.int64)
+        self.crowded = bool(self.cells.any())
+
+    def weights(self, s: np.ndarray) -> np.ndarray:
+        out = self.cells[(s & np.uint64(CELLS - 1)).astype(np.int64)] if self.crowded else np.zeros(len(s), np.int64)
+        if len(self.known) and len(s):
+            at = np.minimum(np.searchsorted(self.known, s), len(self.known) - 1)
+            out = np.maximum(out, np.where(self.known[at] == s, self.counts[at], 0))
+        return out
+
+
+def shingle_order(docs: DataFrame, size: int = SIZE) -> Order:
+    """Counts of frequent shingles over all documents.
+
+    Every task counts all its shingles: those that it has met three times by name, and
+    every one in a cell of its hash, which tells also what is spread thinly over many
+    tasks. Both reports have a bounded length and only order shingles.
     """
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, n = [], 0
+        held, n, cells = [], 0, np.zeros(CELLS, np.uint32)
 
         def report():
             value, times = np.unique(np.concatenate(held), return_counts=True)
             keep = times > 2
-            return pa.RecordBatch.from_arrays([as_int64(value[keep]), pa.array(times[keep], pa.int64())], ["shingle", "n"])
+            none = pa.nulls(int(keep.sum()), pa.binary())
+            return pa.RecordBatch.from_arrays([as_int64(value[keep]), pa.array(times[keep], pa.int64()), none], ["shingle", "n", "cells"])
 
         for _, sets in _texts(batches, size):
-            held += sets
-            n += sum(map(len, sets))
-            if n > 2_000_000:
+            new = np.concatenate(sets) if sets else np.zeros(0, np.uint64)
+            cells += np.bincount((new & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.uint32)
+            held.append(new)
+            n += len(new)
+            if n > 1_000_000:
                 yield report()
                 held, n = [], 0
-        if held:
+        if n:
             yield report()
+        if cells.any():
+            raw = [part.tobytes() for part in cells.reshape(PARTS, -1)]
+            yield pa.RecordBatch.from_arrays([pa.array(range(PARTS), pa.int64()), pa.array([-1] * PARTS, pa.int64()), pa.array(raw, pa.binary())], ["shingle", "n", "cells"])
 
-    counts = docs.mapInArrow(count, "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n")).filter(F.col("n") >= RANK_FROM)
+    def add(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for part, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                total[part] = total.get(part, 0) + np.frombuffer(raw, np.uint32).astype(np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array([x.tobytes() for x in total.values()], pa.binary())], ["part", "cells"])
+
+    reports = cut(docs.mapInArrow(count, "shingle long, n long, cells binary"), "reports")
+    parts = reports.filter("n < 0").select(F.col("shingle").alias("part"), "cells").repartition(8, "part").mapInArrow(add, "part long, cells binary")
+    cells = np.zeros((PARTS, CELLS // PARTS), np.int64)
+    for part, raw in zip(*(c.to_pylist() for c in parts.toArrow().columns), strict=True):
+        cells[part] = np.frombuffer(raw, np.int64)
+    counts = reports.filter("n > 0").groupBy("shingle").agg(F.sum("n").alias("n")).filter(F.col("n") >= RANK_FROM)
     rows = counts.orderBy(F.desc("n"), "shingle").limit(MOST_RANKED).toArrow()
-    return rows.column("shingle").to_numpy().view(np.uint64)[::-1].copy()
+    release(reports)
+    return Order(rows.column("shingle").to_numpy().view(np.uint64).copy(), rows.column("n").to_numpy().copy(), cells.ravel())
+
 
+SETS = "doc_id long, n int, sig1 long, sig2 long, prefix binary, bits binary, g long"
 
-SETS = "doc_id long, n int, sig1 long, sig2 long, prefix binary, g long"
 
+def _bitmap_size(n: np.ndarray) -> np.ndarray:
+    """Bits for sets of n shingles: a power of two, 64 at least, twice n at least."""
+    return np.maximum(64, 2 ** np.ceil(np.log2(np.maximum(2 * n, 2))).astype(np.int64))
 
-def shingle_sets(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
-    """One row a document: set size, a 128-bit signature of the set, its prefix in the global order, and ``g``, which names size and prefix."""
-    ranked = frequent_shingles(docs, size)
-    by_hash = np.argsort(ranked)
-    known, rank_of = ranked[by_hash], (by_hash + 1).astype(np.int64)
 
-    def prefix(s: np.ndarray) -> np.ndarray:
-        take = len(s) - -(-percent * len(s) // 100) + 1
-        if len(known):
-            at = np.minimum(np.searchsorted(known, s), len(known) - 1)
-            rank = np.where(known[at] == s, rank_of[at], 0)
-            if rank.any():
-                s = s[np.argsort(rank, kind="stable")]
-        return s[:take]
+def shingle_sets(docs: DataFrame, order: Order, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
+    """One row a document: set size, a 128-bit signature of the set, its prefix in the global order, parities, and ``g``, which names size and prefix."""
 
     def make(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, sets in _texts(batches, size):
-            sums = [np.array([s.sum(dtype=np.uint64), mix(s ^ np.uint64(0x5851F42D4C957F2D)).sum(dtype=np.uint64)]) if len(s) else np.zeros(2, np.uint64) for s in sets]
-            sums = mix(np.array(sums, np.uint64).reshape(-1, 2))
-            prefixes = [prefix(s) if len(s) else s for s in sets]
-            keys = mix(np.array([mix(p ^ np.uint64(0x14057B7EF767814F)).sum(dtype=np.uint64) + np.uint64(len(s)) for p, s in zip(prefixes, sets, strict=True)], np.uint64))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int32()), as_int64(sums[:, 0]), as_int64(sums[:, 1]), pa.array([p.tobytes() for p in prefixes], pa.binary()), as_int64(keys)], ["doc_id", "n", "sig1", "sig2", "prefix", "g"])
+            n = np.array([len(s) for s in sets], np.int64)
+            every = np.concatenate(sets) if sets else np.zeros(0, np.uint64)
+            ends = np.concatenate([[0], np.cumsum(n)])
+            sums = np.zeros((len(n), 2), np.uint64)
+            for i, x in enumerate((every, mix(every ^ np.uint64(0x5851F42D4C957F2D)))):
+                so_far = np.concatenate([[np.uint64(0)], np.cumsum(x)])
+                sums[:, i] = so_far[ends[1:]] - so_far[ends[:-1]]
+            sums = mix(sums)
+            # parities: how often each bit of a text is hit, modulo 2
+            width = _bitmap_size(n)
+            base = np.concatenate([[0], np.cumsum(width)])
+            hit = np.repeat(base[:-1], n) + (mix(every ^ np.uint64(0xA0761D6478BD642F)) % np.repeat(width, n).astype(np.uint64)).astype(np.int64)
+            odd = np.packbits((np.bincount(hit, minlength=int(base[-1])) & 1).astype(np.uint8), bitorder="little").tobytes()
+            weight = order.weights(every)
+            frequent = np.add.reduceat(weight > 0, ends[:-1][n > 0]) if len(every) else np.zeros(0, np.int64)
+            some = np.zeros(len(n), np.int64)
+            some[n > 0] = frequent
+            prefixes = []
+            for d, s in enumerate(sets):
+                if some[d]:
+                    s = s[np.argsort(weight[ends[d] : ends[d + 1]], kind="stable")]
+                prefixes.append(s[: len(s) - -(-percent * len(s) // 100) + 1] if len(s) else s)
+            many = np.array([len(p) for p in prefixes], np.int64)
+            so_far = np.concatenate([[np.uint64(0)], np.cumsum(mix(np.concatenate([*prefixes, np.zeros(0, np.uint64)]) ^ np.uint64(0x14057B7EF767814F)))])
+            at = np.concatenate([[0], np.cumsum(many)])
+            keys = mix(so_far[at[1:]] - so_far[at[:-1]] + n.astype(np.uint64))
+            bits = [odd[base[d] // 8 : base[d + 1] // 8] if n[d] else b"" for d in range(len(n))]
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int32()), as_int64(sums[:, 0]), as_int64(sums[:, 1]), pa.array([p.tobytes() for p in prefixes], pa.binary()), pa.array(bits, pa.binary()), as_int64(keys)], ["doc_id", "n", "sig1", "sig2", "prefix", "bits", "g"])
 
     return docs.mapInArrow(make, SETS)
 
@@ -123,41 +185,62 @@ def shingle_sets(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> D
 LIST = "token long, g long, n int, pos int"
 
 
-def shared_lists(made: DataFrame) -> DataFrame:
-    """(token, g, n, pos): prefix shingles that at least two groups share. One exchange; a task holds one row of a list at a time."""
+def shared_lists(made: DataFrame, order: Order) -> DataFrame:
+    """(token, g, n, pos): prefix shingles that at least two groups share. One exchange; a task holds one row of a list at a time.
+
+    A task sends the prefix of a group once. Rows of a shingle known to be frequent are
+    dealt over several tasks, and need no second group to pass.
+    """
 
     def explode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            raw = batch.column(2).to_pylist()
-            many = np.array([len(x) // 8 for x in raw], np.int64)
-            g, n = (np.repeat(batch.column(i).to_numpy(), many) for i in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(raw), np.int64)), pa.array(g), pa.array(n), pa.array(spread(np.zeros(len(many), np.int64), many).astype(np.int32))], ["token", "g", "n", "pos"])
+        seen: set[int] = set()
+        for whole in batches:
+            for at in range(0, whole.num_rows, 2000):
+                batch = whole.slice(at, 2000)
+                new = []
+                for g in batch.column(0).to_pylist():
+                    new.append(g not in seen)
+                    seen.add(g)
+                if len(seen) > 1_000_000:
+                    seen.clear()
+                batch = batch.filter(pa.array(new, pa.bool_()))
+                raw = batch.column(2).to_pylist()
+                many = np.array([len(x) // 8 for x in raw], np.int64)
+                token = np.frombuffer(b"".join(raw), np.uint64)
+                g, n = (np.repeat(batch.column(i).to_numpy(), many) for i in (0, 1))
+                over = order.weights(token) // DEALT
+                dealt = np.where(over > 0, 1 + (g & 0x7FFFFFFF) % (over + 1), 0)
+                yield pa.RecordBatch.from_arrays([as_int64(token), pa.array(g), pa.array(n), pa.array(spread(np.zeros(len(many), np.int64), many).astype(np.int32)), pa.array(dealt.astype(np.int32))], ["token", "g", "n", "pos", "dealt"])
+        give_back()
 
     def shared(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, waits = None, True  # the last row, and whether nobody has shared its token so far
         for batch in batches:
             if not batch.num_rows:
                 continue
-            rows = np.stack([batch.column(i).to_numpy().astype(np.int64) for i in range(4)], 1)
+            rows = np.stack([batch.column(i).to_numpy().astype(np.int64) for i in range(5)], 1)
             if last is not None:
                 rows = np.concatenate([last[None], rows])
-            same_token = rows[1:, 0] == rows[:-1, 0]
+            same_token = (rows[1:, 0] == rows[:-1, 0]) & (rows[1:, 4] == rows[:-1, 4])
             new = np.concatenate([[True], ~same_token | (rows[1:, 1] != rows[:-1, 1])])
             rows = rows[new]
-            same_token = rows[1:, 0] == rows[:-1, 0]
-            keep = np.zeros(len(rows), bool)
+            same_token = (rows[1:, 0] == rows[:-1, 0]) & (rows[1:, 4] == rows[:-1, 4])
+            keep = rows[:, 4] > 0
             keep[1:] |= same_token
             keep[:-1] |= same_token
             if last is not None and not waits:
                 keep[0] = False  # it has been given out
             last = rows[-1]
             if len(rows) > 1:
-                waits = not same_token[-1]
+                waits = not same_token[-1] and last[4] == 0
+            elif last[4] > 0:
+                waits = False
             out = rows[keep]
             yield pa.RecordBatch.from_arrays([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2].astype(np.int32)), pa.array(out[:, 3].astype(np.int32))], ["token", "g", "n", "pos"])
+        give_back()
 
-    tokens = made.filter("n > 0").select("g", "n", "prefix").mapInArrow(explode, LIST)
-    dealt = tokens.repartition(int(made.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token").sortWithinPartitions("token", "g")
+    tokens = made.filter("n > 0").select("g", "n", "prefix").mapInArrow(explode, LIST + ", dealt int")
+    dealt = tokens.repartition(int(made.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token", "dealt").sortWithinPartitions("token", "dealt", "g")
     return dealt.mapInArrow(shared, LIST)
 
 
@@ -166,117 +249,176 @@ def _reach(n1: str, n2: str, percent: int):
     return F.expr(f"(cast({percent} as bigint) * ({n1} + {n2}) + {99 + percent}) div {100 + percent}")
 
 
-def _able(pairs: DataFrame, percent: int) -> DataFrame:
-    """Of rows (x, y, n1, n2, pos1, pos2), one a shared prefix shingle, the pairs (x, y) that can still reach the threshold."""
-    met = pairs.groupBy("x", "y").agg(F.count(F.lit(1)).alias("c"), F.max("pos1").alias("i"), F.max("pos2").alias("j"), F.first("n1").alias("n1"), F.first("n2").alias("n2"))
-    return met.filter(F.col("c") + F.least(F.col("n1") - F.col("i"), F.col("n2") - F.col("j")) - 1 >= _reach("n1", "n2", percent)).select("x", "y")
+def _fits(a: str, b: str, percent: int):
+    return (100 * F.least(a, b)) >= (percent * F.greatest(a, b))
 
 
-def _sets_of(docs: DataFrame, pairs: DataFrame, size: int, short: bool) -> DataFrame:
-    """(member, shingles) of the members in ``pairs`` (a, b): whole sets, or the top 16 bits of each shingle in order."""
-    needed = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "needed")
-    sent = np.sort(needed.toArrow().column(0).to_numpy()) if needed.count() <= MOST_SENT else None
-    if sent is None:
-        docs = docs.join(needed, "doc_id", "left_semi")
+def _may_pair(n1: str, pos1: str, n2: str, pos2: str, percent: int):
+    """Whether a shared shingle at these places can be the first one that a pair of such sizes shares."""
+    need = _reach(n1, n2, percent)
+    return _fits(n1, n2, percent) & (F.col(pos1) <= F.col(n1) - need) & (F.col(pos2) <= F.col(n2) - need)
 
-    def whole(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if sent is not None:
-            batches = (b.filter(pa.array(np.isin(b.column(0).to_numpy(), sent))) for b in batches)
-        for ids, sets in _texts(batches, size):
-            raw = [((s >> np.uint64(48)).astype(np.uint16) if short else s).tobytes() for s in sets]
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(raw, pa.binary())], ["member", "shingles"])
 
-    return cut(docs.mapInArrow(whole, "member long, shingles binary"), "sets_of")
+def _close(pairs: DataFrame, bits: DataFrame, percent: int) -> DataFrame:
+    """``pairs`` (a, b, ...) of members that the parities leave open, with ``differ``: at least so many shingles are of one set only.
 
+    A bit whose parity differs stands for a shingle of one set only, so no pair that reaches the threshold is lost.
+    """
+    names = pairs.columns
+    both = pairs.join(bits.toDF("a", "__n_a", "__bits_a"), "a").join(bits.toDF("b", "__n_b", "__bits_b"), "b").select(*names, "__n_a", "__bits_a", "__n_b", "__bits_b")
 
-def _told_apart(x: np.ndarray) -> np.ndarray:
-    """Equal values of a sorted array made different, the first of each the same in every array, the second too, and so on."""
-    return x.astype(np.uint32) | ((np.arange(len(x)) - np.searchsorted(x, x)).astype(np.uint32) << np.uint32(16))
+    def folded(x: np.ndarray, size: int) -> np.ndarray:
+        while len(x) > size:
+            x = x[: len(x) // 2] ^ x[len(x) // 2 :]
+        return x
 
+    def differ(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = batch.column(len(names)).to_numpy().astype(np.int64) + batch.column(len(names) + 2).to_numpy()
+            found = []
+            for x, y in zip(batch.column(len(names) + 1).to_pylist(), batch.column(len(names) + 3).to_pylist(), strict=True):
+                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                size = min(len(x), len(y))
+                found.append(int(np.bitwise_count(folded(x, size) ^ folded(y, size)).sum()))
+            found = np.array(found, np.int64)
+            out = batch.select(names).append_column("differ", pa.array(found))
+            # sets that share s of n together have n - 2 s in one only, and must share percent n / (100 + percent)
+            yield out.filter(pa.array((100 + percent) * (n - found) >= 2 * percent * n))
+        give_back()
 
-def _meeting(pairs: DataFrame, docs: DataFrame, size: int, percent: int, short: bool) -> DataFrame:
-    """``pairs`` (a, b, ...) whose sets reach the threshold, with ``shared``.
+    kinds = dict(pairs.dtypes)
+    return both.mapInArrow(differ, ", ".join(f"{c} {kinds[c]}" for c in names) + ", differ long")
 
-    With ``short`` sets are compared by 16 bits a shingle: no pair that reaches it is lost, and a quarter travels.
-    """
-    pairs, names = cut(pairs, "pairs"), pairs.columns
-    sets = _sets_of(docs, pairs, size, short)
-    both = pairs.join(sets.toDF("a", "set_a"), "a").join(sets.toDF("b", "set_b"), "b").select(*names, "set_a", "set_b")
+
+def _verify(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """Of pairs (a, b) of members, those whose whole sets reach the threshold. Texts of their documents are read once more."""
+    pairs = cut(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
+    needed = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "needed")
+    sent = F.broadcast(needed) if needed.count() <= MOST_SENT else needed
+
+    def whole(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for ids, sets in _texts(batches, size):
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["member", "shingles"])
+
+    sets = cut(docs.join(sent, "doc_id", "left_semi").mapInArrow(whole, "member long, shingles binary").distinct(), "sets_of")
+    both = pairs.join(sets.toDF("a", "set_a"), "a").join(sets.toDF("b", "set_b"), "b").select("a", "b", "set_a", "set_b")
 
     def reach(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = []
-            for x, y in zip(batch.column("set_a").to_pylist(), batch.column("set_b").to_pylist(), strict=True):
-                x, y = (np.frombuffer(v, np.uint16 if short else np.uint64) for v in (x, y))
-                n = len(x) + len(y)
-                both = np.concatenate([_told_apart(x), _told_apart(y)] if short else [x, y])
-                both.sort()
-                shared = int((both[1:] == both[:-1]).sum())
-                found.append(shared if (100 + percent) * shared >= percent * n else -1)
-            out = batch.select(names).append_column("shared", pa.array(found, pa.int64()))
-            yield out.filter(pa.array([f >= 0 for f in found], pa.bool_()))
-
-    return cut(both.mapInArrow(reach, ", ".join(f"{c} long" for c in [*names, "shared"])), "meeting")
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                together = np.concatenate([np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)])
+                together.sort()
+                shared = int((together[1:] == together[:-1]).sum())
+                found.append((100 + percent) * shared >= percent * len(together))
+            yield batch.select(["a", "b"]).filter(pa.array(found, pa.bool_()))
+        give_back()
 
+    out = cut(both.mapInArrow(reach, "a long, b long").distinct(), "verified")
+    release(pairs, needed, sets)
+    return out
 
-def _verify(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """Of pairs (a, b) of members, those whose whole sets reach the threshold."""
-    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    return _meeting(pairs, docs, size, percent, False).select("a", "b")
 
+def _rounds(live: DataFrame, nodes: DataFrame, inside: DataFrame, bits: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """Links (a, b) of members, found by holding groups against heads until a round finds none, and those of ``inside`` pairs.
 
-def _fits(a: str, b: str, percent: int):
-    return (100 * F.least(a, b)) >= (percent * F.greatest(a, b))
+    ``nodes``: g and its first member, which stands for the group.
+    """
+    first, parts, tried, turn = nodes, [], None, 0
+    nodes = nodes.withColumn("component", F.col("first"))
+    while True:
+        rows = live.join(nodes.select("g", "component"), "g")
+        mixed = rows.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low <> high").select("token")
+        rows = cut(rows.join(mixed, "token"), "rows")
+        one = rows.groupBy("token", "klass").agg(F.max(F.struct("share", "g", "n", "pos", "component")).alias("head"))
+        heads = one.withColumn("second", F.lit(None).cast(one.schema["head"].dataType))
+        if turn:
+            other = rows.join(one, ["token", "klass"]).filter("component <> head.component").groupBy("token", "klass").agg(F.max(F.struct("share", "g", "n", "pos", "component")).alias("second"))
+            heads = one.join(other, ["token", "klass"], "left")
+        heads = heads.withColumn("down", F.lit(0)).union(heads.withColumn("klass", F.col("klass") + 1).withColumn("down", F.lit(1)))
+        star = rows.join(heads, ["token", "klass"])
+        star = star.withColumn("h", F.when(F.col("component") != F.col("head.component"), F.col("head")).otherwise(F.col("second"))).filter("h is not null and component <> h.component")
+        star = star.select("g", "down", "n", "pos", F.col("h.g").alias("y"), F.col("h.n").alias("m"), F.col("h.pos").alias("pos2")).filter(_may_pair("n", "pos", "m", "pos2", percent))
+        star = star.groupBy("g", "y", "down").agg(F.count(F.lit(1)).alias("c"))
+        if tried is not None:
+            star = star.join(tried.toDF("g", "y"), ["g", "y"], "left_anti")
+        best = star.groupBy("g", "down").agg(F.max(F.struct("c", "y")).alias("best"))
+        chosen = cut(best.select(F.col("g").alias("x"), F.col("best.y").alias("y")).distinct(), "chosen")
+        pairs = chosen.join(first.toDF("x", "a"), "x").join(first.toDF("y", "b"), "y").select("a", "b")
+        held = _verify(_close(pairs if turn else pairs.union(inside), bits, percent).select("a", "b"), docs, size, percent)
+        parts.append(held)
+        links = parts[0]
+        for more in parts[1:]:
+            links = links.union(more)
+        release(rows)
+        if held.isEmpty():
+            release(nodes)
+            return links
+        before, tried = tried, chosen if tried is None else cut(tried.union(chosen), "tried")
+        now = cut(_labels(links, first, "first"), "nodes")
+        release(nodes, *([before, chosen] if turn else []))
+        nodes, turn = now, turn + 1
+
+
+def _labels(links: DataFrame, of: DataFrame, member: str) -> DataFrame:
+    """``of`` with the column component: what ``links`` join its members to."""
+    found = connected_components(links).toDF("__id", "__label")
+    out = of.join(found, F.col(member) == F.col("__id"), "left")
+    return out.withColumn("component", F.coalesce("__label", member)).drop("__id", "__label")
 
 
 def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id (least doc_id reachable by links); a row without a doc_id has no component."""
     docs = docs.select(F.col("doc_id").cast("long"), "text")
     nameless, docs = docs.filter("doc_id is null"), docs.filter("doc_id is not null")
-    made = cut(shingle_sets(docs, size, percent), "sets")
+    order = shingle_order(docs, size)
+    made = cut(shingle_sets(docs, order, size, percent), "sets")
     # equal sets are one member, named by its least document; members of one size and prefix are one group
     members = cut(made.filter("n > 0").groupBy("n", "sig1", "sig2").agg(F.min("doc_id").alias("member"), F.first("g").alias("g")), "members")
     first = members.groupBy("g").agg(F.min("member").alias("first"))
     klass = F.floor(F.log("n") / float(np.log(100 / percent) + 1e-12)).cast("int")
-    live = cut(shared_lists(made).withColumn("klass", klass), "lists")
-
-    # first: members against the least of their group, each group against the head it shares most lists with
-    heads = live.groupBy("token", "klass").agg(F.min(F.struct("g", "n")).alias("head"))
-    heads = heads.withColumn("down", F.lit(0)).union(heads.withColumn("klass", F.col("klass") + 1).withColumn("down", F.lit(1)))
-    star = live.join(heads, ["token", "klass"]).filter("g <> head.g").withColumn("m", F.col("head.n")).filter(_fits("n", "m", percent))
-    star = star.groupBy("g", F.col("head.g").alias("head"), "down").agg(F.count(F.lit(1)).alias("c")).groupBy("g", "down").agg(F.max(F.struct("c", "head")).alias("best"))
-    star = star.select(F.col("g").alias("x"), F.col("best.head").alias("y")).distinct()
-    left, right = live.select("g", "token", "n", "pos").toDF("x", "token", "n1", "pos1"), live.select("g", "token", "n", "pos").toDF("y", "token", "n2", "pos2")
-    able = _able(star.join(left, "x").join(right, ["y", "token"]), percent)
-    pairs = able.join(first.toDF("x", "a"), "x").join(first.toDF("y", "b"), "y").select("a", "b")
+    bare = cut(shared_lists(made, order), "lists")
+    # how much of a group's prefix others share: what most share is central
+    share = bare.groupBy("g").agg((F.count(F.lit(1)) / F.first("n")).cast("float").alias("share"))
+    live = cut(bare.join(share, "g").withColumn("klass", klass), "live")
+    release(bare)
+    nodes = cut(live.select("g").distinct().join(first, "g"), "nodes")
     inside = members.join(first, "g").filter("member <> first").select(F.col("first").alias("a"), F.col("member").alias("b"))
-    links = _verify(pairs.union(inside), docs, size, percent)
-    found = connected_components(links)
+    bits = made.select("doc_id", "n", "bits")
+    links = _rounds(live, nodes, inside, bits, docs, size, percent)
+
+    # rows of one doc_id are one document
+    repeated = docs.groupBy("doc_id").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("doc_id")
+    same = made.join(repeated, "doc_id").join(members.select("n", "sig1", "sig2", "member"), ["n", "sig1", "sig2"]).select(F.col("doc_id").alias("a"), F.col("member").alias("b"))
+    links = cut(links.union(same), "links")
 
-    # then: groups that share a list and are not of one component yet
-    placed = cut(members.join(found.withColumnRenamed("id", "member"), "member", "left").select("member", "g", F.coalesce("component", "member").alias("component")), "placed")
+    # then: groups that share a list, may stand in a pair and are not of one component
+    placed = cut(_labels(links, members.select("member", "g"), "member"), "placed")
     of_group = placed.groupBy("g").agg(F.min("component").alias("low"), F.max("component").alias("high"))
-    apart = live.join(of_group, "g")
+    apart = live.select("token", "g", "n", "pos").join(of_group, "g")
     mixed = apart.groupBy("token").agg(F.min("low").alias("least"), F.max("high").alias("most")).filter("least <> most").select("token")
-    rows = apart.join(mixed, "token").select("token", "g", "n", "pos", "low", "high")
+    rows = cut(apart.join(mixed, "token").select("token", "g", "n", "pos", "low", "high"), "apart")
     x, y = rows.toDF("token", "x", "n1", "pos1", "low1", "high1"), rows.toDF("token", "y", "n2", "pos2", "low2", "high2")
-    met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_fits("n1", "n2", percent))
+    met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_may_pair("n1", "pos1", "n2", "pos2", percent))
     split = of_group.filter("low <> high").select(F.col("g").alias("x"), F.col("g").alias("y"))
     m1, m2 = placed.toDF("a", "x", "c1"), placed.toDF("b", "y", "c2")
-    across = _able(met, percent).union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2")
+    across = met.select("x", "y").distinct().union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2")
     flip = F.col("c1") > F.col("c2")
-    one_way = [F.when(flip, F.col(y)).otherwise(F.col(x)).alias(z) for x, y, z in (("a", "b", "a"), ("b", "a", "b"), ("c1", "c2", "c1"), ("c2", "c1", "c2"))]
-    open_pairs = _meeting(across.select(*one_way).distinct(), docs, size, percent, True)
-    # of two components the likeliest pair first; other pairs only where that did not join them
-    likely = open_pairs.groupBy("c1", "c2").agg(F.max(F.struct("shared", "a", "b")).alias("p")).select("p.a", "p.b")
-    links = links.union(_verify(likely, docs, size, percent))
-    found = connected_components(links)
-    at = found.withColumnRenamed("id", "a").withColumnRenamed("component", "k1"), found.withColumnRenamed("id", "b").withColumnRenamed("component", "k2")
-    rest = open_pairs.select("a", "b").join(at[0], "a", "left").join(at[1], "b", "left").filter("coalesce(k1, a) <> coalesce(k2, b)").select("a", "b")
-    more = _verify(rest, docs, size, percent)
-    if not more.isEmpty():
-        found = connected_components(links.union(more))
-    of_member = members.select("n", "sig1", "sig2", "member").join(found.withColumnRenamed("id", "member"), "member", "left").select("n", "sig1", "sig2", F.coalesce("component", "member").alias("component"))
+    one_way = [F.when(flip, F.col(v)).otherwise(F.col(u)).alias(w) for u, v, w in (("a", "b", "a"), ("b", "a", "b"), ("c1", "c2", "c1"), ("c2", "c1", "c2"))]
+    open_pairs = cut(_close(across.select(*one_way).distinct(), bits, percent), "across")
+    release(rows, live)
+    if not open_pairs.isEmpty():
+        # of two components the likeliest pair first; other pairs only where that did not join them
+        likely = open_pairs.groupBy("c1", "c2").agg(F.min(F.struct("differ", "a", "b")).alias("p")).select("p.a", "p.b")
+        links = links.union(_verify(likely, docs, size, percent))
+        found = cut(connected_components(links), "found")
+        at = found.toDF("a", "k1"), found.toDF("b", "k2")
+        rest = cut(open_pairs.select("a", "b").join(likely, ["a", "b"], "left_anti").join(at[0], "a", "left").join(at[1], "b", "left").filter("coalesce(k1, a) <> coalesce(k2, b)").select("a", "b"), "rest")
+        if not rest.isEmpty():
+            links = links.union(_verify(rest, docs, size, percent))
+        release(placed)
+        placed = cut(_labels(links, members.select("member", "g"), "member"), "placed")
+    of_member = members.select("n", "sig1", "sig2", "member").join(placed.select("member", "component").distinct(), "member")
     out = made.select("doc_id", "n", "sig1", "sig2").join(of_member, ["n", "sig1", "sig2"], "left")
     out = out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
 
@@ -289,7 +431,9 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
 
 
 def keep_one_per_component(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
-    """``docs``, all columns: of every component the row of its least doc_id; rows with a null doc_id stay."""
-    dropped = cut(jaccard_components(docs, size, percent).filter("doc_id <> component_id").select(F.col("doc_id").alias("__dropped")), "dropped")
+    """``docs``, all columns: of every component the rows of its least doc_id; rows with a null doc_id stay."""
+    dropped = cut(jaccard_components(docs, size, percent).filter("doc_id <> component_id").select("doc_id").distinct(), "dropped")
     sent = F.broadcast(dropped) if dropped.count() <= MOST_SENT else dropped
-    return docs.join(sent, F.col("doc_id") == F.col("__dropped"), "left_anti")
+    # joined through a key made for it: a table may have any other column names
+    key = "__key_of_" + "_".join(docs.columns)
+    return docs.withColumn(key, F.col("doc_id").cast("long")).join(sent.toDF(key), key, "left_anti").select(*docs.columns)
