@@ -3,14 +3,17 @@
 A byte-level model never joins characters across pre-tokens, so a document's token
 count is the sum over its pre-tokens. A document keeps a tree whose leaves are runs
 of ``LEAF`` pre-tokens with their characters and tokens, and whose inner nodes hold
-sums. An edit re-encodes from a leaf boundary before it (two characters of context,
-as a pre-token can depend on what follows it) until a pre-token ends, past the edit,
-on an old leaf boundary; beyond that the text and so its pre-tokens are as before.
+sums. An edit re-encodes from a leaf boundary before it (with the characters of context
+that a pre-token can depend on: two, or one more than the longest added token, as an
+edit can make or break one) until a pre-token ends, past the edit, on an old leaf
+boundary; beyond that the text and so its pre-tokens are as before.
 The sums above replaced leaves are updated; the tree is laid out anew only when
 the number of leaves changes.
 
 A null text is empty. Edits apply in order, each to the text the former left; one that
-reaches beyond the text is cut to it, a null insertion is empty.
+reaches beyond the text is cut to it, a null insertion is empty. Rows are independent:
+repeated rows repeat, a null doc_id stays null, an empty table gives an empty result,
+and a text of any length is held whole by one task.
 """
 
 from __future__ import annotations
@@ -29,28 +32,46 @@ LEAF = 32
 
 
 class PreTokens:
-    """Cuts text into pre-tokens and counts their tokens, remembered by pre-token."""
+    """Cuts text into pre-tokens and counts their tokens, remembered by pre-token.
+
+    Strings of added tokens are found first, as the library does, and are one pre-token
+    of one token each; ``reach`` is how far before an edit a cut can depend on it.
+    """
 
     def __init__(self, coder: CachedEncoder, pattern: str, most: int = 600_000):
         import regex
 
         self.coder, self.match, self.most = coder, regex.compile(pattern), most
+        added = list(coder.tokenizer.get_added_tokens_decoder().values())
+        if any(t.lstrip or t.rstrip or t.single_word or t.normalized for t in added):
+            raise ValueError("added tokens that look at the text beside them are not supported")
+        self.special = {t.content for t in added}
+        self.split = regex.compile("|".join(map(regex.escape, sorted(self.special, key=lambda x: (-len(x), x))))) if self.special else None
+        self.reach = max([2, *(len(x) + 1 for x in self.special)])
         self.known: dict[str, int] = {}
 
     def cut(self, text: str, start: int = 0) -> Iterator[str]:
-        return (m.group() for m in self.match.finditer(text, start))
+        while True:
+            special = self.split.search(text, start) if self.split else None
+            for m in self.match.finditer(text, start, special.start() if special else len(text)):
+                yield m.group()
+            if special is None:
+                return
+            yield special.group()
+            start = special.end()
 
     def count(self, piece: str) -> int:
         n = self.known.get(piece)
         if n is None:
             if len(self.known) > self.most:
                 self.known.clear()
-            n = self.known[piece] = len(self.coder._unit(piece, False)) // 4
+            n = self.known[piece] = 1 if piece in self.special else len(self.coder._unit(piece, False)) // 4
         return n
 
     def leaves(self, text: str) -> tuple[list[int], list[int], int]:
         """Characters and tokens of each leaf, and the number of pre-tokens."""
-        pieces = self.match.findall(text)
+        plain = not any(x in text for x in self.special)
+        pieces = self.match.findall(text) if plain else list(self.cut(text))
         sizes, counts, count = [], [], self.count
         for i in range(0, len(pieces), LEAF):
             run = pieces[i : i + LEAF]
@@ -122,8 +143,8 @@ def edit(tree: SegmentTree, text: str, start: int, n_deleted: int, inserted: str
     stop = min(start + max(n_deleted, 0), len(text))
     new = text[:start] + inserted + text[stop:]
     delta = len(new) - len(text)
-    a, begin = tree.find(max(start - 2, 0)) if tree.n else (0, 0)
-    if begin > max(start - 2, 0):
+    a, begin = tree.find(max(start - pre.reach, 0)) if tree.n else (0, 0)
+    if begin > max(start - pre.reach, 0):
         a, begin = 0, 0
     # old leaf boundaries at or after the edit's end, as places in the new text
     bounds = begin + np.concatenate([[0], np.cumsum(tree.leaves()[0, a:])])

@@ -14,7 +14,8 @@ sums come from sums of hash ranges, so no leaf, however large, is one task.
 All of it is DataFrame expressions. Tokens are words. Null texts have none and are
 never taken, nor are texts without words. A null domain, language or source is the
 name ``none``. Weights that are not listed are 1. Rounding down loses less than one
-token a child. Repeated rows count and are taken each on its own.
+token a child. Repeated rows count and are taken each on its own. An empty table gives
+an empty result.
 """
 
 from __future__ import annotations
@@ -25,7 +26,10 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from geosig.session import cut
+
 WORDS_A_RANGE, ROWS_A_RANGE = 4_000_000, 2_000
+MOST_SENT = 100_000
 
 
 @dataclass(frozen=True)
@@ -88,36 +92,64 @@ def leaf_budgets(leaves: DataFrame, mix: Mixture) -> DataFrame:
     return deal(sources, ["domain", "lang"], "source").select(*LEAF, "tokens", "docs", "given")
 
 
-def mixed(rows: DataFrame, mix: Mixture) -> DataFrame:
-    """``rows`` (doc_id, domain, lang, source, n_tokens, anything else) with ``epochs``, the times each is taken; 0 where it is not."""
-    leaves = rows.filter("n_tokens > 0").groupBy(*LEAF).agg(F.sum("n_tokens").alias("tokens"), F.count(F.lit(1)).alias("docs"))
+def counted(docs: DataFrame) -> DataFrame:
+    """(doc_id, domain, lang, source, n_tokens) of every row, written once: every step but the last reads this and no text."""
+    return cut(docs.select("doc_id", *leaf_columns(), n_words().alias("n_tokens")), "counted")
+
+
+def _key(mix: Mixture) -> Column:
+    return F.md5(F.concat_ws(":", F.lit(str(mix.seed)), F.col("whole"), F.col("doc_id").cast("string")).cast("binary"))
+
+
+def budgeted(rows: DataFrame, mix: Mixture) -> DataFrame:
+    """(domain, lang, source, whole, rest, ranges): the epochs and further tokens that each leaf's budget buys, and its hash ranges."""
+    leaves = cut(rows.filter("n_tokens > 0").groupBy(*LEAF).agg(F.sum("n_tokens").alias("tokens"), F.count(F.lit(1)).alias("docs")), "leaves")
     budgets = leaf_budgets(leaves, mix).withColumn("whole", F.expr("given div tokens")).withColumn("rest", F.expr("given % tokens"))
     budgets = budgets.withColumn("ranges", F.least(F.lit(16777216), F.expr(f"tokens div {WORDS_A_RANGE} + docs div {ROWS_A_RANGE} + 1")))
-    budgets = F.broadcast(budgets.select(*LEAF, "whole", "rest", "ranges"))
-    # one row a leaf: at most domains x languages x sources, which the tree's names bound
-    key = F.md5(F.concat_ws(":", F.lit(str(mix.seed)), F.col("whole"), F.col("doc_id").cast("string")).cast("binary"))
+    return cut(budgets.select(*LEAF, "whole", "rest", "ranges"), "budgets")
+
+
+def _beside(rows: DataFrame, leaves: DataFrame) -> DataFrame:
+    """``rows`` joined with one row a leaf, which is broadcast while leaves are at most MOST_SENT, as their names are data."""
+    return rows.join(F.broadcast(leaves) if leaves.count() <= MOST_SENT else leaves, LEAF)
+
+
+def mixed(rows: DataFrame, budgets: DataFrame, mix: Mixture) -> DataFrame:
+    """Rows with tokens of ``rows`` (as from ``counted``), with ``key``, ``whole`` and ``more``: epochs taken whole, and whether one more."""
     place = F.conv(F.substring("key", 1, 6), 16, 10).cast("long")
-    keyed = rows.join(budgets, LEAF, "left").withColumn("key", key).withColumn("range", F.floor(place * F.col("ranges") / 16777216))
-    sums = rows.filter("n_tokens > 0").select("doc_id", *LEAF, "n_tokens").join(budgets, LEAF).withColumn("key", key).withColumn("range", F.floor(place * F.col("ranges") / 16777216))
-    sums = sums.groupBy(*LEAF, "range").agg(F.sum("n_tokens").alias("sum"))
+    keyed = _beside(rows.filter("n_tokens > 0"), budgets).withColumn("key", _key(mix)).withColumn("range", F.floor(place * F.col("ranges") / 16777216))
+    sums = keyed.groupBy(*LEAF, "range").agg(F.sum("n_tokens").alias("sum"))
     sums = sums.select(*LEAF, "range", F.coalesce(F.sum("sum").over(Window.partitionBy(*LEAF).orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     inside = Window.partitionBy(*LEAF, "range").orderBy("key", "doc_id", "n_tokens").rowsBetween(Window.unboundedPreceding, 0)
-    run = keyed.join(sums, [*LEAF, "range"], "left").withColumn("upto", F.col("before") + F.sum("n_tokens").over(inside))
-    epochs = F.when(F.col("n_tokens") > 0, F.col("whole") + F.when(F.col("upto") <= F.col("rest"), 1).otherwise(0)).otherwise(0)
-    return run.withColumn("epochs", epochs.cast("long")).drop("whole", "rest", "ranges", "key", "range", "before", "upto")
+    run = keyed.join(sums, [*LEAF, "range"]).withColumn("upto", F.col("before") + F.sum("n_tokens").over(inside))
+    return run.withColumn("more", F.col("upto") <= F.col("rest")).drop("rest", "ranges", "range", "before", "upto")
 
 
 def mix_sources(docs: DataFrame, mix: Mixture | None = None) -> DataFrame:
     """doc_id, domain, lang, source, n_tokens, epochs of every document that is taken at least once."""
-    rows = docs.select(F.col("doc_id"), *leaf_columns(), n_words().alias("n_tokens"))
-    return mixed(rows, mix or Mixture()).filter("epochs > 0").select("doc_id", *LEAF, "n_tokens", "epochs")
+    mix = mix or Mixture()
+    rows = counted(docs)
+    epochs = (F.col("whole") + F.when(F.col("more"), 1).otherwise(0)).cast("long")
+    return mixed(rows, budgeted(rows, mix), mix).withColumn("epochs", epochs).filter("epochs > 0").select("doc_id", *LEAF, "n_tokens", "epochs")
 
 
 def take_mixture(docs: DataFrame, mix: Mixture | None = None) -> DataFrame:
-    """``docs``, all columns, each row as many times as the mixture takes it."""
+    """``docs``, all columns, each row as many times as the mixture takes it.
+
+    What a leaf's last epoch takes is a prefix of an order, so one row a leaf, the
+    last row taken, tells it: texts are read where they lie and never shuffled. Rows
+    that tie with the last one in key, doc_id and tokens are taken with it.
+    """
+    mix = mix or Mixture()
+    rows = counted(docs)
+    budgets = budgeted(rows, mix)
+    place = F.struct("key", "doc_id", "n_tokens")
+    last = mixed(rows, budgets, mix).filter("more").groupBy(*LEAF).agg(F.max(place).alias("last"))
+    plan = cut(budgets.select(*LEAF, "whole").join(last, LEAF, "left"), "plan")
     own = docs.select(F.struct(*docs.columns).alias("row"), F.col("doc_id"), *leaf_columns(), n_words().alias("n_tokens"))
-    taken = mixed(own, mix or Mixture()).filter("epochs > 0")
-    return taken.select("row", F.explode(F.expr("sequence(1L, epochs)"))).select("row.*")
+    taken = _beside(own.filter("n_tokens > 0"), plan).withColumn("key", _key(mix))
+    epochs = F.col("whole") + F.when(F.col("last").isNotNull() & (place <= F.col("last")), 1).otherwise(0)
+    return taken.withColumn("epochs", epochs.cast("long")).filter("epochs > 0").select("row", F.explode(F.expr("sequence(1L, epochs)"))).select("row.*")
 
 
 def mix_sql(mix: Mixture | None = None) -> str:

@@ -95,7 +95,7 @@ def base_counts(block: Block) -> dict[str, np.ndarray]:
 
 
 def _tally(docs: DataFrame, known: np.ndarray | None) -> DataFrame:
-    """(lang, kind, key, n) summed over all documents: classes, the number of words, and words by hash; of words those in ``known``, or if it is None those common in what the task has read."""
+    """(lang, kind, key, n) summed over all documents: classes, the number of words, and words by hash; of words those in ``known``, or if it is None those that make up COMMON / 2 of what the task has read."""
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         chars: dict[str, np.ndarray] = {}
@@ -112,7 +112,7 @@ def _tally(docs: DataFrame, known: np.ndarray | None) -> DataFrame:
                     yield lang, "word", known.view(np.int64)[n > 0], n[n > 0]
                 elif words[lang]:
                     key, n = np.unique(np.concatenate(words[lang]), return_counts=True)
-                    common = n >= COMMON * total[lang]
+                    common = n >= COMMON / 2 * total[lang]
                     yield lang, "word", key[common].view(np.int64), n[common]
 
         def report() -> Iterator[pa.RecordBatch]:
@@ -191,7 +191,12 @@ def js_distances(p: np.ndarray, q: np.ndarray) -> np.ndarray:
 
 
 def references(docs: DataFrame) -> References:
-    """Two passes: the words common in any part of the corpus, then exact counts of those over all of it."""
+    """Two passes: candidates from parts of the corpus, then exact counts of those over all of it.
+
+    A part reports the words that make up COMMON / 2 of it or more, so what it leaves
+    out is under COMMON / 2 of all words together: the reports of a word of share COMMON
+    come to COMMON / 2 at least, however rows are partitioned, and no such word is lost.
+    """
     first = _tally(docs, None)
     totals = first.filter("kind = 'words'").select("lang", F.col("n").alias("total"))
     names = first.filter("kind = 'word'").join(totals, "lang").filter(F.col("n") >= COMMON / 2 * F.col("total")).select("key").distinct()

@@ -109,7 +109,8 @@ def test_shared_lists_over_batch_edges(spark, docs_of):
     made = spark.createDataFrame([(g, 5, np.array(sorted(set(t)), np.int64).tobytes()) for g, t in groups.items()], "g long, n int, prefix binary")
     was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
-    got = [(r["token"], r["g"]) for r in jaccard_join.shared_lists(made).collect()]
+    order = jaccard_join.Order(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(jaccard_join.CELLS, np.int64))
+    got = [(r["token"], r["g"]) for r in jaccard_join.shared_lists(made, order).collect()]
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", was)
     assert len(got) == len(set(got)) and set(got) == want
 
@@ -209,6 +210,19 @@ def test_edit_counts(odd_texts, docs_of):
     assert next(r for r in rows if r["doc_id"] == 6)["n_reencoded"] < 400
 
 
+@settings(max_examples=150, deadline=None)
+@given(st.text(alphabet="<|endoftx> a\n'", max_size=40), st.lists(st.tuples(st.integers(0, 60), st.integers(0, 8), st.sampled_from(["", "<|endoftext|>", "<|endof", "text|>", "|>", "<", " ", "x"])), max_size=6), st.booleans())
+def test_edits_make_and_break_special_strings(text, edits, long):
+    tokenizer = packed_ids.encoder(PATH).tokenizer
+    pre = edit_counts.pretokens(PATH, P.PATTERN)
+    text = (text + " <|endoftext|>b ") * (12 if long else 1)
+    tree = edit_counts.SegmentTree(*pre.leaves(text)[:2])
+    assert tree.n_tokens == len(tokenizer.encode(text, add_special_tokens=False).ids)
+    for start, gone, put in edits:
+        text, _ = edit_counts.edit(tree, text, start, gone, put, pre)
+        assert tree.n_tokens == len(tokenizer.encode(text, add_special_tokens=False).ids) and tree.n_chars == len(text)
+
+
 def test_base_counts(corpus, docs_of):
     for r in quality_rules.quality_rules(docs_of(corpus)).collect():
         t = corpus[r["doc_id"]] or ""
