@@ -4,79 +4,130 @@ Each slice of documents is a shard with a suffix array of its own, over word
 ids. Words that no benchmark item holds end a run, and runs shorter than the
 shortest window are left out of the array: nothing that a window can match is
 lost. Every benchmark suffix, cut to its window, is found by binary search in
-each shard; hits on the same diagonal that follow each other make up the longest
-verbatim matches. The benchmark is read in blocks of bounded size, and a block
-is what a task holds of it.
+each shard; hits that follow each other in the document and in the item alike
+make up the longest verbatim matches.
+
+The benchmark is indexed by tasks, in blocks of bounded size, and the blocks are a
+table in the shared folder. A task holds all of them while they are small, else one at
+a time; whichever it is, a document's row is finished where it lies, in one scan.
 
 Null texts and texts without words have no hits. A null item_id reads as
 ``null``; items of one id are one item. Rows are judged one by one, so repeated
-rows repeat in the result. An empty benchmark contaminates nothing.
+rows repeat in the result, null doc_ids stay null, and the longest text is one shard.
+Of matches of equal length the one of the least item_id, then of the least place is
+reported. An empty benchmark contaminates nothing; no documents give no rows.
 """
 
 from __future__ import annotations
 
 import hashlib
+import pickle
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.fs as pafs
+import pyarrow.parquet as pq
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from geosig.llm.words import LOWER, NOT_ALNUM, Block, covered, slices, spread, text_buffers
+from geosig.llm.packed_ids import open_fs
+from geosig.llm.words import LOWER, NOT_ALNUM, Block, covered, give_back, slices, spread, text_buffers
+from geosig.session import scratch
 
 WINDOW = 10
 BLOCK_BYTES = 8 << 20
 SHARD_BYTES = 4 << 20
+#: Bytes of indexed blocks that a task may keep; beyond it, blocks are read again for every run of documents.
+KEPT_BYTES = 128 << 20
+RUN_BYTES = 64 << 20
 
 
 @dataclass
 class TestWindows:
-    """A block of the benchmark: its words, and for each window length the distinct windows and the items that hold them."""
+    """A block of the benchmark: its words, and for each window length the distinct windows and where each stands."""
 
     vocabulary: np.ndarray
-    groups: list[tuple[np.ndarray, np.ndarray, np.ndarray]]  # windows (m x w), first item of each (m + 1), items
-    names: list[str]
+    groups: list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]  # windows (m x w), first place of each (m + 1), row and word of the places
+    names: list[str]  # item of each row
 
     @property
     def shortest(self) -> int:
-        return min(w.shape[1] for w, _, _ in self.groups)
+        return min(g[0].shape[1] for g in self.groups)
 
 
 def index_items(rows: list[tuple[str, str]], window: int = WINDOW) -> TestWindows | None:
     """Windows of some items (name, text); None where no item has a word."""
-    names = sorted({r[0] for r in rows})
-    place = {n: i for i, n in enumerate(names)}
     data, offsets = text_buffers(pa.array([r[1] for r in rows], pa.string()))
     block = Block(data, offsets, NOT_ALNUM, LOWER)
     if not len(block.start):
         return None
     vocabulary, ids = np.unique(block.hashes(), return_inverse=True)
     ids = ids.astype(np.int32) + 1
-    item = np.array([place[r[0]] for r in rows], np.int32)
     groups = []
     for w in sorted({int(min(n, window)) for n in block.n_words if n}):
         which = np.flatnonzero(block.n_words >= window if w == window else block.n_words == w)
         per = block.n_words[which] - w + 1
         at = spread(block.first[which], per)
         windows, inverse = np.unique(ids[at[:, None] + np.arange(w)], axis=0, return_inverse=True)
-        pairs = np.unique(np.stack([inverse.ravel(), np.repeat(item[which], per)], 1), axis=0)
-        groups.append((windows, np.searchsorted(pairs[:, 0], np.arange(len(windows) + 1)), pairs[:, 1]))
-    return TestWindows(vocabulary, groups, names)
+        row, inverse = np.repeat(which, per), inverse.ravel()
+        order = np.argsort(inverse, kind="stable")
+        groups.append((windows, np.searchsorted(inverse[order], np.arange(len(windows) + 1)), row[order].astype(np.int32), (at - block.first[row])[order].astype(np.int32)))
+    return TestWindows(vocabulary, groups, [r[0] for r in rows])
+
+
+def write_blocks(benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> str:
+    """Index ``benchmark`` in blocks of about ``block_bytes`` of text; the folder of the table that holds them."""
+    items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("item"), F.coalesce("text", F.lit("")).alias("text"))
+    total = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
 
+    def build(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows, held = [], 0
 
-def item_blocks(benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> list[TestWindows]:
-    rows, held, out = [], 0, []
-    for r in benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")), "text").toLocalIterator():
-        rows.append((r[0], r[1] or ""))
-        held += len(rows[-1][1])
-        if held >= block_bytes:
-            out.append(index_items(rows, window))
-            rows, held = [], 0
-    if rows:
-        out.append(index_items(rows, window))
-    return [x for x in out if x is not None]
+        def made() -> Iterator[pa.RecordBatch]:
+            index = index_items(rows, window) if rows else None
+            if index is not None:
+                yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(index, 5)], pa.large_binary())], ["block"])
+
+        for batch in batches:
+            for name, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                rows.append((name, text))
+                held += len(text)
+                if held >= block_bytes:
+                    yield from made()
+                    rows, held = [], 0
+        yield from made()
+
+    folder = scratch(benchmark.sparkSession, "benchmark")
+    items.coalesce(1 + total // block_bytes).mapInArrow(build, "block binary").write.parquet(folder)
+    return folder
+
+
+class Blocks:
+    """The blocks of a folder, kept in memory while they are at most ``kept_bytes``."""
+
+    def __init__(self, folder: str, kept_bytes: int = KEPT_BYTES):
+        self.fs, root = open_fs(folder)
+        self.files = sorted(x.path for x in self.fs.get_file_info(pafs.FileSelector(root)) if x.path.endswith(".parquet"))
+        self.kept: list[TestWindows] | None = [] if sum(x.size for x in self.fs.get_file_info(self.files)) <= kept_bytes else None
+        if self.kept is not None:
+            self.kept = list(self._read())
+
+    def _read(self) -> Iterator[TestWindows]:
+        for path in self.files:
+            with self.fs.open_input_file(path) as source, pq.ParquetFile(source) as file:
+                for batch in file.iter_batches(1, columns=["block"]):
+                    for value in batch.column(0):
+                        yield pickle.loads(value.as_py())
+
+    def __iter__(self) -> Iterator[TestWindows]:
+        return self._read() if self.kept is None else iter(self.kept)
+
+    @property
+    def at_once(self) -> int:
+        """Bytes of documents to hold against one reading of the blocks."""
+        return SHARD_BYTES if self.kept is not None else RUN_BYTES
 
 
 def suffix_array(x: np.ndarray, depth: int) -> np.ndarray:
@@ -150,11 +201,11 @@ def find(block: Block, tests: TestWindows) -> Hits:
     words = spread(begin, length + 1)
     x = ids[np.minimum(words, len(ids) - 1)].copy()
     x[np.cumsum(length + 1) - 1] = 0
-    widest = max(w.shape[1] for w, _, _ in tests.groups)
+    widest = max(g[0].shape[1] for g in tests.groups)
     order = suffix_array(x, widest)
     x = np.concatenate([x, np.zeros(widest, np.int32)])
     found = []
-    for g, (windows, _, _) in enumerate(tests.groups):
+    for g, (windows, *_) in enumerate(tests.groups):
         low, high = _bounds(x, order, windows, False), _bounds(x, order, windows, True)
         many = high - low
         places = words[order[spread(low, many)]]
@@ -163,112 +214,88 @@ def find(block: Block, tests: TestWindows) -> Hits:
     return Hits(*(np.concatenate(c) for c in zip(*found, strict=True)))
 
 
-def matches(hits: Hits, block: Block, tests: TestWindows) -> list[tuple[int, int, int, int]]:
-    """(text, item, first word in the text, words) of the verbatim matches: chains of windows that follow each other in both."""
+def matches(hits: Hits, block: Block, tests: TestWindows) -> list[tuple[int, str, int, int]]:
+    """(text, item, first word in the text, words) of the verbatim matches: runs of windows that follow each other in the text and in a row of the benchmark."""
     out = []
     doc = np.searchsorted(block.first, hits.word, "right") - 1
-    for g, (_, first, items) in enumerate(tests.groups):
+    for g, (windows, first, row, word) in enumerate(tests.groups):
         mine = np.flatnonzero(hits.group == g)
         many = (first[1:] - first[:-1])[hits.row[mine]]
-        rows = np.stack([np.repeat(doc[mine], many), items[spread(first[hits.row[mine]], many)], np.repeat(hits.word[mine], many)], 1)
-        rows = np.unique(rows, axis=0)
+        place = spread(first[hits.row[mine]], many)
+        at = np.repeat(hits.word[mine], many)
+        rows = np.stack([np.repeat(doc[mine], many), row[place], at - word[place], at], 1)  # one diagonal is one alignment of text and row
         if len(rows):
+            rows = rows[np.lexsort(rows.T[::-1])]
             new = np.ones(len(rows), bool)
-            new[1:] = (rows[1:, :2] != rows[:-1, :2]).any(1) | (rows[1:, 2] != rows[:-1, 2] + 1)
+            new[1:] = (rows[1:, :3] != rows[:-1, :3]).any(1) | (rows[1:, 3] != rows[:-1, 3] + 1)
             starts = np.flatnonzero(new)
-            sizes = np.diff(np.append(starts, len(rows))) + int(hits.length[mine[0]]) - 1
-            out += [(int(rows[s, 0]), int(rows[s, 1]), int(rows[s, 2] - block.first[rows[s, 0]]), int(n)) for s, n in zip(starts, sizes, strict=True)]
+            sizes = np.diff(np.append(starts, len(rows))) + windows.shape[1] - 1
+            out += [(int(rows[s, 0]), tests.names[rows[s, 1]], int(rows[s, 3] - block.first[rows[s, 0]]), int(n)) for s, n in zip(starts, sizes, strict=True)]
     return out
 
 
-RESULT = "doc_id long, n_words long, spans binary, items array<string>, longest_words long, longest_item string, longest_start long"
-
-
-def _scan(docs: DataFrame, tests: TestWindows) -> DataFrame:
-    """One block of the benchmark against all documents. spans: pairs (start, end) of hit words, int64."""
-
-    def search(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            data, offsets = text_buffers(batch.column(1))
-            for a, b in slices(offsets, SHARD_BYTES):
-                block = Block(data, offsets[a : b + 1], NOT_ALNUM, LOWER)
-                hits = find(block, tests)
-                doc = np.searchsorted(block.first, hits.word, "right") - 1
-                spans: dict[int, list] = {}
-                for d, s, n in zip(doc.tolist(), (hits.word - block.first[doc]).tolist(), hits.length.tolist(), strict=True):
-                    spans.setdefault(d, []).append((s, s + n))
-                items: dict[int, set] = {}
-                best: dict[int, tuple] = {}
-                for d, i, s, n in matches(hits, block, tests):
-                    items.setdefault(d, set()).add(i)
-                    best[d] = min(best.get(d, (0,)), (-n, tests.names[i], s))
-                n = len(block)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column(0).slice(a, n),
-                        pa.array(block.n_words, pa.int64()),
-                        pa.array([np.array(spans[d], "<i8").tobytes() if d in spans else b"" for d in range(n)], pa.binary()),
-                        pa.array([sorted(tests.names[i] for i in items.get(d, ())) for d in range(n)], pa.list_(pa.string())),
-                        pa.array([-best[d][0] if d in best else 0 for d in range(n)], pa.int64()),
-                        pa.array([best[d][1] if d in best else None for d in range(n)], pa.string()),
-                        pa.array([best[d][2] if d in best else None for d in range(n)], pa.int64()),
-                    ],
-                    ["doc_id", "n_words", "spans", "items", "longest_words", "longest_item", "longest_start"],
-                )
-
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(search, RESULT)
-
-
 DIGEST = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, longest_words long, longest_item string, longest_start long"
+DIGEST_NAMES = [c.split()[0] for c in DIGEST.split(", ")]
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """One row a document: hit words, items with occurring windows, the longest verbatim match and where it starts.
-
-    With several benchmark blocks, ``docs`` needs distinct doc_ids: a document's
-    rows, one a block, meet by doc_id.
-    """
-    blocks = item_blocks(benchmark, window, block_bytes) or [TestWindows(np.zeros(1, np.uint64), [(np.zeros((0, 1), np.int32), np.zeros(1, np.int64), np.zeros(0, np.int32))], [])]
-    found = _scan(docs, blocks[0])
-    if len(blocks) > 1:
-        for other in blocks[1:]:
-            found = found.unionByName(_scan(docs, other))
-        best = F.max(F.struct("longest_words", "longest_item", "longest_start"))
-        found = found.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.collect_list("spans").alias("parts"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), best.alias("best"))
-        found = found.select("doc_id", "n_words", F.aggregate("parts", F.lit(b""), lambda x, y: F.concat(x, y)).alias("spans"), "items", "best.*")
-
-    def digest(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            n_words = batch.column("n_words").to_pylist()
-            items = batch.column("items").to_pylist()
-            hit = []
-            for n, raw in zip(n_words, batch.column("spans").to_pylist(), strict=True):
-                pairs = np.frombuffer(raw, "<i8").reshape(-1, 2)
-                hit.append(int(covered(n, pairs[:, 0], pairs[:, 1]).sum()) if len(pairs) else 0)
-            sha = [hashlib.sha256(",".join(x).encode()).hexdigest() for x in items]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("n_words"), pa.array(hit, pa.int64()), pa.array([len(x) for x in items], pa.int64()), pa.array(sha), pa.array([x > 0 for x in hit]), *(batch.column(c) for c in ("longest_words", "longest_item", "longest_start"))],
-                DIGEST_NAMES,
-            )
-
-    return found.mapInArrow(digest, DIGEST)
+def _runs(batches: Iterable[pa.RecordBatch], column: int, blocks: Blocks) -> Iterator[tuple[pa.RecordBatch, list[Block]]]:
+    """Rows that one reading of the benchmark serves, and their texts as shards."""
+    for batch in batches:
+        data, offsets = text_buffers(batch.column(column))
+        for a, b in slices(offsets, blocks.at_once):
+            part = offsets[a : b + 1]
+            yield batch.slice(a, b - a), [Block(data, part[x : y + 1], NOT_ALNUM, LOWER) for x, y in slices(part, SHARD_BYTES)]
 
 
-DIGEST_NAMES = [c.split()[0] for c in DIGEST.split(", ")]
+def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES, kept_bytes: int = KEPT_BYTES) -> DataFrame:
+    """One row a document: hit words, items with occurring windows, the longest verbatim match and where it starts."""
+    folder = write_blocks(benchmark, window, block_bytes)
 
-
-def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    def search(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        blocks = Blocks(folder, kept_bytes)
+        for rows, shards in _runs(batches, 1, blocks):
+            base = np.concatenate([[0], np.cumsum([len(x) for x in shards])])
+            n_words = np.concatenate([x.n_words for x in shards]) if shards else np.zeros(0, np.int64)
+            spans: dict[int, list] = {}
+            items: dict[int, set] = {}
+            best: dict[int, tuple] = {}
+            for tests in blocks:
+                for k, block in enumerate(shards):
+                    hits = find(block, tests)
+                    doc = np.searchsorted(block.first, hits.word, "right") - 1
+                    for d, s, n in zip((doc + base[k]).tolist(), (hits.word - block.first[doc]).tolist(), hits.length.tolist(), strict=True):
+                        spans.setdefault(d, []).append((s, s + n))
+                    for d, item, s, n in matches(hits, block, tests):
+                        d += int(base[k])
+                        items.setdefault(d, set()).add(item)
+                        best[d] = min(best.get(d, (0,)), (-n, item, s))
+            hit = [0] * rows.num_rows
+            for d, x in spans.items():
+                x = np.array(x, np.int64)
+                hit[d] = int(covered(int(n_words[d]), x[:, 0], x[:, 1]).sum())
+            every = range(rows.num_rows)
+            sha = [hashlib.sha256(",".join(sorted(items.get(d, ()))).encode()).hexdigest() for d in every]
+            columns = [(n_words, pa.int64()), (hit, pa.int64()), ([len(items.get(d, ())) for d in every], pa.int64()), (sha, pa.string()), ([x > 0 for x in hit], pa.bool_())]
+            columns += [([-best[d][0] if d in best else 0 for d in every], pa.int64())] + [([best[d][i] if d in best else None for d in every], t) for i, t in ((1, pa.string()), (2, pa.int64()))]
+            yield pa.RecordBatch.from_arrays([rows.column(0), *(pa.array(c, t) for c, t in columns)], DIGEST_NAMES)
+        give_back()
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(search, DIGEST)
+
+
+def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES, kept_bytes: int = KEPT_BYTES) -> DataFrame:
     """``docs``, all columns, without the rows that hold a benchmark window."""
-    for tests in item_blocks(benchmark, window, block_bytes):
-
-        def clean(batches: Iterable[pa.RecordBatch], tests: TestWindows = tests) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                data, offsets = text_buffers(batch.column(batch.schema.get_field_index("text")))
-                for a, b in slices(offsets, SHARD_BYTES):
-                    block = Block(data, offsets[a : b + 1], NOT_ALNUM, LOWER)
-                    keep = np.ones(b - a, bool)
-                    keep[np.searchsorted(block.first, find(block, tests).word, "right") - 1] = False
-                    yield batch.slice(a, b - a).filter(pa.array(keep))
-
-        docs = docs.mapInArrow(clean, docs.schema)
-    return docs
+    folder, column = write_blocks(benchmark, window, block_bytes), docs.columns.index("text")
+
+    def clean(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        blocks = Blocks(folder, kept_bytes)
+        for rows, shards in _runs(batches, column, blocks):
+            base = np.concatenate([[0], np.cumsum([len(x) for x in shards])])
+            keep = np.ones(rows.num_rows, bool)
+            for tests in blocks:
+                for k, block in enumerate(shards):
+                    keep[base[k] + np.searchsorted(block.first, find(block, tests).word, "right") - 1] = False
+            yield rows.filter(pa.array(keep))
+        give_back()
+
+    return docs.mapInArrow(clean, docs.schema)

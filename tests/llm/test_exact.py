@@ -143,6 +143,20 @@ def test_contamination(spark, corpus, docs_of):
     whole = {r["doc_id"]: r for r in decontaminate.contamination(docs, benchmark).collect()}[2]
     assert whole["longest_words"] == 27 and whole["longest_start"] == 3 and whole["longest_item"] == "7"
     assert decontaminate.contamination(docs, benchmark.limit(0)).filter("contaminated").count() == 0
+    assert decontaminate.contamination(docs.limit(0), benchmark).count() == 0
+
+
+def test_longest_match_is_verbatim_and_ties_go_to_the_least_item(spark):
+    """Windows that are neighbours in a text only are not one match; repeated rows and null ids stay; blocks change nothing."""
+    w = [f"w{i}" for i in range(12)]
+    items = [("b", " ".join(w[:10] + ["zz"] + w[1:11])), ("c", " ".join(w[1:12])), ("a", " ".join(w[1:12])), ("c", "other words " * 6)]
+    rows = [(1, " ".join(w[:11])), (1, " ".join(w[:11])), (None, " ".join(w)), (None, " ".join(w)), (2, "nothing here"), (3, None)]
+    docs, benchmark = spark.createDataFrame(rows, "doc_id long, text string").repartition(2), spark.createDataFrame(items, "item_id string, text string")
+    want = sorted([(1, 11, 11, 3, 10, "a", 1)] * 2 + [(-1, 12, 12, 3, 11, "a", 1)] * 2 + [(2, 2, 0, 0, 0, "", -1), (3, 0, 0, 0, 0, "", -1)])
+    for size, kept in ((8 << 20, decontaminate.KEPT_BYTES), (20, decontaminate.KEPT_BYTES), (20, 0)):
+        got = decontaminate.contamination(docs, benchmark, block_bytes=size, kept_bytes=kept).collect()
+        assert sorted((-1 if r["doc_id"] is None else r["doc_id"], r["n_words"], r["n_hit"], r["n_items"], r["longest_words"], r["longest_item"] or "", -1 if r["longest_start"] is None else r["longest_start"]) for r in got) == want
+        assert decontaminate.decontaminate(docs, benchmark, block_bytes=size, kept_bytes=kept).count() == 2
 
 
 @settings(max_examples=60, deadline=None)
