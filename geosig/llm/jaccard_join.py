@@ -44,6 +44,8 @@ RANK_FROM = 24
 CELLS, PARTS, CROWDED = 1 << 16, 64, 8
 #: Rows of a frequent shingle are dealt over as many tasks as its count holds this number.
 DEALT = 20_000
+#: Rounds end with one that finds no more than this part of all links so far.
+ENOUGH = 200
 #: Ids are broadcast while they are at most this many; beyond it rows are joined by shuffle.
 MOST_SENT = 1_000_000
 
@@ -183,13 +185,44 @@ def shingle_sets(docs: DataFrame, order: Order, size: int = SIZE, percent: int =
 
 
 LIST = "token long, g long, n int, pos int"
+#: Rows of one list that a task holds to judge them; those of a longer list pass unjudged.
+MOST_HELD = 200_000
 
 
-def shared_lists(made: DataFrame, order: Order) -> DataFrame:
-    """(token, g, n, pos): prefix shingles that at least two groups share. One exchange; a task holds one row of a list at a time.
+def may_pair(token: np.ndarray, n: np.ndarray, pos: np.ndarray, percent: int) -> np.ndarray:
+    """Which rows of whole lists, sorted by token, have another in their list that they may form a pair with.
+
+    A pair needs sizes that fit, and its first shared shingle stands, in either set, among the first n - need + 1. The
+    smallest set that still fits needs least, so a row is held against that one; rows that fall take
+    others with them, hence a few turns.
+    """
+    left = np.arange(len(n))
+    lists = np.cumsum(np.concatenate([[0], token[1:] != token[:-1]])) if len(n) else left
+    for _ in range(6):
+        if not len(left):
+            break
+        left = left[np.lexsort([n[left], lists[left]])]
+        size, name = n[left], lists[left]
+        key = (name << 32) | size
+        at = np.searchsorted(key, (name << 32) | -(-percent * size // 100))
+        at = np.where(at == np.arange(len(left)), at + 1, at)
+        there = np.minimum(at, len(left) - 1)
+        other = size[there]
+        need = (percent * (size + other) + 99 + percent) // (100 + percent)
+        good = (at < len(left)) & (name[there] == name) & (percent * other <= 100 * size) & (pos[left] <= size - need)
+        if good.all():
+            break
+        left = left[good]
+    out = np.zeros(len(n), bool)
+    out[left] = True
+    return out
+
+
+def shared_lists(made: DataFrame, order: Order, percent: int = PERCENT) -> DataFrame:
+    """(token, g, n, pos): prefix shingles of groups, without rows that cannot be the first shared shingle of any pair. One exchange.
 
     A task sends the prefix of a group once. Rows of a shingle known to be frequent are
-    dealt over several tasks, and need no second group to pass.
+    dealt over several tasks and pass unjudged.
     """
 
     def explode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -214,29 +247,43 @@ def shared_lists(made: DataFrame, order: Order) -> DataFrame:
         give_back()
 
     def shared(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, waits = None, True  # the last row, and whether nobody has shared its token so far
+        held, passing = np.zeros((0, 5), np.int64), None  # rows of the list that may go on; the last row of one that passes unjudged
+
+        def out(rows: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(rows[:, 0]), pa.array(rows[:, 1]), pa.array(rows[:, 2].astype(np.int32)), pa.array(rows[:, 3].astype(np.int32))], ["token", "g", "n", "pos"])
+
+        def judged(rows: np.ndarray) -> pa.RecordBatch:
+            keep = rows[:, 4] > 0
+            plain = np.flatnonzero(~keep)
+            keep[plain] = may_pair(*rows[plain][:, [0, 2, 3]].T, percent)
+            return out(rows[keep])
+
         for batch in batches:
             if not batch.num_rows:
                 continue
             rows = np.stack([batch.column(i).to_numpy().astype(np.int64) for i in range(5)], 1)
-            if last is not None:
-                rows = np.concatenate([last[None], rows])
-            same_token = (rows[1:, 0] == rows[:-1, 0]) & (rows[1:, 4] == rows[:-1, 4])
-            new = np.concatenate([[True], ~same_token | (rows[1:, 1] != rows[:-1, 1])])
-            rows = rows[new]
-            same_token = (rows[1:, 0] == rows[:-1, 0]) & (rows[1:, 4] == rows[:-1, 4])
-            keep = rows[:, 4] > 0
-            keep[1:] |= same_token
-            keep[:-1] |= same_token
-            if last is not None and not waits:
-                keep[0] = False  # it has been given out
-            last = rows[-1]
-            if len(rows) > 1:
-                waits = not same_token[-1] and last[4] == 0
-            elif last[4] > 0:
-                waits = False
-            out = rows[keep]
-            yield pa.RecordBatch.from_arrays([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2].astype(np.int32)), pa.array(out[:, 3].astype(np.int32))], ["token", "g", "n", "pos"])
+            if passing is not None:
+                more = (rows[:, [0, 4]] == passing[[0, 4]]).all(1)
+                same, rows = rows[more], rows[~more]
+                same = same[np.diff(same[:, 1], prepend=passing[1]) != 0]
+                if len(same):
+                    yield out(same)
+                    passing = same[-1]
+                if not len(rows):
+                    continue
+                passing = None
+            rows = np.concatenate([held, rows])
+            rows = rows[np.concatenate([[True], (rows[1:, [0, 1, 4]] != rows[:-1, [0, 1, 4]]).any(1)])]
+            ends = np.flatnonzero((rows[1:, [0, 4]] != rows[:-1, [0, 4]]).any(1))
+            at = int(ends[-1]) + 1 if len(ends) else 0
+            if at:
+                yield judged(rows[:at])
+            held = rows[at:]
+            if len(held) > MOST_HELD or held[0, 4] > 0:
+                yield out(held)
+                passing, held = held[-1], held[:0]
+        if len(held):
+            yield judged(held)
         give_back()
 
     tokens = made.filter("n > 0").select("g", "n", "prefix").mapInArrow(explode, LIST + ", dealt int")
@@ -320,11 +367,13 @@ def _verify(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataF
 
 
 def _rounds(live: DataFrame, nodes: DataFrame, inside: DataFrame, bits: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """Links (a, b) of members, found by holding groups against heads until a round finds none, and those of ``inside`` pairs.
+    """Links (a, b) of members, found by holding groups against heads until a round finds next to none, and those of ``inside`` pairs.
+
+    What rounds leave is paired in the end, so when they stop changes no result.
 
     ``nodes``: g and its first member, which stands for the group.
     """
-    first, parts, tried, turn = nodes, [], None, 0
+    first, parts, tried, turn, found = nodes, [], None, 0, 0
     nodes = nodes.withColumn("component", F.col("first"))
     while True:
         rows = live.join(nodes.select("g", "component"), "g")
@@ -351,7 +400,8 @@ def _rounds(live: DataFrame, nodes: DataFrame, inside: DataFrame, bits: DataFram
         for more in parts[1:]:
             links = links.union(more)
         release(rows)
-        if held.isEmpty():
+        found += (new := held.count())
+        if ENOUGH * new <= found:
             release(nodes)
             return links
         before, tried = tried, chosen if tried is None else cut(tried.union(chosen), "tried")
@@ -377,7 +427,7 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     members = cut(made.filter("n > 0").groupBy("n", "sig1", "sig2").agg(F.min("doc_id").alias("member"), F.first("g").alias("g")), "members")
     first = members.groupBy("g").agg(F.min("member").alias("first"))
     klass = F.floor(F.log("n") / float(np.log(100 / percent) + 1e-12)).cast("int")
-    bare = cut(shared_lists(made, order), "lists")
+    bare = cut(shared_lists(made, order, percent), "lists")
     # how much of a group's prefix others share: what most share is central
     share = bare.groupBy("g").agg((F.count(F.lit(1)) / F.first("n")).cast("float").alias("share"))
     live = cut(bare.join(share, "g").withColumn("klass", klass), "live")

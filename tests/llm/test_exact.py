@@ -101,12 +101,12 @@ def test_jaccard_components(corpus, docs_of):
 
 def test_shared_lists_over_batch_edges(spark, docs_of):
     rng = random.Random(1)
-    rows = [(rng.randrange(40), rng.randrange(6), 5, 0) for _ in range(4000)]
+    rows = [(rng.randrange(40), rng.randrange(6), 1000, 0) for _ in range(4000)]
     want = {(t, g) for t, g, _, _ in rows if len({x[1] for x in rows if x[0] == t}) > 1}
     groups = {}
     for t, g, _, _ in rows:
         groups.setdefault(g, []).append(t)
-    made = spark.createDataFrame([(g, 5, np.array(sorted(set(t)), np.int64).tobytes()) for g, t in groups.items()], "g long, n int, prefix binary")
+    made = spark.createDataFrame([(g, 1000, np.array(sorted(set(t)), np.int64).tobytes()) for g, t in groups.items()], "g long, n int, prefix binary")
     was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
     order = jaccard_join.Order(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(jaccard_join.CELLS, np.int64))
@@ -115,6 +115,19 @@ def test_shared_lists_over_batch_edges(spark, docs_of):
     assert len(got) == len(set(got)) and set(got) == want
 
 
+def test_rows_that_may_pair():
+    """No row of a pair that sizes and places allow is lost, and rows without such a partner mostly go."""
+    rng = np.random.default_rng(4)
+    token = np.sort(rng.integers(0, 300, 2000))
+    n = rng.integers(1, 200, 2000)
+    pos = (rng.random(2000) * 0.22 * n).astype(np.int64)
+    got = jaccard_join.may_pair(token, n, pos, 80)
+    need = (80 * (n[:, None] + n) + 179) // 180
+    ok = (token[:, None] == token) & (100 * np.minimum(n[:, None], n) >= 80 * np.maximum(n[:, None], n)) & (pos[:, None] <= n[:, None] - need) & (pos <= n - need)
+    np.fill_diagonal(ok, False)
+    assert got[ok.any(1)].all() and got.sum() < 1.3 * ok.any(1).sum() + 20
+
+
 def test_contamination(spark, corpus, docs_of):
     items = [("7", " ".join(corpus[2].split()[3:30])), ("12", "one, TWO three"), ("12", "漢字 かな"), (None, corpus[9]), ("8", ""), ("9", None), ("3", "absent words that nobody ever wrote down in any text here")]
     windows = {}
