@@ -20,8 +20,20 @@ def in_context(hist: DataFrame, users: DataFrame | None = None, period: tuple[st
 
 
 def rank(hist: DataFrame, method: str, places: DataFrame | None = None, rounds: int = 50, **more) -> DataFrame:
-    """(id, score) by any method's name."""
+    """(id, score) by any method's name. Where distances count, coordinates come from ``places`` (loc_id, x, y), else from the visits' own (x, y)."""
     m = user_location_graph(hist)
+    mine = m.select(F.col("loc_id").alias("id")).distinct()
+    if method == "two_layer_st" and places is None:
+        if not {"x", "y"} <= set(hist.columns):
+            raise ValueError("two_layer_st needs coordinates: places (loc_id, x, y), or x and y in the histories")
+        places = hist.groupBy("loc_id").agg(F.avg("x").alias("x"), F.avg("y").alias("y"))
+    if places is not None:
+        mine = mine.join(places.select(F.col("loc_id").alias("id"), "x", "y"), "id")
+    return rank_graph(m, user_trips(hist), mine, method, rounds, **more)
+
+
+def rank_graph(m: DataFrame, ut: DataFrame, places: DataFrame, method: str, rounds: int = 50, **more) -> DataFrame:
+    """(id, score) by any method's name, from both layers and places (id[, x, y])."""
     if method == "visits":
         return rank_by_visits(m)
     if method == "durations":
@@ -30,13 +42,9 @@ def rank(hist: DataFrame, method: str, places: DataFrame | None = None, rounds:
         return rank_hits(m, rounds, **more).scores
     if method == "user_location":
         return walk_user_location(m, rounds=rounds, **more).scores
-    ut = user_trips(hist)
     if method == "location":
-        return walk_location(location_graph(ut), m.select(F.col("loc_id").alias("id")).distinct(), rounds=rounds, **more).scores
-    mine = m.select(F.col("loc_id").alias("id")).distinct()
-    if places is not None:
-        mine = mine.join(places.select(F.col("loc_id").alias("id"), "x", "y"), "id")
-    return (walk_two_layer_st if method == "two_layer_st" else walk_two_layer)(m, ut, mine, rounds=rounds, **more).scores
+        return walk_location(location_graph(ut), places.select("id"), rounds=rounds, **more).scores
+    return (walk_two_layer_st if method == "two_layer_st" else walk_two_layer)(m, ut, places, rounds=rounds, **more).scores
 
 
 METHODS = ("visits", "durations", "hits", "user_location", "location", "two_layer", "two_layer_st")

@@ -7,11 +7,12 @@ from pyspark.sql import functions as F
 
 
 def location_histories(visits: DataFrame, trip_gap_s: float | None = None, by_day: bool = False, collapse: bool = False) -> DataFrame:
-    """(user_id, trip_id, seq, loc_id, entry_ts, dur_s) from visits (user_id, loc_id, entry_ts, dur_s[, gid]); trips end at long gaps or at midnight.
+    """(user_id, trip_id, seq, loc_id, entry_ts, dur_s[, x, y]) from visits (user_id, loc_id, entry_ts, dur_s[, gid, x, y]); trips end at long gaps or at midnight.
 
-    ``collapse`` keeps the first of visits in a row to one place.
+    Visits of one moment are ordered by ``gid``, or by place and length where there is none. ``collapse`` keeps the first of visits in a row to one place.
     """
-    order = Window.partitionBy("user_id").orderBy("entry_ts", "gid")
+    tie = ["gid"] if "gid" in visits.columns else ["loc_id", "dur_s"]
+    order = Window.partitionBy("user_id").orderBy("entry_ts", *tie)
     v = visits
     new = F.lit(False)
     if trip_gap_s is not None:
@@ -20,10 +21,10 @@ def location_histories(visits: DataFrame, trip_gap_s: float | None = None, by_da
     if by_day:
         new = new | F.coalesce(F.to_date("entry_ts") != F.to_date(F.lag("entry_ts").over(order)), F.lit(False))
     v = v.withColumn("_new", new.cast("long")).withColumn("trip_id", F.sum("_new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    inside = Window.partitionBy("user_id", "trip_id").orderBy("entry_ts", "gid")
+    inside = Window.partitionBy("user_id", "trip_id").orderBy("entry_ts", *tie)
     if collapse:
         v = v.withColumn("_was", F.lag("loc_id").over(inside)).filter("_was is null or _was <> loc_id")
-    return v.withColumn("seq", F.row_number().over(inside).cast("long")).select("user_id", "trip_id", "seq", "loc_id", "entry_ts", "dur_s")
+    return v.withColumn("seq", F.row_number().over(inside).cast("long")).select("user_id", "trip_id", "seq", "loc_id", "entry_ts", "dur_s", *[c for c in ("x", "y") if c in visits.columns])
 
 
 def user_location_graph(hist: DataFrame) -> DataFrame:

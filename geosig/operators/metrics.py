@@ -108,3 +108,38 @@ def perturbation_shift(before: DataFrame, after: DataFrame) -> DataFrame:
     """L1 distance of two score vectors, and how many places change rank."""
     both = before.select("id", F.col("score").alias("s1"), F.col("rank").alias("r1")).join(after.select("id", F.col("score").alias("s2"), F.col("rank").alias("r2")), "id")
     return both.agg(F.sum(F.abs(F.col("s1") - F.col("s2"))).alias("l1"), F.count_if(F.col("r1") != F.col("r2")).alias("moved"))
+
+
+def ranked_by(scores: DataFrame, by: list[str], digits: int = 9) -> DataFrame:
+    """Adds ``rank`` within each ranking that ``by`` names, by score (rounded), ties by id."""
+    return scores.withColumn("rank", F.row_number().over(Window.partitionBy(*by).orderBy(F.desc(F.round("score", digits)), "id")))
+
+
+def quality_by(scores: DataFrame, labels: DataFrame, by: list[str], threshold: float = 1.5, gain: str = "shifted") -> DataFrame:
+    """Average precision (``map``), precision and nDCG at 20 and 50 of many rankings (by..., id, score) in one plan.
+
+    Significant and ideal places are those of the places ranked; a place without a label counts as -2.
+    """
+    j = ranked_by(scores, by).join(labels.select(F.col("loc_id").alias("id"), "label"), "id", "left").withColumn("label", F.coalesce(F.col("label").cast("double"), F.lit(-2.0)))
+    good = F.col("label") > threshold
+    j = j.withColumn("best", F.row_number().over(Window.partitionBy(*by).orderBy(F.desc("label"), "id")))
+    j = j.withColumn("hit", F.sum(good.cast("long")).over(Window.partitionBy(*by).orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)))
+    value = _gain(F.col("label"), gain)
+    at = lambda place, n: F.sum(F.when(F.col(place) <= n, value / F.log2(F.col(place) + 1)))
+    out = [F.try_divide(F.sum(F.when(good, F.col("hit") / F.col("rank"))), F.count_if(good)).alias("map")]
+    out += [(F.count_if(good & (F.col("rank") <= n)) / n).alias(f"p{n}") for n in (20, 50)]
+    out += [F.try_divide(at("rank", n), at("best", n)).alias(f"ndcg{n}") for n in (20, 50)]
+    return j.groupBy(*by).agg(*out)
+
+
+def mean_average_precision(scores: DataFrame, labels: DataFrame, by: list[str], threshold: float = 1.5) -> DataFrame:
+    """(value, contexts): the mean over contexts of average precision; contexts without a significant place do not count."""
+    each = quality_by(scores, labels, by, threshold).filter("map is not null")
+    return each.agg(F.avg("map").alias("value"), F.count(F.lit(1)).alias("contexts"))
+
+
+def agreement_by(scores: DataFrame, by: list[str], k: int = 20, digits: int = 9) -> DataFrame:
+    """(by..., rho, overlap): rank correlation of scores ``a`` and ``b`` over the places of each group, and the share of their first k in common."""
+    rank = lambda c: F.row_number().over(Window.partitionBy(*by).orderBy(F.desc(F.round(c, digits)), "id"))
+    r = scores.withColumn("ra", rank("a")).withColumn("rb", rank("b"))
+    return r.groupBy(*by).agg(F.corr("ra", "rb").alias("rho"), (F.count_if((F.col("ra") <= k) & (F.col("rb") <= k)) / k).alias("overlap"))

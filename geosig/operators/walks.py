@@ -6,8 +6,10 @@ exists. Vectors are (id, w) tables; a round is a join with the links and a sum.
 With ``tol`` a walk stops when a round changes the vector by less (L1); without it,
 after exactly ``rounds``. Lineage is cut every ``CUT_EVERY`` rounds.
 
-A graph of at most ``MOST_LOCAL`` links, counted first, is iterated in arrays: its
-rounds would cost more to schedule than to compute. Both ways give the same vector.
+A graph of at most ``arrays`` links, counted first, is iterated in arrays on the
+driver: its rounds would cost more to schedule than to compute. ``arrays=0`` sends
+every graph through joins. Both ways give the same vector, and every walk is held to
+its SQL in both.
 """
 
 from __future__ import annotations
@@ -17,16 +19,18 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from geosig.session import cut
 
-CUT_EVERY = 6
+CUT_EVERY = 2  # a round reads its vector several times, so plans that span rounds grow fast
 #: A vector of at most this many entries is sent to every task, a longer one is joined by shuffle.
 MOST_SENT = 2_000_000
-#: Links of a graph that is iterated in arrays; 0 sends every graph through joins.
+#: Default of ``arrays``: 32 bytes a link on the driver, and as much again while it works.
 MOST_LOCAL = 3_000_000
+#: Places that one task ranks; more are ranked by ranges of scores.
+MOST_IN_ONE_TASK = 1_000_000
 
 
 @dataclass
@@ -45,20 +49,21 @@ def _check(**shares: float) -> None:
 
 
 def _share(df: DataFrame, by: str, value: str, name: str) -> DataFrame:
-    """``value`` over its sum by ``by``."""
-    return df.withColumn(name, F.try_divide(F.col(value).cast("double"), F.sum(value).over(Window.partitionBy(by))))
+    """``value`` over its sum by ``by``. Sums are made by partial aggregation, so a hot key is no single task's."""
+    total = df.groupBy(by).agg(F.sum(value).alias("__total"))
+    return df.join(total, by).withColumn(name, F.try_divide(F.col(value).cast("double"), F.col("__total"))).drop("__total")
 
 
 def _sent(df: DataFrame, n: int) -> DataFrame:
     return F.broadcast(df) if n <= MOST_SENT else df
 
 
-def _fetched(df: DataFrame) -> list[np.ndarray] | None:
-    """The columns of a table of at most MOST_LOCAL rows, else None."""
-    if MOST_LOCAL <= 0:
+def _fetched(df: DataFrame, arrays: int) -> list[np.ndarray] | None:
+    """The columns of a table of at most ``arrays`` rows, else None."""
+    if arrays <= 0:
         return None
-    rows = df.limit(MOST_LOCAL + 1).toArrow()
-    return None if rows.num_rows > MOST_LOCAL else [rows.column(i).to_numpy() for i in range(rows.num_columns)]
+    rows = df.limit(arrays + 1).toArrow()
+    return None if rows.num_rows > arrays else [rows.column(i).to_numpy() for i in range(rows.num_columns)]
 
 
 def _table(df: DataFrame, ids: np.ndarray, values: np.ndarray) -> DataFrame:
@@ -109,9 +114,9 @@ def top_k(scores: DataFrame, k: int, ties: str = "id") -> DataFrame:
     return scores.crossJoin(F.broadcast(best)).filter("score >= least").drop("least")
 
 
-def _alternate(to_loc: DataFrame, to_user: DataFrame, rounds: int, tol: float | None, loc_part: tuple[float, float], user_part: tuple[float, float], norm: str | None, n: int, m: int) -> WalkResult:
+def _alternate(to_loc: DataFrame, to_user: DataFrame, rounds: int, tol: float | None, loc_part: tuple[float, float], user_part: tuple[float, float], norm: str | None, n: int, m: int, arrays: int) -> WalkResult:
     """Users and places in turn. ``*_part``: factor of what links bring, and what every node gets beside it (vectors sum to one)."""
-    here = _fetched(to_loc.select("user_id", "loc_id", F.col("a").alias("al")).join(to_user.select("user_id", "loc_id", F.col("a").alias("au")), ["user_id", "loc_id"]))
+    here = _fetched(to_loc.select("user_id", "loc_id", F.col("a").alias("al")).join(to_user.select("user_id", "loc_id", F.col("a").alias("au")), ["user_id", "loc_id"]), arrays)
     if here is not None:
         (users, u), (locs, v) = (np.unique(x, return_inverse=True) for x in here[:2])
 
@@ -153,14 +158,14 @@ def _sizes(m: DataFrame) -> tuple[DataFrame, int, int]:
     return m, row[0], row[1]
 
 
-def rank_hits(m: DataFrame, rounds: int = 50, norm: str = "l1", tol: float | None = None) -> WalkResult:
+def rank_hits(m: DataFrame, rounds: int = 50, norm: str = "l1", tol: float | None = None, arrays: int = MOST_LOCAL) -> WalkResult:
     """Hubs and authorities of the raw visit counts, normalised each half round."""
     m, n, users = _sizes(m)
     edges = m.withColumnRenamed("n", "a")
-    return _alternate(edges, edges, rounds, tol, (1, 0), (1, 0), norm, n, users)
+    return _alternate(edges, edges, rounds, tol, (1, 0), (1, 0), norm, n, users, arrays)
 
 
-def walk_user_location(m: DataFrame, link_prob: float = 0.85, rounds: int = 50, tol: float | None = None, teleport: str = "stochastic") -> WalkResult:
+def walk_user_location(m: DataFrame, link_prob: float = 0.85, rounds: int = 50, tol: float | None = None, teleport: str = "stochastic", arrays: int = MOST_LOCAL) -> WalkResult:
     """Random walk between users and places on row- and column-normalised visits.
 
     ``stochastic``: each side teleports evenly over itself, so mass is kept. ``as_printed``: the even shares of
@@ -179,43 +184,57 @@ def walk_user_location(m: DataFrame, link_prob: float = 0.85, rounds: int = 50,
         "as_printed": ((link_prob / over_n, rest / m1 / over_n), (link_prob / over_m, rest / n1 / over_m)),
         "location_only": ((link_prob, rest / n1), (1.0, 0.0)),
     }[teleport]
-    return _alternate(to_loc, to_user, rounds, tol, loc_part, user_part, None, n, users)
+    return _alternate(to_loc, to_user, rounds, tol, loc_part, user_part, None, n, users, arrays)
 
 
-def _chain_walk(chain: DataFrame, leak: DataFrame, places: DataFrame, damping: float, rounds: int, tol: float | None, start: DataFrame | None = None) -> WalkResult:
-    """Iterate w'(j) = sum_i S(i, j) w(i) + [sum_i d(i) w(i) + (1 - damping)] / n."""
-    here = None if start is not None else _fetched(chain.select("src", "dst", "s"))
-    if here is not None:
-        ids = np.unique(_fetched(places.select("id"))[0])
-        n = len(ids)
-        src, dst = (np.searchsorted(ids, x) for x in here[:2])
-        d = np.zeros(n)
-        where, much = _fetched(leak.select("src", "d"))
+def _chain_in_arrays(ids: np.ndarray, src: np.ndarray, dst: np.ndarray, share: np.ndarray, d: np.ndarray, damping: float, rounds: int, tol: float | None, normalise: bool) -> tuple[np.ndarray, int, list[float], bool]:
+    n = len(ids)
+
+    def step(x: np.ndarray) -> np.ndarray:
+        new = np.bincount(dst, share * x[src], n) + ((d * x).sum() + (1 - damping)) / n
+        return new / new.sum() if normalise else new
+
+    return _rounds(step, np.full(n, 1 / max(n, 1)), rounds if n else 0, tol)
+
+
+def _chain_walk(chain: DataFrame, leak: DataFrame, places: DataFrame, damping: float, rounds: int, tol: float | None, start: DataFrame | None = None, normalise: bool = False, arrays: int = MOST_LOCAL) -> WalkResult:
+    """Iterate w'(j) = sum_i S(i, j) w(i) + [sum_i d(i) w(i) + (1 - damping)] / n; with ``normalise`` each round is scaled to sum to one."""
+    here = None if start is not None else _fetched(chain.select("src", "dst", "s"), arrays)
+    spots = _fetched(places.select("id"), arrays) if here is not None else None
+    if spots is not None:
+        ids = np.unique(spots[0])
+        d = np.zeros(len(ids))
+        where, much = _fetched(leak.select("src", "d"), len(ids) + 1)
         d[np.searchsorted(ids, where)] = much
-        w, used, residuals, settled = _rounds(lambda x: np.bincount(dst, here[2] * x[src], n) + ((d * x).sum() + (1 - damping)) / n, np.full(n, 1 / max(n, 1)), rounds if n else 0, tol)
+        w, used, residuals, settled = _chain_in_arrays(ids, *(np.searchsorted(ids, x) for x in here[:2]), here[2], d, damping, rounds, tol, normalise)
         return WalkResult(_table(chain, ids, w), None, used, residuals, settled)
-    chain, places, leak = cut(chain, "chain"), cut(places, "places"), cut(leak, "leak")
+    # dealt by source once: every round's join finds the links where they are
+    chain, places, leak = cut(chain, "chain").repartition("src").persist(), cut(places, "places"), cut(leak, "leak")
     n = places.count()
     begin = places.withColumn("w", F.lit(1.0 / max(n, 1))) if start is None else start
 
     def step(w: DataFrame) -> DataFrame:
         linked = chain.join(_sent(w.withColumnRenamed("id", "src"), n), "src").groupBy(F.col("dst").alias("id")).agg(F.sum(F.col("s") * F.col("w")).alias("got"))
         rest = leak.join(w.withColumnRenamed("id", "src"), "src").agg(((F.coalesce(F.sum(F.col("d") * F.col("w")), F.lit(0.0)) + (1 - damping)) / n).alias("rest"))
-        return places.join(linked, "id", "left").crossJoin(F.broadcast(rest)).select("id", (F.coalesce("got", F.lit(0.0)) + F.col("rest")).alias("w"))
+        new = places.join(linked, "id", "left").crossJoin(F.broadcast(rest)).select("id", (F.coalesce("got", F.lit(0.0)) + F.col("rest")).alias("w"))
+        if normalise:
+            new = new.persist()
+            new = new.crossJoin(F.broadcast(new.agg(F.sum("w").alias("all")))).select("id", (F.col("w") / F.col("all")).alias("w"))
+        return new
 
     out = power_iterate(step, begin, rounds, tol)
     out.scores = out.scores.select("id", F.col("w").alias("score"))
     return out
 
 
-def walk_location(c: DataFrame, places: DataFrame | None = None, damping: float = 0.85, weighted: bool = True, rounds: int = 50, tol: float | None = None, dangling: str = "uniform", start: DataFrame | None = None) -> WalkResult:
+def walk_location(c: DataFrame, places: DataFrame | None = None, damping: float = 0.85, weighted: bool = True, rounds: int = 50, tol: float | None = None, dangling: str = "uniform", start: DataFrame | None = None, arrays: int = MOST_LOCAL) -> WalkResult:
     """Damped walk over trips between places (src, dst, n); places (id) without trips hand on their mass evenly (``uniform``) or lose it (``drop``)."""
     _check(damping=damping)
     c = c if weighted else c.withColumn("n", F.lit(1))
     places = c.select(F.col("src").alias("id")).distinct() if places is None else places
     chain = _share(c, "src", "n", "q").select("src", "dst", (damping * F.col("q")).alias("s"))
     still = places.join(c.select(F.col("src").alias("id")).distinct(), "id", "left_anti").select(F.col("id").alias("src"), F.lit(damping if dangling == "uniform" else 0.0).alias("d"))
-    out = _chain_walk(chain, still, places, damping, rounds, tol, start)
+    out = _chain_walk(chain, still, places, damping, rounds, tol, start, arrays=arrays)
     return _renormalised(out) if dangling == "drop" else out
 
 
@@ -231,10 +250,12 @@ def visitor_shares(m: DataFrame, visit_weight: float = 1.0) -> DataFrame:
     return both.select("user_id", "loc_id", (visit_weight * F.col("by_visits") + (1 - visit_weight) * F.coalesce("by_time", "by_visits")).alias("a") if visit_weight < 1 else F.col("by_visits").alias("a"))
 
 
-def trip_shares(ut: DataFrame, places: DataFrame | None = None, trip_weight: float = 1.0, m: DataFrame | None = None, denominator: str = "degree") -> DataFrame:
+def trip_shares(ut: DataFrame, places: DataFrame | None = None, trip_weight: float = 1.0, m: DataFrame | None = None, denominator: str = "degree", far: str = "linked") -> DataFrame:
     """(user_id, src, dst, q): where a user goes from a place, by trips and distances blended.
 
     ``denominator='visits'`` divides trips by the user's visits to the place (``m``) instead of by their trips from it.
+    ``far='linked'`` takes a distance's share among the user's linked places; ``'all'`` among all places (for few
+    places: it makes every pair), and the rest of the row goes out evenly.
     """
     _check(trip_weight=trip_weight)
     if denominator == "visits":
@@ -244,9 +265,14 @@ def trip_shares(ut: DataFrame, places: DataFrame | None = None, trip_weight: flo
     if trip_weight >= 1:
         return ut.select("user_id", "src", "dst", q.alias("q"))
     p = places.select("id", "x", "y")
-    far = ut.join(p.toDF("src", "x1", "y1"), "src").join(p.toDF("dst", "x2", "y2"), "dst").withColumn("h", F.hypot(F.col("x1") - F.col("x2"), F.col("y1") - F.col("y2")))
-    h = F.coalesce(F.try_divide("h", F.sum("h").over(by_user)), F.lit(1.0) / F.count(F.lit(1)).over(by_user))
-    return far.select("user_id", "src", "dst", (trip_weight * q + (1 - trip_weight) * h).alias("q"))
+    h = F.hypot(F.col("x1") - F.col("x2"), F.col("y1") - F.col("y2"))
+    way = ut.join(p.toDF("src", "x1", "y1"), "src").join(p.toDF("dst", "x2", "y2"), "dst").withColumn("h", h)
+    if far == "all":
+        whole = p.toDF("src", "x1", "y1").crossJoin(p.toDF("dst", "x2", "y2")).groupBy("src").agg(F.sum(h).alias("whole"))
+        share = F.coalesce(F.try_divide("h", "whole"), F.lit(0.0))
+        return way.join(whole, "src").select("user_id", "src", "dst", (trip_weight * q + (1 - trip_weight) * share).alias("q"))
+    share = F.coalesce(F.try_divide("h", F.sum("h").over(by_user)), F.lit(1.0) / F.count(F.lit(1)).over(by_user))
+    return way.select("user_id", "src", "dst", (trip_weight * q + (1 - trip_weight) * share).alias("q"))
 
 
 def collapsed_chain(shares: DataFrame, trips: DataFrame, places: DataFrame, n_users: int, link_prob: float = 0.85, damping: float = 0.85) -> tuple[DataFrame, DataFrame]:
@@ -260,7 +286,7 @@ def collapsed_chain(shares: DataFrame, trips: DataFrame, places: DataFrame, n_us
     return chain, leak
 
 
-def _nested_in_arrays(some: DataFrame, trips: list[np.ndarray], visits: list[np.ndarray], ids: np.ndarray, n_users: int, link_prob: float, damping: float, rounds: int, tol: float | None) -> WalkResult:
+def _nested_in_arrays(some: DataFrame, trips: tuple[np.ndarray, ...], visits: tuple[np.ndarray, ...], ids: np.ndarray, n_users: int, link_prob: float, damping: float, rounds: int, tol: float | None) -> WalkResult:
     n, users = len(ids), np.unique(visits[0])
     even = 1 / max(n, 1)
     u, i, j, q = np.searchsorted(users, trips[0]), np.searchsorted(ids, trips[1]), np.searchsorted(ids, trips[2]), trips[3]
@@ -289,9 +315,6 @@ def _nested(shares: DataFrame, trips: DataFrame, places: DataFrame, n_users: int
     For one user all places without trips have the same probability, so a user's vector is its places
     with trips and one number.
     """
-    here, visits = _fetched(trips.select("user_id", "src", "dst", "q")), _fetched(shares.select("user_id", "loc_id", "a"))
-    if here is not None and visits is not None:
-        return _nested_in_arrays(trips, here, visits, np.unique(_fetched(places.select("id"))[0]), n_users, link_prob, damping, rounds, tol)
     n = places.count()
     trips = cut(trips.select("user_id", "src", "dst", "q"), "trips")
     even = 1.0 / max(n, 1)
@@ -319,27 +342,79 @@ def _nested(shares: DataFrame, trips: DataFrame, places: DataFrame, n_users: int
     return out
 
 
-def walk_two_layer(m: DataFrame, ut: DataFrame, places: DataFrame | None = None, form: str = "collapsed", link_prob: float = 0.85, damping: float = 0.85, visit_weight: float = 1.0, trip_weight: float = 1.0, denominator: str = "degree", rounds: int = 50, tol: float | None = None, ignore_users: bool = False, independent_places: bool = False) -> WalkResult:
+def _two_layer_in_arrays(m: DataFrame, ut: DataFrame, places: DataFrame, form: str, link_prob: float, damping: float, visit_weight: float, trip_weight: float, denominator: str, far: str, rounds: int, tol: float | None, arrays: int) -> WalkResult | None:
+    """Shares, chain and rounds over fetched links; None where they are more than ``arrays``."""
+    trips = _fetched(ut.select("user_id", "src", "dst", "n"), arrays)
+    visits = _fetched(m.select("user_id", "loc_id", F.col("n").cast("double"), F.col("dur_s").cast("double")), arrays) if trips is not None else None
+    spots = _fetched(places.select("id", *(["x", "y"] if trip_weight < 1 else [])), arrays) if visits is not None else None
+    if spots is None or (far == "all" and trip_weight < 1 and len(spots[0]) ** 2 > 16 * arrays):
+        return None
+    ids, first = np.unique(spots[0], return_index=True)
+    users = np.unique(visits[0])
+    n, n_users = len(ids), len(users)
+    u, i, j = np.searchsorted(users, trips[0]), np.searchsorted(ids, trips[1]), np.searchsorted(ids, trips[2])
+    vu, vi, count, time = np.searchsorted(users, visits[0]), np.searchsorted(ids, visits[1]), visits[2], np.nan_to_num(visits[3])
+    a = count / np.bincount(vi, count, n)[vi]
+    if visit_weight < 1:
+        by_time = np.bincount(vi, time, n)[vi]
+        a = visit_weight * a + (1 - visit_weight) * np.where(by_time > 0, time / np.where(by_time > 0, by_time, 1), a)
+    rows, at = np.unique(u * max(n, 1) + i, return_inverse=True)  # (user, source) with trips
+    seen, where = np.unique(vu * max(n, 1) + vi, return_index=True)
+    place = np.minimum(np.searchsorted(seen, rows), max(len(seen) - 1, 0))
+    known = seen[place] == rows if len(seen) else np.zeros(len(rows), bool)
+    if denominator == "visits":
+        q = trips[3] / np.where(known, count[where[place]], np.inf)[at] if len(rows) else np.zeros(0)
+    else:
+        q = trips[3] / np.bincount(at, trips[3], len(rows))[at]
+        if trip_weight < 1:
+            x, y = spots[1][first], spots[2][first]
+            h = np.hypot(x[i] - x[j], y[i] - y[j])
+            if far == "all":
+                whole = np.hypot(x[:, None] - x, y[:, None] - y).sum(1)[i]
+                share = np.where(whole > 0, h / np.where(whole > 0, whole, 1), 0.0)
+            else:
+                whole = np.bincount(at, h, len(rows))[at]
+                share = np.where(whole > 0, h / np.where(whole > 0, whole, 1), 1 / np.bincount(at, minlength=len(rows))[at])
+            q = trip_weight * q + (1 - trip_weight) * share
+    if form == "nested":
+        return _nested_in_arrays(ut, (trips[0], trips[1], trips[2], q), (visits[0], visits[1], a), ids, n_users, link_prob, damping, rounds, tol)
+    visitor = np.where(known, a[where[place]], 0.0)[at] if len(rows) else np.zeros(0)
+    p = damping * (link_prob * visitor + (1 - link_prob) / max(n_users, 1)) * q
+    pairs, link = np.unique(i * max(n, 1) + j, return_inverse=True)
+    s = np.bincount(link, p, len(pairs))
+    src, dst = pairs // max(n, 1), pairs % max(n, 1)
+    d = damping - np.bincount(src, s, n)
+    visits_form = denominator == "visits"
+    w, used, residuals, settled = _chain_in_arrays(ids, src, dst, s, np.maximum(d, 0) if visits_form else d, damping, rounds, tol, visits_form)
+    return WalkResult(_table(ut, ids, w), None, used, residuals, settled)
+
+
+def walk_two_layer(m: DataFrame, ut: DataFrame, places: DataFrame | None = None, form: str = "collapsed", link_prob: float = 0.85, damping: float = 0.85, visit_weight: float = 1.0, trip_weight: float = 1.0, denominator: str = "degree", far: str = "linked", rounds: int = 50, tol: float | None = None, ignore_users: bool = False, independent_places: bool = False, arrays: int = MOST_LOCAL) -> WalkResult:
     """The unified walk over visits (user_id, loc_id, n, dur_s) and trips by user (user_id, src, dst, n).
 
     ``visit_weight`` < 1 lets stay durations in, ``trip_weight`` < 1 distances (``places`` then has id, x, y). ``form``: one
-    chain over places, or a walk for every user. ``ignore_users`` and ``independent_places`` are the reductions to the walks on one layer.
+    chain over places, or a walk for every user. ``denominator='visits'``: rows need not sum to one, so every round is
+    normalised. ``ignore_users`` and ``independent_places`` are the reductions to the walks on one layer.
     """
+    _check(link_prob=link_prob, damping=damping, visit_weight=visit_weight, trip_weight=trip_weight)
     places = m.select(F.col("loc_id").alias("id")).distinct() if places is None else places
     if ignore_users:
-        return walk_location(ut.groupBy("src", "dst").agg(F.sum("n").alias("n")), places.select("id"), damping, rounds=rounds, tol=tol)
+        return walk_location(ut.groupBy("src", "dst").agg(F.sum("n").alias("n")), places.select("id"), damping, rounds=rounds, tol=tol, arrays=arrays)
     if independent_places:
-        return walk_user_location(m, link_prob, rounds, tol)
+        return walk_user_location(m, link_prob, rounds, tol, arrays=arrays)
+    if arrays > 0:
+        out = _two_layer_in_arrays(m, ut, places, form, link_prob, damping, visit_weight, trip_weight, denominator, far, rounds, tol, arrays)
+        if out is not None:
+            return out
     shares = visitor_shares(m, visit_weight)
-    trips = trip_shares(ut, places, trip_weight, m, denominator)
+    trips = trip_shares(ut, places, trip_weight, m, denominator, far)
     n_users = m.select("user_id").distinct().count()
     if form == "nested":
         return _nested(shares, trips, places, n_users, link_prob, damping, rounds, tol)
     chain, leak = collapsed_chain(shares, trips, places, n_users, link_prob, damping)
-    if denominator == "visits":  # rows need not sum to one; the vector is normalised at the end
+    if denominator == "visits":
         leak = leak.withColumn("d", F.greatest("d", F.lit(0.0)))
-        return _renormalised(_chain_walk(chain, leak, places.select("id"), damping, rounds, tol))
-    return _chain_walk(chain, leak, places.select("id"), damping, rounds, tol)
+    return _chain_walk(chain, leak, places.select("id"), damping, rounds, tol, normalise=denominator == "visits", arrays=0)
 
 
 def walk_two_layer_st(m: DataFrame, ut: DataFrame, places: DataFrame, visit_weight: float = 0.3, trip_weight: float = 0.3, **more) -> WalkResult:
@@ -347,17 +422,36 @@ def walk_two_layer_st(m: DataFrame, ut: DataFrame, places: DataFrame, visit_weig
     return walk_two_layer(m, ut, places, visit_weight=visit_weight, trip_weight=trip_weight, **more)
 
 
-def chain_row_sums(chain: DataFrame, leak: DataFrame, damping: float = 0.85) -> DataFrame:
-    """(id, total): what each row of the whole chain sums to; 1 for a Markov chain."""
-    s = chain.groupBy("src").agg(F.sum("s").alias("s"))
-    return leak.join(s, "src", "left").select(F.col("src").alias("id"), (F.coalesce("s", F.lit(0.0)) + F.col("d") + (1 - damping)).alias("total"))
+def chain_row_sums(shares: DataFrame, trips: DataFrame, chain: DataFrame, leak: DataFrame) -> DataFrame:
+    """(id, visitors, least_trip, most_trip, least_link, leak): what a Markov chain needs of each place.
+
+    Its visitors' shares sum to one, so do the trip shares of every user who has trips from it (the least and the
+    most of those sums), and neither a link nor what goes out evenly is negative.
+    """
+    a = shares.groupBy(F.col("loc_id").alias("id")).agg(F.sum("a").alias("visitors"))
+    q = trips.groupBy("user_id", "src").agg(F.sum("q").alias("q")).groupBy(F.col("src").alias("id")).agg(F.min("q").alias("least_trip"), F.max("q").alias("most_trip"))
+    s = chain.groupBy(F.col("src").alias("id")).agg(F.min("s").alias("least_link"))
+    return a.join(q, "id", "left").join(s, "id", "left").join(leak.select(F.col("src").alias("id"), F.col("d").alias("leak")), "id", "left")
 
 
 def rounded(scores: DataFrame, digits: int = 6) -> DataFrame:
     return scores.select("id", F.round("score", digits).alias("score"))
 
 
-def with_rank(scores: DataFrame, digits: int = 9) -> DataFrame:
-    """Adds ``rank`` by score (rounded, so that sums in another order do not matter), ties by id. For reports: ranks need one total order."""
-    s: Column = F.round("score", digits)
-    return scores.withColumn("rank", F.row_number().over(Window.orderBy(F.desc(s), "id")))
+def with_rank(scores: DataFrame, digits: int = 9, k: int | None = None) -> DataFrame:
+    """Adds ``rank`` by score (rounded, so that sums in another order do not matter), ties by id.
+
+    With ``k`` only the first k are kept, found without a full sort. Beyond ``MOST_IN_ONE_TASK`` places ranks
+    come from ranges of scores that are sorted apart, and the sizes of the ranges before.
+    """
+    order = [F.desc(F.round("score", digits)), F.col("id")]
+    if k is not None:
+        scores = scores.orderBy(*order).limit(k)
+    elif scores.limit(MOST_IN_ONE_TASK + 1).count() > MOST_IN_ONE_TASK:
+        parts = int(scores.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        dealt = cut(scores.repartitionByRange(parts, *order).withColumn("__range", F.spark_partition_id()), "ranges")
+        before = dealt.groupBy("__range").agg(F.count(F.lit(1)).alias("__n"))
+        before = before.select("__range", F.coalesce(F.sum("__n").over(Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__before"))
+        inside = F.row_number().over(Window.partitionBy("__range").orderBy(*order))
+        return dealt.join(F.broadcast(before), "__range").withColumn("rank", (F.col("__before") + inside).cast("int")).drop("__range", "__before")
+    return scores.withColumn("rank", F.row_number().over(Window.orderBy(*order)))

@@ -338,7 +338,7 @@ def rank_durations(spark, d):
     return walks.rounded(walks.rank_by_durations(_graph(spark, d)[0]))
 
 
-HITS = S.alternate(S.graph(), "s", "s", select="SELECT id, round(score / (SELECT sum(score) FROM ranked), 6) AS score FROM ranked").replace("COLL", "raw").replace("COLU", "raw")
+HITS = S.hits(S.graph(), "SELECT id, round(score / (SELECT sum(score) FROM ranked), 6) AS score FROM ranked")
 
 
 @query(HITS)
@@ -418,38 +418,12 @@ def st_full_top10(spark, d):
     return walks.rounded(walks.top_k(_st(spark, d).withColumn("score", F.round("score", 9)), 10))
 
 
-@query(S.with_(S.B, "SELECT DISTINCT loc_id AS id, 1.0::DOUBLE AS total FROM visits"))
-def chain_row_sums(spark, d):
-    m, ut = _graph(spark, d)
-    chain, leak = walks.collapsed_chain(walks.visitor_shares(m), walks.trip_shares(ut), _ids(m), m.select("user_id").distinct().count())
-    return r6(walks.chain_row_sums(chain, leak), "total")
-
-
 def _all_rankings(spark, d, hist=None):
     hist = _visits(spark, d) if hist is None else hist
     hist = cut(hist, "hist")
     return {x: walks.with_rank(context.rank(hist, x, adapters.order_places(spark, d), ROUNDS)) for x in context.METHODS}
 
 
-@query()
-def top10_all_methods(spark, d):
-    out = None
-    for name, r in _all_rankings(spark, d).items():
-        one = r.filter("rank <= 10").select(F.lit(name).alias("method"), "rank", "id", F.round("score", 6).alias("score"))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query()
-def hits_concentration(spark, d):
-    """One user's 200 more visits to a place capture the un-normalised ranking."""
-    v = _visits(spark, d)
-    trap = v.filter("user_id = 1").orderBy("trip_id", "seq").limit(1).withColumn("k", F.explode(F.expr("sequence(1, 200)"))).drop("k")
-    m = graph.user_location_graph(v.unionByName(trap))
-    r = walks.rank_hits(m, 30)
-    return metrics.hits_concentration(walks.with_rank(r.scores), r.users, m)
-
-
 @query()
 def perturbation_shifts(spark, d):
     """How far one more trip of one user moves each ranking of the worked example."""
@@ -507,7 +481,7 @@ def data2_five_users(spark, d):
 CAPPED = S.graph().replace("m AS (SELECT user_id, loc_id, count(*) AS n,", "m AS (SELECT user_id, loc_id, least(count(*), 2) AS n,")
 
 
-@query(S.alternate(CAPPED, "s", "s", select="SELECT id, round(score / (SELECT sum(score) FROM ranked), 6) AS score FROM ranked").replace("COLL", "raw").replace("COLU", "raw"))
+@query(S.hits(CAPPED, "SELECT id, round(score / (SELECT sum(score) FROM ranked), 6) AS score FROM ranked"))
 def data3_capped(spark, d):
     return walks.rounded(walks.rank_hits(graph.cap_visits(_graph(spark, d)[0], 2), ROUNDS).scores)
 
@@ -597,18 +571,6 @@ def annotation_pool(spark, d):
     return metrics.pool_top([walks.with_rank(walks.rank_by_visits(m)), walks.with_rank(walks.rank_by_durations(m))], 50)
 
 
-@query()
-def workload_ranking_quality(spark, d):
-    """Seven methods by precision, average precision and nDCG, against the planted labels."""
-    labels, out = planted_labels(spark, d).persist(), None
-    for name, r in _all_rankings(spark, d, _skewed(spark, d)).items():
-        r = r.persist()
-        for what, df in (("P@20", metrics.precision_at(r, labels, 20)), ("P@50", metrics.precision_at(r, labels, 50)), ("AP", metrics.average_precision(r, labels)), ("nDCG@20", metrics.ndcg_at(r, labels, 20)), ("nDCG@50", metrics.ndcg_at(r, labels, 50))):
-            one = df.select(F.lit(name).alias("method"), F.lit(what).alias("measure"), F.round("value", 4).alias("value"))
-            out = one if out is None else out.unionByName(one)
-    return out
-
-
 # --- relational pieces around the methods ----------------------------------
 
 
@@ -737,10 +699,10 @@ def native_haversine(spark, d):
     return table(spark, d, "supplier").select(s.alias("id"), F.round(geo.haversine(F.lit(57.0), F.lit(9.9), (s % 90).cast("double"), (s % 180).cast("double")), 3).alias("metres"))
 
 
-@query(S.with_(f"{S.graph()}, few AS (SELECT * FROM m WHERE user_id < 200)", "SELECT a.user_id, round(sum(a.n * b.n) / (sqrt(any_value(x.s)) * sqrt(any_value(y.s))), 6) AS sim FROM few a JOIN few b ON b.user_id = a.user_id + 1 AND a.loc_id = b.loc_id JOIN (SELECT user_id, sum(n * n) AS s FROM few GROUP BY 1) x ON x.user_id = a.user_id JOIN (SELECT user_id, sum(n * n) AS s FROM few GROUP BY 1) y ON y.user_id = b.user_id GROUP BY a.user_id"))
+@query(S.with_(f"{S.graph()}, few AS (SELECT * FROM m)", "SELECT a.user_id, round(sum(a.n * b.n) / (sqrt(any_value(x.s)) * sqrt(any_value(y.s))), 6) AS sim FROM few a JOIN few b ON b.user_id = a.user_id + 1 AND a.loc_id = b.loc_id JOIN (SELECT user_id, sum(n * n) AS s FROM few GROUP BY 1) x ON x.user_id = a.user_id JOIN (SELECT user_id, sum(n * n) AS s FROM few GROUP BY 1) y ON y.user_id = b.user_id GROUP BY a.user_id"))
 def sparse_map_cosine(spark, d):
     """Visit vectors of users next to each other in number, as maps."""
-    m = _graph(spark, d)[0].filter("user_id < 200")
+    m = _graph(spark, d)[0]
     maps = m.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("loc_id", "n"))).alias("v"))
     other = maps.select((F.col("user_id") - 1).alias("user_id"), F.col("v").alias("u"))
     return maps.join(other, "user_id").select("user_id", F.round(geo.map_cosine(F.col("v"), F.col("u")), 6).alias("sim")).filter("sim > 0")

@@ -43,9 +43,9 @@ B = """visits AS (SELECT o_custkey AS user_id, l_suppkey AS loc_id, l_orderkey A
   places AS (SELECT s_suppkey AS id, (500000 + (s_suppkey * 7919) % 40009)::DOUBLE AS x, (6300000 + (s_suppkey * 104729) % 40013)::DOUBLE AS y, n_name AS sem, n_regionkey FROM supplier JOIN nation ON s_nationkey = n_nationkey)"""
 
 
-def graph(where: str = "true", source: str = "visits") -> str:
+def graph(where: str = "true", source: str = "visits", base: str = B) -> str:
     """CTEs m, ut, c, ids over some visits."""
-    return f"""{B}, used AS (SELECT * FROM {source} WHERE {where}), m AS (SELECT user_id, loc_id, count(*) AS n, sum(dur_s) AS dur_s FROM used GROUP BY ALL),
+    return f"""{base}, used AS (SELECT * FROM {source} WHERE {where}), m AS (SELECT user_id, loc_id, count(*) AS n, sum(dur_s) AS dur_s FROM used GROUP BY ALL),
   hops AS (SELECT user_id, loc_id AS src, lead(loc_id) OVER (PARTITION BY user_id, trip_id ORDER BY seq) AS dst FROM used),
   ut AS (SELECT user_id, src, dst, count(*) AS n FROM (SELECT user_id, src, dst FROM hops WHERE src <> dst UNION ALL SELECT user_id, dst, src FROM hops WHERE src <> dst) GROUP BY ALL),
   c AS (SELECT src, dst, sum(n) AS n FROM ut GROUP BY ALL), ids AS (SELECT DISTINCT loc_id AS id FROM m)"""
@@ -55,32 +55,33 @@ def with_(ctes: str, body: str) -> str:
     return f"WITH RECURSIVE {ctes} {body}"
 
 
-def alternate(ctes: str, loc: str, user: str, name: str = "id", select: str | None = None) -> str:
-    """Users and places in turn for ROUNDS rounds: ``loc``/``user`` give a half round's value from the summed links ``s``."""
+def alternate(ctes: str, loc: str, user: str, select: str | None = None, rounds: int = ROUNDS, more: str = "") -> str:
+    """Users and places in turn for ``rounds`` rounds: ``loc``/``user`` give a half round's value from the summed links ``s``."""
     return with_(ctes + f""", sizes AS (SELECT count(DISTINCT user_id)::DOUBLE AS mm, count(DISTINCT loc_id)::DOUBLE AS nn FROM m),
   norm AS (SELECT user_id, loc_id, n::DOUBLE AS raw, n / sum(n) OVER (PARTITION BY user_id) AS ar, n / sum(n) OVER (PARTITION BY loc_id) AS ac FROM m),
   w(it, user_id, v) AS (SELECT 0, user_id, 1.0::DOUBLE / (SELECT mm FROM sizes) FROM (SELECT DISTINCT user_id FROM m)
-    UNION ALL SELECT it + 1, user_id, {user} FROM (SELECT any_value(it) AS it, n2.user_id, sum(n2.COLU * l.v) AS s FROM (SELECT any_value(it) AS it, loc_id, {loc} AS v FROM (SELECT any_value(w.it) AS it, n1.loc_id, sum(n1.COLL * w.v) AS s FROM w JOIN norm n1 USING (user_id) WHERE w.it < {ROUNDS} GROUP BY n1.loc_id) GROUP BY loc_id, s) l JOIN norm n2 USING (loc_id) GROUP BY n2.user_id)),
-  last AS (SELECT n1.loc_id, sum(n1.COLL * w.v) AS s FROM w JOIN norm n1 USING (user_id) WHERE w.it = {ROUNDS - 1} GROUP BY n1.loc_id),
-  ranked AS (SELECT loc_id AS id, {loc} AS score FROM last)""", select or "SELECT id, round(score, 6) AS score FROM ranked")
+    UNION ALL SELECT it + 1, user_id, {user} FROM (SELECT any_value(it) AS it, n2.user_id, sum(n2.COLU * l.v) AS s FROM (SELECT any_value(it) AS it, loc_id, {loc} AS v FROM (SELECT any_value(w.it) AS it, n1.loc_id, sum(n1.COLL * w.v) AS s FROM w JOIN norm n1 USING (user_id) WHERE w.it < {rounds} GROUP BY n1.loc_id) GROUP BY loc_id, s) l JOIN norm n2 USING (loc_id) GROUP BY n2.user_id)),
+  last AS (SELECT n1.loc_id, sum(n1.COLL * w.v) AS s FROM w JOIN norm n1 USING (user_id) WHERE w.it = {rounds - 1} GROUP BY n1.loc_id),
+  ranked AS (SELECT loc_id AS id, {loc} AS score FROM last){more}""", select or "SELECT id, round(score, 6) AS score FROM ranked")
 
 
-def chain(ctes: str, links: str, leak: str, damping: float = 0.85) -> str:
-    """CTE ``ranked`` (id, score): ROUNDS rounds of a chain over places from links (src, dst, s) and leak (src, d)."""
+def chain(ctes: str, links: str, leak: str, damping: float = 0.85, rounds: int = ROUNDS) -> str:
+    """CTE ``ranked`` (id, score): ``rounds`` rounds of a chain over places from links (src, dst, s) and leak (src, d)."""
     return f"""{ctes}, links AS ({links}), leak AS ({leak}), nn AS (SELECT count(*)::DOUBLE AS nn FROM ids),
   walk(it, id, v) AS (SELECT 0, id, 1.0::DOUBLE / (SELECT nn FROM nn) FROM ids UNION ALL
     SELECT any_value(it) + 1, id, sum(part) FROM (
-      SELECT it, links.dst AS id, s * v AS part FROM walk JOIN links ON links.src = walk.id WHERE it < {ROUNDS}
-      UNION ALL SELECT x.it, ids.id, (x.d + {1 - damping}) / (SELECT nn FROM nn) FROM (SELECT it, sum(coalesce(d, 0) * v) AS d FROM walk LEFT JOIN leak ON leak.src = walk.id WHERE it < {ROUNDS} GROUP BY it) x, ids) GROUP BY id),
-  ranked AS (SELECT id, v AS score FROM walk WHERE it = {ROUNDS})"""
+      SELECT it, links.dst AS id, s * v AS part FROM walk JOIN links ON links.src = walk.id WHERE it < {rounds}
+      UNION ALL SELECT x.it, ids.id, (x.d + {1 - damping}) / (SELECT nn FROM nn) FROM (SELECT it, sum(coalesce(d, 0) * v) AS d FROM walk LEFT JOIN leak ON leak.src = walk.id WHERE it < {rounds} GROUP BY it) x, ids) GROUP BY id),
+  ranked AS (SELECT id, v AS score FROM walk WHERE it = {rounds})"""
 
 
-def two_layer(ctes: str, visit_weight: float = 1.0, trip_weight: float = 1.0, link: float = 0.85, damping: float = 0.85, extra: str = "") -> str:
-    far = f"""{ctes}, far AS (SELECT ut.*, sqrt((a.x - b.x)**2 + (a.y - b.y)**2) AS h FROM ut JOIN places a ON a.id = src JOIN places b ON b.id = dst),
-  qs AS (SELECT user_id, src, dst, {trip_weight} * n / sum(n) OVER w + {1 - trip_weight} * coalesce(h / nullif(sum(h) OVER w, 0), 1.0 / count(*) OVER w) AS q FROM far WINDOW w AS (PARTITION BY user_id, src)),
+def two_layer(ctes: str, visit_weight: float = 1.0, trip_weight: float = 1.0, link: float = 0.85, damping: float = 0.85, far: str = "linked", rounds: int = ROUNDS) -> str:
+    share = "coalesce(h / nullif(sum(h) OVER w, 0), 1.0 / count(*) OVER w)" if far == "linked" else "coalesce(h / nullif((SELECT sum(sqrt((a.x - b.x)**2 + (a.y - b.y)**2)) FROM places a, places b WHERE a.id = src AND b.id IN (SELECT id FROM ids)), 0), 0)"
+    both = f"""{ctes}, far AS (SELECT ut.*, sqrt((a.x - b.x)**2 + (a.y - b.y)**2) AS h FROM ut JOIN places a ON a.id = src JOIN places b ON b.id = dst),
+  qs AS (SELECT user_id, src, dst, {trip_weight} * n / sum(n) OVER w + {1 - trip_weight} * {share} AS q FROM far WINDOW w AS (PARTITION BY user_id, src)),
   sh AS (SELECT user_id, loc_id, {visit_weight} * n / sum(n) OVER w + {1 - visit_weight} * dur_s / sum(dur_s) OVER w AS a FROM m WINDOW w AS (PARTITION BY loc_id)),
   linked AS (SELECT src, dst, sum({damping} * ({link} * a + {1 - link} / (SELECT count(DISTINCT user_id) FROM m)) * q) AS s FROM qs JOIN sh ON sh.user_id = qs.user_id AND sh.loc_id = src GROUP BY ALL)"""
-    return chain(far, "SELECT * FROM linked", f"SELECT ids.id AS src, {damping} - coalesce(g.s, 0) AS d FROM ids LEFT JOIN (SELECT src, sum(s) AS s FROM linked GROUP BY src) g ON g.src = ids.id", damping)
+    return chain(both, "SELECT * FROM linked", f"SELECT ids.id AS src, {damping} - coalesce(g.s, 0) AS d FROM ids LEFT JOIN (SELECT src, sum(s) AS s FROM linked GROUP BY src) g ON g.src = ids.id", damping, rounds)
 
 
 LOC = "0.85 * s + 0.15 / (SELECT nn FROM sizes)"
@@ -88,12 +89,12 @@ USER = "0.85 * s + 0.15 / (SELECT mm FROM sizes)"
 SCORES = "SELECT id, round(score, 6) AS score FROM ranked"
 
 
-def ul(ctes: str, loc: str = LOC, user: str = USER, select: str | None = None) -> str:
-    return alternate(ctes, loc, user, select=select).replace("COLL", "ar").replace("COLU", "ac")
+def ul(ctes: str, loc: str = LOC, user: str = USER, select: str | None = None, rounds: int = ROUNDS) -> str:
+    return alternate(ctes, loc, user, select, rounds).replace("COLL", "ar").replace("COLU", "ac")
 
 
-def location_chain(ctes: str, weight: str = "n") -> str:
-    return chain(ctes, f"SELECT src, dst, 0.85 * {weight} / sum({weight}) OVER (PARTITION BY src) AS s FROM (SELECT src, dst, n, 1 AS one FROM c)", "SELECT id AS src, 0.85 AS d FROM ids WHERE id NOT IN (SELECT src FROM c)")
+def location_chain(ctes: str, weight: str = "n", rounds: int = ROUNDS) -> str:
+    return chain(ctes, f"SELECT src, dst, 0.85 * {weight} / sum({weight}) OVER (PARTITION BY src) AS s FROM (SELECT src, dst, n, 1 AS one FROM c)", "SELECT id AS src, 0.85 AS d FROM ids WHERE id NOT IN (SELECT src FROM c)", rounds=rounds)
 
 
 def ranked(value: str) -> str:
@@ -107,3 +108,86 @@ SKEW = f"""{B}, used AS (SELECT * FROM visits WHERE (trip_id * 7919 + l_partkey
   j AS (SELECT r.*, label, coalesce(label, -2) > 1.5 AS good FROM r LEFT JOIN labels2 USING (loc_id))"""
 HELD = f"""{B}, held AS (SELECT loc_id, year(o_orderdate) AS annotator, count(DISTINCT user_id) AS u FROM visits WHERE year(o_orderdate) BETWEEN 1998 AND 2001 GROUP BY ALL),
   scores AS (SELECT loc_id, annotator, ntile(5) OVER (PARTITION BY annotator ORDER BY u, loc_id) - 3 AS score FROM held)"""
+
+
+SCORE = "SELECT id, score FROM ranked"
+
+
+def hits(ctes: str, select: str, rounds: int = ROUNDS, more: str = "") -> str:
+    return alternate(ctes, "s", "s", select, rounds, more).replace("COLL", "raw").replace("COLU", "raw")
+
+
+def hubs(ctes: str) -> str:
+    """Scores of the users that the final places of HITS give."""
+    return hits(ctes, "SELECT id, score / (SELECT sum(score) FROM hub) AS score FROM hub", more=", hub AS (SELECT user_id AS id, sum(n * score) AS score FROM m JOIN ranked ON ranked.id = m.loc_id GROUP BY user_id)")
+
+
+def printed(ctes: str, rounds: int = ROUNDS) -> str:
+    return ul(ctes, "(0.85 * s + 0.15 / (SELECT mm FROM sizes)) / (0.85 + 0.15 * (SELECT nn / mm FROM sizes))", "(0.85 * s + 0.15 / (SELECT nn FROM sizes)) / (0.85 + 0.15 * (SELECT mm / nn FROM sizes))", SCORE, rounds)
+
+
+def location_only(ctes: str, rounds: int = ROUNDS) -> str:
+    return ul(ctes, user="s", select=SCORE, rounds=rounds)
+
+
+def method(ctes: str, name: str, select: str | None = None, rounds: int = ROUNDS) -> str:
+    """(id, score) by a method's name, over the CTEs of a graph."""
+    if name in ("visits", "durations"):
+        return with_(ctes, f"SELECT loc_id AS id, sum({'n' if name == 'visits' else 'dur_s'})::DOUBLE AS score FROM m GROUP BY loc_id")
+    if name == "hits":
+        return hits(ctes, select or "SELECT id, score / (SELECT sum(score) FROM ranked) AS score FROM ranked", rounds)
+    if name == "user_location":
+        return ul(ctes, select=SCORE, rounds=rounds)
+    if name == "location":
+        return with_(location_chain(ctes, rounds=rounds), SCORE)
+    return with_(two_layer(ctes, *((0.3, 0.3) if name == "two_layer_st" else (1.0, 1.0)), rounds=rounds), SCORE)
+
+
+def scores_of(base: str, source: str, methods) -> str:
+    """(method, id, score) of some methods over the visits that ``source`` names."""
+    g = graph(source=source, base=base)
+    return " UNION ALL ".join(f"(SELECT '{x}' AS method, id, score FROM ({method(g, x)}))" for x in methods)
+
+
+def ranks(scores: str, by: str = "method") -> str:
+    return f"WITH given AS MATERIALIZED ({scores}) SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY round(score, 9) DESC, id) AS rank FROM given"
+
+
+def quality(scores: str, labels: str, by: str = "method") -> str:
+    """MAP, precision and nDCG of each ranking, over the places it ranks."""
+    ndcg = lambda n: f"round(sum((label + 2) / log2(rank + 1)) FILTER (rank <= {n}) / sum((label + 2) / log2(best + 1)) FILTER (best <= {n}), 6) AS ndcg{n}"
+    return f"""WITH r AS MATERIALIZED ({ranks(scores, by)}), j AS (SELECT r.*, coalesce(label, -2) AS label FROM r LEFT JOIN ({labels}) l ON l.loc_id = r.id),
+  k AS (SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY label DESC, id) AS best, CASE WHEN label > 1.5 THEN row_number() OVER (PARTITION BY {by}, label > 1.5 ORDER BY rank) END AS hit FROM j)
+  SELECT {by}, round(sum(hit / rank) / nullif(count(hit), 0), 6) AS map, round(count(*) FILTER (label > 1.5 AND rank <= 20) / 20, 6) AS p20, round(count(*) FILTER (label > 1.5 AND rank <= 50) / 50, 6) AS p50, {ndcg(20)}, {ndcg(50)} FROM k GROUP BY {by}"""
+
+
+def nested(ctes: str, select: str = SCORES, rounds: int = ROUNDS) -> str:
+    """A walk of its own for every user over their places with trips, then users and places in turn."""
+    return with_(ctes + f""", nn AS (SELECT count(*)::DOUBLE AS nn FROM ids), mm AS (SELECT count(DISTINCT user_id)::DOUBLE AS mm FROM m),
+  qs AS (SELECT user_id, src, dst, n / sum(n) OVER (PARTITION BY user_id, src) AS q FROM ut), sh AS (SELECT user_id, loc_id, n / sum(n) OVER (PARTITION BY loc_id) AS a FROM m),
+  own AS (SELECT DISTINCT user_id, src AS id FROM ut),
+  solo(it, user_id, id, p) AS (SELECT 0, user_id, id, 1.0::DOUBLE / (SELECT nn FROM nn) FROM own UNION ALL
+    SELECT any_value(it) + 1, user_id, id, sum(part) FROM (
+      SELECT it, solo.user_id, qs.dst AS id, 0.85 * q * p AS part FROM solo JOIN qs ON qs.user_id = solo.user_id AND qs.src = solo.id WHERE it < {rounds}
+      UNION ALL SELECT h.it, own.user_id, own.id, (0.85 * (1 - h.held) + 0.15) / (SELECT nn FROM nn) FROM (SELECT it, user_id, sum(p) AS held FROM solo WHERE it < {rounds} GROUP BY it, user_id) h JOIN own USING (user_id)) GROUP BY user_id, id),
+  last AS (SELECT user_id, id, p FROM solo WHERE it = {rounds}),
+  rest AS (SELECT u.user_id, coalesce((1 - h.held) / nullif((SELECT nn FROM nn) - h.k, 0), CASE WHEN h.k IS NULL THEN 1 / (SELECT nn FROM nn) ELSE 0 END) AS t FROM (SELECT DISTINCT user_id FROM m) u LEFT JOIN (SELECT user_id, sum(p) AS held, count(*) AS k FROM last GROUP BY user_id) h USING (user_id)),
+  over_ AS (SELECT last.user_id, last.id, p - t AS e FROM last JOIN rest USING (user_id)),
+  w(it, id, v) AS (SELECT 0, id, 1.0::DOUBLE / (SELECT nn FROM nn) FROM ids UNION ALL
+    SELECT any_value(it) + 1, id, sum(part) FROM (
+      WITH us AS (SELECT it, user_id, sum(part) AS u FROM (SELECT it, user_id, 0.85 * a * v AS part FROM w JOIN sh ON sh.loc_id = w.id WHERE it < {rounds} UNION ALL SELECT x.it, y.user_id, 0.15 / (SELECT mm FROM mm) * x.v FROM (SELECT it, sum(v) AS v FROM w WHERE it < {rounds} GROUP BY it) x, (SELECT DISTINCT user_id FROM m) y) GROUP BY it, user_id)
+      SELECT it, over_.id, e * u AS part FROM us JOIN over_ USING (user_id)
+      UNION ALL SELECT f.it, ids.id, f.t FROM (SELECT it, sum(u * t) AS t FROM us JOIN rest USING (user_id) GROUP BY it) f, ids) GROUP BY id),
+  ranked AS (SELECT id, v AS score FROM w WHERE it = {rounds})""", select)
+
+
+def visits_denominator(ctes: str) -> str:
+    """Trips over visits: rows need not sum to one, and every round is scaled to one."""
+    return with_(ctes + f""", nn AS (SELECT count(*)::DOUBLE AS nn FROM ids), sh AS (SELECT user_id, loc_id, n AS visits, n / sum(n) OVER (PARTITION BY loc_id) AS a FROM m),
+  linked AS (SELECT src, dst, sum(0.85 * (0.85 * a + 0.15 / (SELECT count(DISTINCT user_id) FROM m)) * n / visits) AS s FROM ut JOIN sh ON sh.user_id = ut.user_id AND sh.loc_id = src GROUP BY ALL),
+  leak AS (SELECT ids.id AS src, greatest(0.85 - coalesce(g.s, 0), 0) AS d FROM ids LEFT JOIN (SELECT src, sum(s) AS s FROM linked GROUP BY src) g ON g.src = ids.id),
+  walk(it, id, v) AS (SELECT 0, id, 1.0::DOUBLE / (SELECT nn FROM nn) FROM ids UNION ALL
+    SELECT it, id, v / sum(v) OVER () FROM (SELECT any_value(it) + 1 AS it, id, sum(part) AS v FROM (
+      SELECT it, dst AS id, s * v AS part FROM walk JOIN linked ON linked.src = walk.id WHERE it < {ROUNDS}
+      UNION ALL SELECT x.it, ids.id, (x.d + 0.15) / (SELECT nn FROM nn) FROM (SELECT it, sum(coalesce(d, 0) * v) AS d FROM walk LEFT JOIN leak ON leak.src = walk.id WHERE it < {ROUNDS} GROUP BY it) x, ids) GROUP BY id)),
+  ranked AS (SELECT id, v AS score FROM walk WHERE it = {ROUNDS})""", SCORES)
