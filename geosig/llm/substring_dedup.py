@@ -4,11 +4,12 @@ Every window of 20 words picks one 8-word anchor by its content (the least hash
 among its 13), so two equal windows pick the same anchor at the same place. All
 texts around one anchor are a reference block, indexed by the anchor's hash, and
 blocks are dealt over the tasks. An anchored text, the run of windows that picked
-this anchor, is parsed against its block in the order of documents: a factor
-covers its windows that an earlier text of the block holds too, each told by 48
-bits of its hash besides the 64 of the anchor. Windows at the boundary of a factor
-are looked up like those inside, in every earlier text of the block, and a factor
-has 20 words at least. Together this marks exactly the windows that start earlier elsewhere.
+this anchor, is parsed against its block in the order of documents: where a window
+stands earlier too, a factor starts, with that place as its source, and it is
+extended window by window while the source goes on alike. A factor has 20 words at
+least; at its boundary the next window is looked up anew in the whole block. Windows
+are told by 48 bits of their hash besides the 64 of the anchor. Together factors
+cover exactly the windows that start earlier elsewhere.
 
 A block of a very frequent anchor does not stay whole: each of its windows is a block
 of its own, named by the window's hash, and a task sends the first of equal windows
@@ -30,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from geosig.llm.words import ODD2, Block, as_int64, covered, grams, mix, slices, spread, text_buffers
+from geosig.llm.words import ODD2, Block, as_int64, covered, give_back, grams, mix, slices, spread, text_buffers
 from geosig.session import cut
 
 SPAN, ANCHOR = 20, 8
@@ -167,11 +168,20 @@ def anchored_texts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
     return docs.mapInArrow(pick, ANCHORED)
 
 
-def _factors(texts: DataFrame) -> DataFrame:
-    """Factors of anchored texts against the earlier ones of their block, as word spans [start, end). In: rows by anchor, doc_id, copy, start."""
+FACTOR = "doc_id long, copy int, start int, end int, source_id long, source_copy int, source_start int"
+
+
+def _factors(texts: DataFrame, merge: bool) -> DataFrame:
+    """Factors of anchored texts against the earlier ones of their block. In: rows by anchor, doc_id, copy, start.
+
+    The index of a block tells where each window first stands. A factor starts at a window that an earlier place
+    holds and is extended while the next window first stands next to it there. With ``merge`` the word spans of an
+    anchored text's factors come as one and without sources, which is all that removing them needs.
+    """
+    names = [c.split()[0] for c in FACTOR.split(", ")][: 4 if merge else 7]
 
     def parse(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        of, block = None, np.zeros(0, np.uint64)  # the block that may go on, and its distinct windows
+        of, block, places = None, np.zeros(0, np.uint64), np.zeros((0, 3), np.int64)  # the block that may go on: distinct windows, and where each first stands
         for whole in batches:
             for at in range(0, whole.num_rows, 50_000):
                 batch = whole.slice(at, 50_000)
@@ -185,24 +195,61 @@ def _factors(texts: DataFrame) -> DataFrame:
                 count = np.where(known, 0, many)
                 group = np.concatenate([[0], np.cumsum(anchor[1:] != anchor[:-1])])
                 row = np.repeat(np.arange(len(anchor)), count)
+                place = start[row] + spread(np.zeros(len(count), np.int64), count)
                 goes_on = of == anchor[0]
                 before = block if goes_on else block[:0]
+                n = len(before)
                 key = np.concatenate([before, (group[row].astype(np.uint64) << np.uint64(8 * PRINT)) | h])
                 order = np.argsort(key, kind="stable")
-                again = np.zeros(len(key), bool)
-                again[order[1:]] = key[order[1:]] == key[order[:-1]]
-                hit = np.flatnonzero(again[len(before) :])
+                opens = np.concatenate([[True], key[order[1:]] != key[order[:-1]]]) if len(key) else np.zeros(0, bool)
+                first = np.empty(len(key), np.int64)
+                first[order] = order[np.maximum.accumulate(np.where(opens, np.arange(len(key)), 0))]
+                hit = np.flatnonzero(first[n:] != np.arange(n, len(key)))
                 which = row[hit]
-                place = (start[row] + spread(np.zeros(len(count), np.int64), count))[hit]
-                head = np.flatnonzero(np.diff(which, prepend=-1))
+                if merge:
+                    head = np.flatnonzero(np.diff(which, prepend=-1))
+                else:
+                    stands = np.concatenate([places if goes_on else places[:0], np.stack([doc[row], copy[row], place], 1)])
+                    source = stands[first[n + hit]]
+                    follows = np.zeros(len(hit), bool)
+                    follows[1:] = (which[1:] == which[:-1]) & (place[hit[1:]] == place[hit[:-1]] + 1) & (source[1:, :2] == source[:-1, :2]).all(1) & (source[1:, 2] == source[:-1, 2] + 1)
+                    head = np.flatnonzero(~follows)
                 last = np.append(head[1:], len(which)) - 1 if len(which) else head
-                columns = [np.concatenate(c) for c in ((doc[which[head]], doc[known]), (copy[which[head]], copy[known]), (place[head], start[known]), (place[last] + SPAN, (start + many - 1 + SPAN)[known]))]
-                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(c.astype(np.int32)) for c in columns[1:])], ["doc_id", "copy", "start", "end"])
-                tail = np.unique(h[group[row] == group[-1]])
-                block = np.union1d(before, tail) if goes_on and group[-1] == 0 else tail
+                columns = [np.concatenate(c) for c in ((doc[which[head]], doc[known]), (copy[which[head]], copy[known]), (place[hit[head]], start[known]), (place[hit[last]] + SPAN, (start + many - 1 + SPAN)[known]))]
+                arrays = [pa.array(columns[0], pa.int64()), *(pa.array(c.astype(np.int32)) for c in columns[1:])]
+                if not merge:
+                    none = np.repeat([False, True], [len(head), known.sum()])  # of windows split by hash, the source is where the window went
+                    arrays += [pa.array(np.concatenate([source[head, i], np.zeros(known.sum(), np.int64)]), t, mask=none) for i, t in ((0, pa.int64()), (1, pa.int32()), (2, pa.int32()))]
+                yield pa.RecordBatch.from_arrays(arrays, names)
+                end = group[row] == group[-1]
+                tail, where = np.unique(h[end], return_index=True)
+                stay = np.stack([doc[row[end]], copy[row[end]], place[end]], 1)[where]
+                if goes_on and group[-1] == 0:
+                    new = ~np.isin(tail, block)
+                    block, where = np.concatenate([block, tail[new]]), np.concatenate([places, stay[new]])
+                    by = np.argsort(block, kind="stable")
+                    block, places = block[by], where[by]
+                else:
+                    block, places = tail, stay
                 of = anchor[-1]
+        give_back()
+
+    return texts.mapInArrow(parse, ", ".join(FACTOR.split(", ")[: len(names)]))
+
+
+def _sorted_texts(docs: DataFrame, hot_from: int) -> DataFrame:
+    docs = docs.filter("doc_id is not null")
+    texts = anchored_texts(docs, frequent_anchors(docs, hot_from))
+    return texts.repartition("anchor").sortWithinPartitions("anchor", "doc_id", "copy", "start")
+
 
-    return texts.mapInArrow(parse, "doc_id long, copy int, start int, end int")
+def factors(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
+    """The parse itself: (doc_id, copy, start, end, source_id, source_copy, source_start) of every factor of 20 words or more.
+
+    Words [start, end) of a document stand word for word at source_start of an earlier place. Runs of windows of a very
+    frequent anchor that their own task knew to be repeats have no source.
+    """
+    return _factors(_sorted_texts(numbered(docs), hot_from), False)
 
 
 def duplicate_spans(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
@@ -211,9 +258,7 @@ def duplicate_spans(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
 
 
 def _spans(docs: DataFrame, hot_from: int = HOT_FROM) -> DataFrame:
-    docs = docs.filter("doc_id is not null")
-    texts = anchored_texts(docs, frequent_anchors(docs, hot_from))
-    return _factors(texts.repartition("anchor").sortWithinPartitions("anchor", "doc_id", "copy", "start"))
+    return _factors(_sorted_texts(docs, hot_from), True)
 
 
 RESULT = "doc_id long, n_words long, n_removed long, kept_sha256 string"

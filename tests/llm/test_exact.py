@@ -62,6 +62,31 @@ def test_substring_dedup(corpus, docs_of):
         assert got == want
 
 
+def test_factors_point_at_their_source(corpus, docs_of, spark):
+    """Every factor stands word for word at an earlier place; none can go on there; together they cover every window met before."""
+    docs = docs_of(corpus)
+    was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    results = []
+    for size in (was, "50"):  # blocks that go on over batches have the same factors
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+        results.append(sorted(map(tuple, substring_dedup.factors(docs).collect())))
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", was)
+    assert results[0] == results[1] and len(results[0]) > 50
+    text = [words(t) for t in corpus]
+    covered = set()
+    for doc, _, start, end, source, _, at in results[0]:
+        assert end - start >= 20 and text[doc][start:end] == text[source][at : at + end - start] and (source, at) < (doc, start)
+        covered.update((doc, s) for s in range(start, end - 19))
+    seen, want = set(), set()
+    for d, w in enumerate(text):
+        for s in range(len(w) - 19):
+            k = tuple(w[s : s + 20])
+            if k in seen:
+                want.add((d, s))
+            seen.add(k)
+    assert covered == want
+
+
 def test_substring_dedup_of_repeated_rows(spark):
     """Of equal rows one keeps its text; rows of one doc_id with other texts keep theirs."""
     long, other = (" ".join(f"{c}{i}" for i in range(45)) for c in "ab")
