@@ -5,7 +5,9 @@ enforced); the model is a vector of fixed length, so what reaches the tasks is
 bounded whatever the table to be judged holds.
 
 A null url, or one without ``://``, has empty host and path and is judged by the
-model on an empty feature set, that is by its intercept. Repeated rows repeat.
+model on an empty feature set, that is by its intercept. Repeated rows repeat, a null
+page_id stays null, no pages give no rows, and without labelled rows every score is
+one half. A url of any length is one row; its n-grams are a set of bounded numbers.
 """
 
 from __future__ import annotations
@@ -31,22 +33,32 @@ RULES = (
     ("com", "/de/", "block"),
 )
 
-#: Fixed words that make up the hosts of the built-in labelled table.
-BLOCKED_WORDS = ("spam", "farm", "cheap", "pills", "casino", "win", "adult", "xxx", "ads", "track", "free", "bets", "poker", "loans", "viagra", "click", "banner", "popup", "bonus", "hot")
-ALLOWED_WORDS = ("news", "school", "library", "garden", "science", "music", "travel", "kitchen", "history", "weather", "museum", "market", "forum", "health", "river", "mountain", "language", "notes", "journal", "studio")
+#: Fixed words of the built-in labelled table, by what hosts of the kind usually deal in.
+BLOCKED_WORDS = (
+    "bingo", "jackpot", "roulette", "wager", "lottery", "slots", "betting", "casino",
+    "pharmacy", "tablets", "meds", "steroid", "dosage", "pills", "slimming", "nutra",
+    "erotic", "escort", "nude", "webcam", "adult", "dating", "fetish", "hookup",
+    "adserver", "popup", "banner", "tracker", "clicks", "sponsor", "affiliate", "ads",
+    "spam", "bulk", "cheap", "replica", "payday", "loans", "miracle", "giveaway",
+)
+ALLOWED_WORDS = (
+    "school", "library", "museum", "history", "science", "physics", "college", "lecture",
+    "garden", "kitchen", "recipes", "weather", "travel", "railway", "mountain", "river",
+    "news", "journal", "gazette", "weekly", "radio", "theatre", "music", "cinema",
+    "council", "health", "clinic", "parish", "charity", "police", "transport", "harbour",
+    "forum", "wiki", "notes", "studio", "bakery", "carpentry", "software", "language",
+)
 
 
-def labelled_urls(spark: SparkSession) -> DataFrame:
-    """A small labelled table (url, blocked): hyphenated hosts of either word list, plain hosts of the second, usual paths."""
+def labelled_urls(spark: SparkSession, blocked: tuple[str, ...] = BLOCKED_WORDS, allowed: tuple[str, ...] = ALLOWED_WORDS) -> DataFrame:
+    """A small labelled table (url, blocked). Hosts of both labels have one word or two, with a hyphen or without, and the same paths, so only words tell them apart."""
     rows = []
-    for i, bad in enumerate(BLOCKED_WORDS):
-        for j, other in enumerate(BLOCKED_WORDS):
-            if i != j:
-                rows.append((f"http://{'www.' * (j % 2)}{bad}-{other}.example.{('com', 'net', 'org')[(i + j) % 3]}/{('en', 'fr', 'de', 'es')[j % 4]}/{37 * i + j}", 1))
-    for i, good in enumerate(ALLOWED_WORDS):
-        for j, other in enumerate(ALLOWED_WORDS):
-            host = good + ("" if i == j else other[: 3 + j % 4])
-            rows.append((f"http://{('', 'www.', 'm.', 'blog.')[j % 4]}{host}.example.{('com', 'net', 'org')[(i + j) % 3]}/{('en', 'fr', 'de', 'es')[i % 4]}/{41 * i + j}", 0))
+    for label, words in ((1, blocked), (0, allowed)):
+        for i, word in enumerate(words):
+            for j, other in enumerate(words):
+                if (i + 2 * j) % 3 == 0 or i == j:
+                    host = word if i == j else f"{word}{'-' * ((i + j) % 2)}{other}"
+                    rows.append((f"http://{('', 'www.', 'm.', 'blog.')[(i * j + j) % 4]}{host}.example.{('com', 'net', 'org')[(i + j) % 3]}/{('en', 'fr', 'de', 'es')[(i + 3 * j) % 4]}/{37 * i + j}", label))
     return spark.createDataFrame(rows, "url string, blocked int")
 
 

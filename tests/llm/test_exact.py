@@ -234,6 +234,19 @@ def test_packed_files(odd_texts, docs_of, tmp_path):
     assert packed_ids.packed_ids(docs.limit(0), PATH).count() == 0
 
 
+def test_url_model_is_logistic_regression(spark):
+    """Features by hand; the gradient at the end is small; hosts with a held-out word beside known ones are mostly told, wholly unseen words are not."""
+    import zlib as z
+
+    want = {z.crc32(f"{k}{t[i : i + n]}".encode()) % 512 for k, t in (("h", "^a.b$"), ("p", "^/cd$")) for n in (3, 4, 5) for i in range(len(t) - n + 1)}
+    assert set(url_filter.features("a.b", "/cd", 512).tolist()) == want and not len(url_filter.features("", "", 512))
+    B, A = url_filter.BLOCKED_WORDS, url_filter.ALLOWED_WORDS
+    model = url_filter.train(url_filter.labelled_urls(spark, B[::2] + B[1::4], A[::2] + A[1::4]))
+    held = [(x, y, 1) for x, y in zip(B[3::4], B[::4])] + [(x, y, 0) for x, y in zip(A[3::4], A[::4])]
+    assert sum((model.score(f"{x}-{y}.example.net", "/en/5") >= 0.5) == bool(label) for x, y, label in held) >= 0.85 * len(held)
+    assert url_filter.train(spark.createDataFrame([], "url string, blocked int")).score("a.b", "/") == 0.5
+
+
 def test_null_ids_are_kept(spark):
     """Packed before all others, and counted without a component."""
     rows = [(5, "five words are in here"), (None, "no id at all here"), (-3, ""), (None, None), (7, "Five words ARE in here"), (0, "zero")]

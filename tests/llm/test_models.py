@@ -1,10 +1,14 @@
 """Operators that learn, by held-out accuracy and defined odd cases; mixing against SQL; the pipeline's stages."""
 
+import math
+import random
+from collections import Counter
+
 import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from geosig.llm import language_id, mixing, quality_model, queries
+from geosig.llm import language_id, mixing, quality_model, quality_rules, queries
 
 SF = "/root/testdata/sf0.01"
 
@@ -29,6 +33,31 @@ def test_language_id(spark, docs_of, odd_texts):
     assert {r["lang_pred"] for r in language_id.identify(docs_of(["abc"]), {}).collect()} == {"und"}
 
 
+def test_language_id_is_the_plain_method(spark, docs_of):
+    """Profiles and out-of-place distances counted with dictionaries give the same prediction and score."""
+    rows = [(t, g) for t, g in (("the old cat and the old dog sat there all day", "en"), ("der alte Hund und die alte Katze lagen dort", "de"), ("le vieux chat et le vieux chien dorment la", "fr"))] * 2
+    rng = random.Random(2)
+    texts = [" ".join(rng.sample(rows[i % 3][0].split(), 5)) + (" Ünder 12" if i % 2 else "!") for i in range(12)]
+
+    def ranks(some, top):
+        n = Counter()
+        for text in some:
+            for word in "".join(c if c.isalpha() else " " for c in text.lower()).split():
+                marked = "\x01" + word + "\x01"
+                n.update(g for k in (1, 2, 3, 4) for i in range(len(marked) - k + 1) if (g := marked[i : i + k]) != "\x01")
+        code = lambda g: sum(ord(c) << 16 * (len(g) - 1 - i) for i, c in enumerate(g))
+        return [g for g, _ in sorted(n.items(), key=lambda x: (-x[1], code(x[0])))][:top]
+
+    docs = docs_of([t for t, _ in rows], [g for _, g in rows])
+    known = {g: ranks([t for t, x in rows if x == g], 60) for g in ("de", "en", "fr")}
+    got = language_id.identify(docs_of(texts), language_id.train_profiles(docs, 60), 60).orderBy("doc_id").collect()
+    for text, r in zip(texts, got, strict=True):
+        mine = ranks([text], 60)
+        away = {g: sum(abs(i - p.index(x)) if x in p else 60 for i, x in enumerate(mine)) for g, p in known.items()}
+        best = min(away, key=lambda g: (away[g], g))
+        assert r["lang_pred"] == best and r["score"] == pytest.approx(1 - away[best] / (60 * len(mine)))
+
+
 def test_quality_model(spark, docs_of, odd_texts):
     docs, labels = spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet")
     rows = quality_model.classify(docs, labels).join(labels, "doc_id").groupBy("quality").agg(F.avg(F.col("kept").cast("int")).alias("kept"))
@@ -64,6 +93,37 @@ def test_probabilities_sum_to_one(spark):
     assert total == pytest.approx(1)
 
 
+def test_distribution_rules_are_the_plain_method(spark, docs_of):
+    """References and both distances with dictionaries; the same whatever the partitions; no word of the limit's share is lost."""
+    rng = random.Random(8)
+    langs = ["en", "de", None]
+    texts = [" ".join(rng.choice(["alpha", "Beta", "gamma", "x1", "Ünd", "zeta!"]) + (f" w{rng.randrange(400)}," if rng.random() < 0.5 else "") for _ in range(rng.randrange(45, 120))) for _ in range(40)]
+    docs = docs_of(texts, [langs[i % 3] for i in range(40)])
+    kind = lambda c: 8 if ord(c) > 127 else 0 if c.islower() else 1 if c.isupper() else 2 if c.isdigit() else 3 if c in " \t" else 4 if c in "\r\n" else 5 if c in ".,;:" else 6 if c in "!?'\"()-" else 7 if 32 < ord(c) < 127 else 9
+    word = lambda t: "".join(c.lower() if "A" <= c <= "Z" else c if c.isascii() and c.isalnum() or ord(c) > 127 else " " for c in t).split()
+
+    def distance(p, q):
+        p, q = ({k: v / sum(x.values()) for k, v in x.items()} for x in (p, q))
+        m = {k: (p.get(k, 0) + q.get(k, 0)) / 2 for k in p | q}
+        part = lambda x: sum(v * math.log2(v / m[k]) for k, v in x.items() if v)
+        return math.sqrt(max((part(p) + part(q)) / 2, 0))
+
+    known = {}
+    for lang in ("en", "de", ""):
+        mine = [t for i, t in enumerate(texts) if lang in ("", langs[i % 3])]
+        n = Counter(w for t in mine for w in word(t))
+        common = {w for w, k in n.items() if k >= quality_rules.COMMON * sum(n.values())}
+        known[lang] = Counter(kind(c) for t in mine for c in t), common, Counter(w if w in common else "" for t in mine for w in word(t))
+    for parts in (1, 13):
+        for r in quality_rules.quality_rules(docs.repartition(parts)).collect():
+            chars, common, words_ = known[langs[r["doc_id"] % 3] or ""]
+            t = texts[r["doc_id"]]
+            assert r["char_distance"] == pytest.approx(distance(Counter(map(kind, t)), chars), abs=1e-9)
+            assert r["word_distance"] == pytest.approx(distance(Counter(w if w in common else "" for w in word(t)), words_), abs=1e-9)
+    thin = docs_of([" ".join([f"u{i}x{k}" for k in range(60)] + (["rare"] if i % 6 == 0 else [])) for i in range(600)], ["en"] * 600)
+    assert all(len(quality_rules.references(thin.repartition(n)).words["en"][0]) == 1 for n in (1, 50))
+
+
 def test_mixing(spark, duck, docs_of, odd_texts):
     got = mixing.mix_sources(spark.read.parquet(f"{SF}/documents.parquet")).toPandas().sort_values("doc_id").reset_index(drop=True)
     want = duck.sql(mixing.mix_sql()).df().sort_values("doc_id").reset_index(drop=True)
