@@ -5,6 +5,7 @@ import random
 from collections import Counter
 
 import duckdb
+from geosig import _tokenizer_assets as P
 import pytest
 from pyspark.sql import functions as F
 
@@ -56,6 +57,35 @@ def test_language_id_is_the_plain_method(spark, docs_of):
         away = {g: sum(abs(i - p.index(x)) if x in p else 60 for i, x in enumerate(mine)) for g, p in known.items()}
         best = min(away, key=lambda g: (away[g], g))
         assert r["lang_pred"] == best and r["score"] == pytest.approx(1 - away[best] / (60 * len(mine)))
+    gothic, low = "\U00010330\U00010331\U00010332", "\u0330\u0331\u0332abc"  # the same last 16 bits
+    assert not set(language_id.gram_codes(language_id.marked_letters(gothic)).tolist()) & set(language_id.gram_codes(language_id.marked_letters(chr(0x0391) + low)).tolist())
+
+
+ODD_IDS = [(None, "some words of text that repeat and repeat"), (None, None), (3, "some words of text that repeat and repeat"), (3, "some words of text that repeat and repeat"), (3, ""), (4, None)]
+
+
+@pytest.mark.parametrize("name", ["op1", "op2", "op3", "op5", "op6", "op7", "op9", "op10"])
+def test_odd_ids_repeated_rows_and_empty_tables(spark, name):
+    """One row a row, null and repeated ids and all; none of none."""
+    from geosig.llm import decontaminate, edit_counts, jaccard_join, substring_dedup
+
+    kind = "doc_id long, text string, lang string, source string, doc_id_ long, n_words long"
+    docs = spark.createDataFrame([(i, t, "en", "s1", 1, 2) for i, t in ODD_IDS], kind).repartition(2)
+    labels = spark.createDataFrame([(3, 1, 0), (3, 1, 0), (None, 1, 0)], "doc_id long, quality int, toxic int")
+    items = spark.createDataFrame([("a", "words of text that"), (None, None)], "item_id string, text string")
+    run = {
+        "op1": lambda d: language_id.identify(d, language_id.train_profiles(d)),
+        "op2": lambda d: quality_model.classify(d, labels),
+        "op3": substring_dedup.remove_repeats,
+        "op5": jaccard_join.jaccard_components,
+        "op6": quality_rules.quality_rules,
+        "op7": lambda d: mixing.mix_sources(d, mixing.Mixture(percent=400, max_epochs=1)),
+        "op9": lambda d: edit_counts.apply_edits(edit_counts.build_trees(d.select("doc_id", "text", edit_counts.revision()), P.path("byte_bpe_50k.json"), P.PATTERN), P.path("byte_bpe_50k.json"), P.PATTERN),
+        "op10": lambda d: decontaminate.contamination(d, items),
+    }[name]
+    got = sorted(str(r["doc_id"]) for r in run(docs).collect())
+    assert got == (["3", "3", "None"] if name == "op7" else ["3", "3", "3", "4", "None", "None"])
+    assert run(docs.limit(0)).count() == 0
 
 
 def test_quality_model(spark, docs_of, odd_texts):
@@ -69,6 +99,14 @@ def test_quality_model(spark, docs_of, odd_texts):
     was, quality_model.MOST_TRUSTED_SENT = quality_model.MOST_TRUSTED_SENT, 0
     assert {r["doc_id"]: r["kept"] for r in quality_model.classify(docs, labels).collect()} == joined
     quality_model.MOST_TRUSTED_SENT = was
+    # models in passes of few n-grams, each over its languages' documents, judge as all at once
+    rows, sent = quality_model.with_trust(docs, labels)
+    table, passes = quality_model.surprisal_tables(rows, sent, 1000)
+    assert len(passes) == 5 and passes[-1] == [""]
+    apart = quality_model.scores(rows, sent, (table, passes))
+    whole = quality_model.scores(rows, sent, (table, [[x for p in passes for x in p]]))
+    key = lambda df: sorted((r["doc_id"], r["model"], r["n_grams"], round(r["surprisal"], 6)) for r in df.collect())
+    assert key(apart) == key(whole)
     good = quality_model.keep_good(docs, labels)
     assert good.columns == docs.columns and {r["doc_id"] for r in good.select("doc_id").collect()} == {d for d, k in joined.items() if k}
 
