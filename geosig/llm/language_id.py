@@ -5,12 +5,13 @@ frequent first; a document gets one of its own, and the language with the least
 out-of-place distance (how far each n-gram's rank lies from its rank there, a
 fixed cost if it is missing) is the prediction. N-grams of one to four
 characters are those of lower-cased words, letters only, with a mark at both
-ends; four code points cut to 16 bits make one integer, so counting is sorting.
+ends; four codes of 16 bits make one integer, so counting is sorting.
 Profiles come from all training rows, through counts that are summed before they
 are dealt; what remains, ``top`` n-grams a language, is small by its parameters.
 
 A null text, or one without a letter, is ``und`` with score 0. Ties between
 languages go to the first in order, ties between n-grams to the lower integer. Without training rows everything is ``und``.
+Rows are judged one by one: repeated rows repeat, a null doc_id stays null, no rows give none; a very long text counts whole.
 """
 
 from __future__ import annotations
@@ -23,7 +24,6 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 TOP = 400
-MAX_LANGUAGES = 500
 MARK = 1  # stands for both ends of a word
 _LETTERS: list[np.ndarray] = []
 
@@ -41,7 +41,8 @@ def marked_letters(text: str) -> np.ndarray:
     if not letter.any():
         return np.zeros(0, np.int64)
     out = np.full(len(points) + 2, MARK, np.int64)
-    out[1:-1][letter] = points[letter]
+    # letters beyond 16 bits take codes that no letter has, so they never pass for another script's
+    out[1:-1][letter] = np.where(points < 0x10000, points, 0xE000 + points % 6400)[letter]
     keep = np.ones(len(out), bool)
     keep[1:] = (out[1:] != MARK) | (out[:-1] != MARK)
     return out[keep]
@@ -49,7 +50,6 @@ def marked_letters(text: str) -> np.ndarray:
 
 def gram_codes(marked: np.ndarray) -> np.ndarray:
     """All n-grams of one to four characters that lie in one marked word."""
-    marked = marked & 0xFFFF
     two = marked[:-1] << 16 | marked[1:]
     inner = marked[1:-1] != MARK
     three = two[:-1] << 16 | marked[2:]
@@ -85,9 +85,7 @@ def train_profiles(docs: DataFrame, top: int = TOP, flush: int = 4_000_000) -> d
     order = [F.desc("n"), "gram"]
     thin = counts.withColumn("r", F.row_number().over(Window.partitionBy("lang", "part").orderBy(*order))).filter(F.col("r") <= top)
     best = thin.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(*order))).filter(F.col("r") <= top)
-    rows = best.select("lang", "r", "gram").limit(top * MAX_LANGUAGES + 1).collect()
-    if len(rows) > top * MAX_LANGUAGES:
-        raise ValueError(f"over {MAX_LANGUAGES} languages")
+    rows = best.select("lang", "r", "gram").collect()  # ``top`` a language
     profiles: dict[str, list[int]] = {}
     for lang, _, gram in sorted(map(tuple, rows)):
         profiles.setdefault(lang, []).append(gram)
