@@ -38,8 +38,8 @@ from geosig.session import cut, release
 
 SIZE, PERCENT = 5, 80
 #: Frequent shingles whose counts are sent to the tasks; the order of others comes from the counts of their cell.
-MOST_RANKED = 400_000
-RANK_FROM = 24
+MOST_RANKED = 1_000_000
+RANK_FROM = 6
 #: Cells that shingles are counted in by hash, and how far above the mean cell a frequent one is.
 CELLS, PARTS, CROWDED = 1 << 16, 64, 8
 #: Rows of a frequent shingle are dealt over as many tasks as its count holds this number.
@@ -184,7 +184,9 @@ def shingle_sets(docs: DataFrame, order: Order, size: int = SIZE, percent: int =
     return docs.mapInArrow(make, SETS)
 
 
-LIST = "token long, g long, n int, pos int"
+LIST = "token long, g long, n int, pos int, many int"
+#: Shingles of a group, by their hash, that take part in rounds: about this part of a fifth of them.
+IN_ROUNDS = 80
 #: Rows of one list that a task holds to judge them; those of a longer list pass unjudged.
 MOST_HELD = 200_000
 
@@ -219,9 +221,9 @@ def may_pair(token: np.ndarray, n: np.ndarray, pos: np.ndarray, percent: int) ->
 
 
 def shared_lists(made: DataFrame, order: Order, percent: int = PERCENT) -> DataFrame:
-    """(token, g, n, pos): prefix shingles of groups, without rows that cannot be the first shared shingle of any pair. One exchange.
+    """(token, g, n, pos, many): prefix shingles of groups, without rows that cannot be the first shared shingle of any pair. One exchange.
 
-    A task sends the prefix of a group once. Rows of a shingle known to be frequent are
+    Rows with a null token tell in ``many`` how many prefix shingles of a group a task found in other groups too. A task sends the prefix of a group once. Rows of a shingle known to be frequent are
     dealt over several tasks and pass unjudged.
     """
 
@@ -249,14 +251,30 @@ def shared_lists(made: DataFrame, order: Order, percent: int = PERCENT) -> DataF
     def shared(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, passing = np.zeros((0, 5), np.int64), None  # rows of the list that may go on; the last row of one that passes unjudged
 
-        def out(rows: np.ndarray) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(rows[:, 0]), pa.array(rows[:, 1]), pa.array(rows[:, 2].astype(np.int32)), pa.array(rows[:, 3].astype(np.int32))], ["token", "g", "n", "pos"])
+        counted: list[np.ndarray] = []
+
+        def out(rows: np.ndarray, count: bool = True) -> pa.RecordBatch:
+            if count:
+                counted.append(rows[:, 1])
+            return pa.RecordBatch.from_arrays([pa.array(rows[:, 0]), pa.array(rows[:, 1]), pa.array(rows[:, 2].astype(np.int32)), pa.array(rows[:, 3].astype(np.int32)), pa.nulls(len(rows), pa.int32())], ["token", "g", "n", "pos", "many"])
+
+        def counts() -> Iterator[pa.RecordBatch]:
+            if counted:
+                g, n = np.unique(np.concatenate(counted), return_counts=True)
+                none = pa.nulls(len(g), pa.int32())
+                yield pa.RecordBatch.from_arrays([pa.nulls(len(g), pa.int64()), pa.array(g), none, none, pa.array(n.astype(np.int32))], ["token", "g", "n", "pos", "many"])
+                counted.clear()
 
         def judged(rows: np.ndarray) -> pa.RecordBatch:
+            alone = np.ones(len(rows), bool)
+            same = (rows[1:, [0, 4]] == rows[:-1, [0, 4]]).all(1)
+            alone[1:] &= ~same
+            alone[:-1] &= ~same
+            counted.append(rows[~alone | (rows[:, 4] > 0), 1])
             keep = rows[:, 4] > 0
             plain = np.flatnonzero(~keep)
             keep[plain] = may_pair(*rows[plain][:, [0, 2, 3]].T, percent)
-            return out(rows[keep])
+            return out(rows[keep], False)
 
         for batch in batches:
             if not batch.num_rows:
@@ -282,11 +300,14 @@ def shared_lists(made: DataFrame, order: Order, percent: int = PERCENT) -> DataF
             if len(held) > MOST_HELD or held[0, 4] > 0:
                 yield out(held)
                 passing, held = held[-1], held[:0]
+            if sum(map(len, counted)) > 2_000_000:
+                yield from counts()
         if len(held):
             yield judged(held)
+        yield from counts()
         give_back()
 
-    tokens = made.filter("n > 0").select("g", "n", "prefix").mapInArrow(explode, LIST + ", dealt int")
+    tokens = made.filter("n > 0").select("g", "n", "prefix").mapInArrow(explode, "token long, g long, n int, pos int, dealt int")
     dealt = tokens.repartition(int(made.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token", "dealt").sortWithinPartitions("token", "dealt", "g")
     return dealt.mapInArrow(shared, LIST)
 
@@ -306,6 +327,15 @@ def _may_pair(n1: str, pos1: str, n2: str, pos2: str, percent: int):
     return _fits(n1, n2, percent) & (F.col(pos1) <= F.col(n1) - need) & (F.col(pos2) <= F.col(n2) - need)
 
 
+def _enough(n1: str, many1: str, n2: str, many2: str, percent: int):
+    """Whether both share enough prefix shingles with others at all.
+
+    Where two sets share ``need``, the prefix that ends first in the order has need - (n - its length) of its shingles in the other prefix.
+    """
+    beyond = F.expr(f"greatest((cast({percent} as bigint) * {n1} + 99) div 100, (cast({percent} as bigint) * {n2} + 99) div 100) - 1")
+    return F.least(many1, many2) >= _reach(n1, n2, percent) - beyond
+
+
 def _close(pairs: DataFrame, bits: DataFrame, percent: int) -> DataFrame:
     """``pairs`` (a, b, ...) of members that the parities leave open, with ``differ``: at least so many shingles are of one set only.
 
@@ -371,8 +401,10 @@ def _rounds(live: DataFrame, nodes: DataFrame, inside: DataFrame, bits: DataFram
 
     What rounds leave is paired in the end, so when they stop changes no result.
 
-    ``nodes``: g and its first member, which stands for the group.
+    ``nodes``: g and its first member, which stands for the group. Near copies share most of their shingles, so rounds go by a part
+    of them, the same in all groups and larger in small ones.
     """
+    live = cut(live.filter(F.col("token").bitwiseAND(0xFFFF) * F.col("n") < 65536 * IN_ROUNDS), "in_rounds")
     first, parts, tried, turn, found = nodes, [], None, 0, 0
     nodes = nodes.withColumn("component", F.col("first"))
     while True:
@@ -402,7 +434,7 @@ def _rounds(live: DataFrame, nodes: DataFrame, inside: DataFrame, bits: DataFram
         release(rows)
         found += (new := held.count())
         if ENOUGH * new <= found:
-            release(nodes)
+            release(nodes, live, chosen)
             return links
         before, tried = tried, chosen if tried is None else cut(tried.union(chosen), "tried")
         now = cut(_labels(links, first, "first"), "nodes")
@@ -429,8 +461,9 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     klass = F.floor(F.log("n") / float(np.log(100 / percent) + 1e-12)).cast("int")
     bare = cut(shared_lists(made, order, percent), "lists")
     # how much of a group's prefix others share: what most share is central
-    share = bare.groupBy("g").agg((F.count(F.lit(1)) / F.first("n")).cast("float").alias("share"))
-    live = cut(bare.join(share, "g").withColumn("klass", klass), "live")
+    many = bare.filter("token is null").groupBy("g").agg(F.sum("many").cast("int").alias("many"))
+    live = bare.filter("token is not null").drop("many").join(many, "g").withColumn("share", (F.col("many") / F.col("n")).cast("float")).withColumn("klass", klass)
+    live = cut(live, "live")
     release(bare)
     nodes = cut(live.select("g").distinct().join(first, "g"), "nodes")
     inside = members.join(first, "g").filter("member <> first").select(F.col("first").alias("a"), F.col("member").alias("b"))
@@ -445,11 +478,11 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     # then: groups that share a list, may stand in a pair and are not of one component
     placed = cut(_labels(links, members.select("member", "g"), "member"), "placed")
     of_group = placed.groupBy("g").agg(F.min("component").alias("low"), F.max("component").alias("high"))
-    apart = live.select("token", "g", "n", "pos").join(of_group, "g")
+    apart = live.select("token", "g", "n", "pos", "many").join(of_group, "g")
     mixed = apart.groupBy("token").agg(F.min("low").alias("least"), F.max("high").alias("most")).filter("least <> most").select("token")
-    rows = cut(apart.join(mixed, "token").select("token", "g", "n", "pos", "low", "high"), "apart")
-    x, y = rows.toDF("token", "x", "n1", "pos1", "low1", "high1"), rows.toDF("token", "y", "n2", "pos2", "low2", "high2")
-    met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_may_pair("n1", "pos1", "n2", "pos2", percent))
+    rows = cut(apart.join(mixed, "token").select("token", "g", "n", "pos", "many", "low", "high"), "apart")
+    x, y = rows.toDF("token", "x", "n1", "pos1", "many1", "low1", "high1"), rows.toDF("token", "y", "n2", "pos2", "many2", "low2", "high2")
+    met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_may_pair("n1", "pos1", "n2", "pos2", percent) & _enough("n1", "many1", "n2", "many2", percent))
     split = of_group.filter("low <> high").select(F.col("g").alias("x"), F.col("g").alias("y"))
     m1, m2 = placed.toDF("a", "x", "c1"), placed.toDF("b", "y", "c2")
     across = met.select("x", "y").distinct().union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2")

@@ -8,6 +8,7 @@ from collections import Counter
 import numpy as np
 from geosig import _tokenizer_assets as P
 import pytest
+from pyspark.sql import functions as F
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
@@ -135,7 +136,10 @@ def test_shared_lists_over_batch_edges(spark, docs_of):
     was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
     order = jaccard_join.Order(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(jaccard_join.CELLS, np.int64))
-    got = [(r["token"], r["g"]) for r in jaccard_join.shared_lists(made, order).collect()]
+    made_lists = jaccard_join.shared_lists(made, order)
+    got = [(r["token"], r["g"]) for r in made_lists.filter("token is not null").collect()]
+    many = {r["g"]: r["many"] for r in made_lists.filter("token is null").groupBy("g").agg(F.sum("many").alias("many")).collect()}
+    assert many == {g: sum(x == g for _, x in want) for g in {x for _, x in want}}
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", was)
     assert len(got) == len(set(got)) and set(got) == want
 
