@@ -64,3 +64,22 @@ def register(spark: SparkSession) -> None:
 
     spark.udf.register("gs_haversine", gs_haversine)
     spark.udtf.register("gs_cells", Cells)
+
+
+def mean_functions():
+    """Grouped-aggregate functions: geometric and harmonic mean of positive values (null without any)."""
+    import numpy as np
+    import pandas as pd
+    from pyspark.sql.functions import pandas_udf
+
+    @pandas_udf("double")
+    def geometric(x: pd.Series) -> float:
+        x = x[x > 0]
+        return float(np.exp(np.log(x).mean())) if len(x) else None
+
+    @pandas_udf("double")
+    def harmonic(x: pd.Series) -> float:
+        x = x[x > 0]
+        return float(len(x) / (1 / x).sum()) if len(x) else None
+
+    return geometric, harmonic

@@ -265,7 +265,8 @@ def workload_density_refined(spark, d):
 
 @query()
 def workload_kmeans_refined(spark, d):
-    return _quality(spark, d, clustering.cluster_kmeans(_stays(spark, d), 460, "random", max_iter=10), "kmeans")
+    k = _stays(spark, d).join(adapters.planted_places(spark, d), "gid").select("truth").distinct().count()
+    return _quality(spark, d, clustering.cluster_kmeans(_stays(spark, d), max(k, 2), "random", max_iter=10), "kmeans")
 
 
 # --- histories and graphs --------------------------------------------------
@@ -435,22 +436,6 @@ def perturbation_shifts(spark, d):
     return out
 
 
-@query()
-def parameter_sweep(spark, d):
-    """Overlap of the first 20 with the default's as each parameter moves."""
-    m, ut = _graph(spark, d)
-    m, ut = m.persist(), ut.persist()
-    p = _coords(spark, d, m).persist()
-    base = walks.with_rank(walks.walk_two_layer_st(m, ut, p, rounds=ROUNDS).scores).persist()
-    out = None
-    for name in ("link_prob", "damping", "visit_weight", "trip_weight"):
-        for x in (0.1, 0.5, 0.9):
-            r = walks.with_rank(walks.walk_two_layer_st(m, ut, p, **({"rounds": ROUNDS, name: x})).scores)
-            one = metrics.rank_agreement(r, base).select(F.lit(name).alias("parameter"), F.lit(x).alias("value"), F.round("tau", 4).alias("tau"), F.round("overlap", 4).alias("overlap"))
-            out = one if out is None else out.unionByName(one)
-    return out
-
-
 # --- data sets and contexts ------------------------------------------------
 
 
@@ -642,9 +627,11 @@ def turn_transitions(spark, d):
     return c.filter("dst is not null").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query()
+@query(S.with_(S.B, "SELECT loc_id, count(DISTINCT user_id) AS users, true AS near FROM visits GROUP BY loc_id"))
 def approx_visitors(spark, d):
-    return _visits(spark, d).groupBy("loc_id").agg(F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("users"))
+    """Distinct visitors, and whether a mergeable sketch comes within 5 % (and two) of them."""
+    v = _visits(spark, d).groupBy("loc_id").agg(F.count_distinct("user_id").alias("users"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("sketch"))
+    return v.select("loc_id", "users", (F.abs(F.col("sketch") - F.col("users")) <= 0.05 * F.col("users") + 2).alias("near"))
 
 
 # --- streaming ---------------------------------------------------------------------
@@ -673,10 +660,59 @@ def stream_windows(spark, d):
     s.repartitionByRange(3, "ts").write.parquet(path)
     stream = live.record_stream(spark, path, s.schema, 1)
     windows = live.visit_windows(stream.withWatermark("ts", "1 day")).select(F.unix_micros("w.start").alias("day_us"), "n", F.round("dur_s", 3).alias("dur_s"))
-    name = f"day_windows_{abs(hash(path))}"
-    q = windows.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    return live.run_complete(windows, "day-windows")
+
+
+RECENT = "a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR"
+
+
+@query(f"SELECT a.event_id AS click, b.event_id AS purchase, a.user_id FROM events a JOIN events b ON {RECENT} AND a.event_type = 'click' AND b.event_type = 'purchase'")
+def stream_interval_join(spark, d):
+    """Two streams: each click with the purchases of its user in the six hours after it."""
+    from geosig.session import scratch
+
+    e = table(spark, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type")
+    sides = []
+    for kind, name in (("click", "a"), ("purchase", "b")):
+        path, one = scratch(spark, kind), e.filter(F.col("event_type") == kind).drop("event_type")
+        one.repartitionByRange(2, "ts").write.parquet(path)
+        sides.append(live.record_stream(spark, path, one.schema, 5).withWatermark("ts", "60 days").alias(name))
+    return live.run_to_table(live.interval_join(*sides, "6 hours").select(F.col("a.event_id").alias("click"), F.col("b.event_id").alias("purchase"), "a.user_id"), "click-purchase")
+
+
+@query(f"WITH tracks AS ({S.TRACKS}) SELECT gid, user_id, epoch_us(ts) AS us FROM tracks")
+def stream_dedup(spark, d):
+    """Records that arrive twice, once kept: state is given up behind the watermark."""
+    from geosig.session import scratch
+
+    path, t = scratch(spark, "twice"), adapters.tracks(spark, d)
+    t.unionByName(t).repartitionByRange(3, "ts").write.parquet(path)
+    once = live.record_stream(spark, path, t.schema, 10).withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["gid"])
+    return live.run_to_table(once.select("gid", "user_id", F.unix_micros("ts").alias("us")), "once")
+
+
+@query(S.with_(S.A, "SELECT user_id, round(exp(avg(ln(dur_s))), 4) AS geometric, round(count(*) / sum(1 / dur_s), 4) AS harmonic FROM stays GROUP BY user_id"))
+def udaf_mean_stay(spark, d):
+    """Geometric and harmonic mean stay by grouped-aggregate functions."""
+    geometric, harmonic = geo.mean_functions()
+    return r6(_stays(spark, d).groupBy("user_id").agg(geometric("dur_s").alias("geometric"), harmonic("dur_s").alias("harmonic")), "geometric", "harmonic", digits=4)
+
+
+@query(S.with_(S.graph(), "SELECT user_id, count(*) AS places, sum(n)::BIGINT AS visits FROM m GROUP BY user_id"))
+def bucketed_sink(spark, d):
+    """The visit graph as a table bucketed by user, read back: grouping by user needs no shuffle."""
+    from geosig.sources.tables import save_bucketed
+
+    return save_bucketed(_graph(spark, d)[0], "user_id", 8).groupBy("user_id").agg(F.count(F.lit(1)).alias("places"), F.sum("n").alias("visits"))
+
+
+DENSE3 = S.DENSE.split(", reached(id, c)")[0] + """, cores AS (SELECT a AS id FROM near GROUP BY a HAVING count(*) + 1 >= 3), linked AS (SELECT a, b FROM near WHERE a IN (SELECT id FROM cores) AND b IN (SELECT id FROM cores)),
+  hop(id, c) AS (SELECT id, id FROM cores UNION SELECT l.b, hop.c FROM hop JOIN linked l ON l.a = hop.id), named AS (SELECT id, min(c) AS c FROM hop GROUP BY id)"""
+
+
+@query(S.with_(DENSE3, "SELECT id AS gid, c AS cluster FROM named UNION ALL SELECT a, min_by(c, (dist, b)) FROM near JOIN named ON named.id = b WHERE a NOT IN (SELECT id FROM cores) GROUP BY a"))
+def density_three_points(spark, d):
+    return clustering.cluster_density(_stays(spark, d), min_pts=3)
 
 
 @query(S.with_(S.A, "SELECT gid, floor(x / 500)::BIGINT + i AS cx, floor(y / 500)::BIGINT + j AS cy FROM stays, range(-1, 2) a(i), range(-1, 2) b(j)"))

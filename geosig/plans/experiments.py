@@ -23,9 +23,9 @@ __all__ = ["ORACLES", "QUERIES"]
 
 TRAPS, REPEATS, REPEATER = (40, 44), 40, 97
 PLANTED = f"""{S.B}, thin AS (SELECT * FROM visits WHERE (trip_id * 7919 + l_partkey * 104729 + l_linenumber * 31) % 1000 < CASE WHEN loc_id % 50 < 3 THEN 900 WHEN loc_id % 50 < 10 THEN 800 WHEN loc_id % 50 < 25 THEN 700 ELSE 650 END),
-  plain AS (SELECT user_id, loc_id, trip_id * 1000 AS trip_id, seq, entry_ts, dur_s * CASE WHEN loc_id % 50 < 3 THEN 3 WHEN loc_id % 50 < 10 THEN 2 ELSE 1 END AS dur_s FROM thin),
+  plain AS (SELECT user_id, loc_id, trip_id * 1000000 AS trip_id, seq, entry_ts, dur_s * CASE WHEN loc_id % 50 < 3 THEN 3 WHEN loc_id % 50 < 10 THEN 2 ELSE 1 END AS dur_s FROM thin),
   again AS (SELECT DISTINCT user_id, loc_id, trip_id, entry_ts FROM thin WHERE user_id % {REPEATER} = 0 AND loc_id % 50 BETWEEN {TRAPS[0]} AND {TRAPS[1]}),
-  more AS (SELECT user_id, loc_id + CASE WHEN s = 1 THEN 0 WHEN loc_id % 50 < {TRAPS[1]} THEN 1 ELSE {TRAPS[0] - TRAPS[1]} END AS loc_id, trip_id * 1000 + k AS trip_id, s AS seq, entry_ts, 600.0 AS dur_s FROM (SELECT user_id, loc_id, trip_id, min(entry_ts) AS entry_ts FROM again GROUP BY ALL), range(1, {REPEATS + 1}) a(k), range(1, 3) b(s)),
+  more AS (SELECT user_id, loc_id + CASE WHEN s = 1 THEN 0 WHEN loc_id % 50 < {TRAPS[1]} THEN 1 ELSE {TRAPS[0] - TRAPS[1]} END AS loc_id, trip_id * 1000000 + loc_id * 1000 + k AS trip_id, s AS seq, entry_ts, 600.0 AS dur_s FROM (SELECT user_id, loc_id, trip_id, min(entry_ts) AS entry_ts FROM again GROUP BY ALL), range(1, {REPEATS + 1}) a(k), range(1, 3) b(s)),
   planted AS (SELECT user_id, loc_id, trip_id, seq, entry_ts, dur_s FROM plain UNION ALL SELECT user_id, loc_id, trip_id, seq, entry_ts, dur_s FROM more)"""
 LABELS = "SELECT s_suppkey AS loc_id, CASE WHEN s_suppkey % 50 < 3 THEN 2.0 WHEN s_suppkey % 50 < 10 THEN 1.0 WHEN s_suppkey % 50 < 25 THEN 0.0 ELSE -1.0 END AS label FROM supplier"
 
@@ -39,11 +39,11 @@ def planted_world(spark, d) -> DataFrame:
     v = li.join(o, li.l_orderkey == o.o_orderkey).select("l_partkey", "l_linenumber", F.col("o_custkey").alias("user_id"), F.col("l_suppkey").alias("loc_id"), F.col("l_orderkey").alias("trip_id"), F.row_number().over(order).cast("long").alias("seq"), F.col("l_shipdate").cast("timestamp").alias("entry_ts"), (F.col("l_quantity") * 3600).alias("dur_s"))
     thin = v.filter(F.expr("(trip_id * 7919 + l_partkey * 104729 + l_linenumber * 31) % 1000") < F.when(k < 3, 900).when(k < 10, 800).when(k < 25, 700).otherwise(650))
     columns = ["user_id", "loc_id", "trip_id", "seq", "entry_ts", "dur_s"]
-    plain = thin.withColumn("dur_s", F.col("dur_s") * F.when(k < 3, 3).when(k < 10, 2).otherwise(1)).withColumn("trip_id", F.col("trip_id") * 1000).select(*columns)
+    plain = thin.withColumn("dur_s", F.col("dur_s") * F.when(k < 3, 3).when(k < 10, 2).otherwise(1)).withColumn("trip_id", F.col("trip_id") * 1_000_000).select(*columns)
     again = thin.filter((F.col("user_id") % REPEATER == 0) & k.between(*TRAPS)).groupBy("user_id", "loc_id", "trip_id").agg(F.min("entry_ts").alias("entry_ts"))
     more = again.withColumn("k", F.explode(F.sequence(F.lit(1), F.lit(REPEATS)))).withColumn("seq", F.explode(F.array(F.lit(1).cast("long"), F.lit(2).cast("long"))))
     other = F.col("loc_id") + F.when(F.col("seq") == 1, 0).when(k < TRAPS[1], 1).otherwise(TRAPS[0] - TRAPS[1])
-    more = more.withColumn("loc_id", other).withColumn("trip_id", F.col("trip_id") * 1000 + F.col("k")).withColumn("dur_s", F.lit(600.0))
+    more = more.withColumn("trip_id", F.col("trip_id") * 1_000_000 + F.col("loc_id") * 1000 + F.col("k")).withColumn("loc_id", other).withColumn("dur_s", F.lit(600.0))
     return plain.unionByName(more.select(*columns))
 
 

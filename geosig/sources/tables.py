@@ -41,3 +41,12 @@ def places_as_json(places: DataFrame) -> DataFrame:
     """One GeoJSON feature a line, for text sinks."""
     point = F.struct(F.lit("Point").alias("type"), F.array("x", "y").alias("coordinates"))
     return places.select(F.to_json(F.struct(F.lit("Feature").alias("type"), point.alias("geometry"), F.struct("loc_id", "sem").alias("properties"))).alias("value"))
+
+
+def save_bucketed(df: DataFrame, column: str, buckets: int, name: str | None = None) -> DataFrame:
+    """``df`` as a table of the warehouse, bucketed and sorted by a column, read back: joins and groups on it need no shuffle."""
+    import uuid
+
+    name = name or f"gs_bucketed_{uuid.uuid4().hex}"
+    df.write.bucketBy(buckets, column).sortBy(column).format("parquet").saveAsTable(name)
+    return df.sparkSession.table(name)

@@ -54,6 +54,24 @@ def run_to_table(stream: DataFrame, name: str, mode: str = "append") -> DataFram
     return spark.read.schema(stream.schema).parquet(path)
 
 
+def run_complete(stream: DataFrame, name: str) -> DataFrame:
+    """Run an aggregate over what is there now, each batch's whole result into the shared folder, and read the last."""
+    spark, path, seen = stream.sparkSession, scratch(stream.sparkSession, name), []
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        seen.append(batch_id)
+
+    query = stream.writeStream.outputMode("complete").foreachBatch(write).option("checkpointLocation", path + "-state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{path}/batch={max(seen)}") if seen else spark.createDataFrame([], stream.schema)
+
+
+def interval_join(left: DataFrame, right: DataFrame, within: str) -> DataFrame:
+    """Rows of two watermarked streams (aliases a and b) of one user, the right one at most ``within`` after the left; both states are bounded by it."""
+    return left.join(right, F.expr(f"a.user_id = b.user_id and b.ts >= a.ts and b.ts <= a.ts + interval {within}"))
+
+
 def visit_windows(stays: DataFrame, width: str = "1 day", slide: str | None = None) -> DataFrame:
     """Stays a window, from a batch or a watermarked stream with a ``ts`` column."""
     window = F.window("ts", width, slide) if slide else F.window("ts", width)

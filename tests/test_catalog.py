@@ -5,10 +5,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from geosig.operators import cells, clustering, metrics, refine, tracks
-from geosig.plans.catalog import ORACLES, QUERIES
+from geosig.plans.experiments import ORACLES, QUERIES
 from geosig.sources import adapters, tables
 
-SAMPLE = ["records_clean", "stays_gap", "stays_speed", "stay_funnel", "density_clusters", "kmeans_given", "split_clusters", "cluster_similarity", "histories_events", "user_trip_matrix", "rank_hits", "walk_ul_as_printed", "walk_ll", "st_full", "geo_query", "average_precision", "ndcg_20", "covisits", "asof_previous_stay", "stream_stays"]
+SAMPLE = ["records_clean", "stays_gap", "stays_speed", "stay_funnel", "density_clusters", "kmeans_given", "split_clusters", "cluster_similarity", "histories_events", "user_trip_matrix", "rank_hits", "walk_ul_as_printed", "walk_ll", "st_full", "geo_query", "average_precision", "ndcg_20", "covisits", "asof_previous_stay", "stream_stays", "table4_ranking_quality", "two_layer_nested", "rank_hits_joined", "raw_against_semantic", "example_vectors", "cap_agreement", "bucketed_sink"]
 
 
 @pytest.fixture(scope="module")
@@ -30,7 +30,7 @@ def test_against_sql(spark, sf, duck, name):
     want = duck.sql(ORACLES[name]).df()
     assert sorted(got.columns) == sorted(want.columns) and len(got) == len(want)
     for a, b in zip(rows(got), rows(want)):
-        assert a == pytest.approx(b, rel=1e-6, abs=1e-6) if all(isinstance(x, (int, float)) for x in a) else a == b
+        assert all(x == pytest.approx(y, rel=1e-6, abs=1e-6) if isinstance(x, float) else x == y for x, y in zip(a, b))
 
 
 def plan(df):

@@ -1,5 +1,7 @@
 """The facade end to end, and the address source."""
 
+import pytest
+
 from geosig.facade import Config, SignificanceEngine
 from geosig.sources import adapters
 from geosig.sources.geocoder import AddressSource
@@ -12,6 +14,9 @@ def test_engine(spark, sf):
     hist = engine.histories(stays, where).persist()
     best = engine.rank(hist, "two_layer", k=5).collect()
     assert len(best) == 5 and best[0]["score"] >= best[4]["score"] > 0
+    assert engine.rank(hist, k=3).count() == 3  # coordinates come from the histories
+    with pytest.raises(ValueError, match="coordinates"):
+        engine.rank(hist.drop("x", "y"))
     engine.publish(histories=hist)
     assert spark.sql("select count(*) from gs_histories").first()[0] == hist.count()
 

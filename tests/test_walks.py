@@ -53,13 +53,39 @@ def test_nested_golden_and_form_gap(example):
     assert abs(np.abs(np.array(nested) - GOLDEN["collapsed"][0]).sum() - 0.0477) < 1e-3
 
 
-@pytest.mark.parametrize("name", ["hits", "as_printed", "collapsed"])
-def test_joins_give_the_vector_of_arrays(example, name, monkeypatch):
+@pytest.mark.parametrize("name", ["hits", "hits_l2", "as_printed", "location", "collapsed", "nested", "visits", "distances", "distances_to_all"])
+def test_joins_give_the_vector_of_arrays(spark, example, name):
     m, ut = example[False]
-    there = {"hits": walks.rank_hits, "as_printed": lambda m, rounds: walks.walk_user_location(m, rounds=rounds, teleport="as_printed"), "collapsed": lambda m, rounds: walks.walk_two_layer(m, ut, rounds=rounds)}[name]
-    quick = vec(there(m, rounds=3))
-    monkeypatch.setattr(walks, "MOST_LOCAL", 0)
-    assert np.allclose(vec(there(m, rounds=3)), quick, atol=1e-12)
+    places = m.select(F.col("loc_id").alias("id")).distinct().withColumn("x", F.col("id") * F.col("id") * 10.0).withColumn("y", F.col("id") * 3.0)
+    there = {
+        "hits": lambda **a: walks.rank_hits(m, **a),
+        "hits_l2": lambda **a: walks.rank_hits(m, norm="l2", **a),
+        "as_printed": lambda **a: walks.walk_user_location(m, teleport="as_printed", **a),
+        "location": lambda **a: walks.walk_location(graph.location_graph(ut), **a),
+        "collapsed": lambda **a: walks.walk_two_layer(m, ut, **a),
+        "nested": lambda **a: walks.walk_two_layer(m, ut, form="nested", **a),
+        "visits": lambda **a: walks.walk_two_layer(m, ut, denominator="visits", **a),
+        "distances": lambda **a: walks.walk_two_layer_st(m, ut, places, **a),
+        "distances_to_all": lambda **a: walks.walk_two_layer_st(m, ut, places, far="all", **a),
+    }[name]
+    assert np.allclose(vec(there(rounds=3, arrays=0)), vec(there(rounds=3)), atol=1e-12)
+
+
+def test_joined_rounds_stay_on_the_cluster(example, monkeypatch):
+    """No round of the joined walk fetches a table; with arrays the links are fetched once."""
+    m, ut = example[False]
+    fetched = []
+    monkeypatch.setattr(walks, "_fetched", lambda df, arrays: fetched.append(arrays) or None)
+    vec(walks.walk_two_layer(m, ut, rounds=2, arrays=0))
+    assert not any(fetched)
+
+
+def test_ranks_over_ranges_are_ranks(spark, monkeypatch):
+    scores = spark.range(500).select("id", (F.col("id") * 7919 % 97).cast("double").alias("score"))
+    one = {r["id"]: r["rank"] for r in walks.with_rank(scores).collect()}
+    monkeypatch.setattr(walks, "MOST_IN_ONE_TASK", 10)
+    assert {r["id"]: r["rank"] for r in walks.with_rank(scores).collect()} == one
+    assert {r["id"]: r["rank"] for r in walks.with_rank(scores, k=20).collect()} == {i: r for i, r in one.items() if r <= 20}
 
 
 def test_reductions(example):
@@ -71,8 +97,13 @@ def test_reductions(example):
 def test_chain_rows_sum_to_one_and_weights_of_one_are_plain(spark, example):
     m, ut = example[False]
     ids = m.select(F.col("loc_id").alias("id")).distinct()
-    chain, leak = walks.collapsed_chain(walks.visitor_shares(m), walks.trip_shares(ut), ids, 4)
-    assert all(abs(r["total"] - 1) < 1e-12 for r in walks.chain_row_sums(chain, leak).collect())
+    shares, trips = walks.visitor_shares(m), walks.trip_shares(ut)
+    chain, leak = walks.collapsed_chain(shares, trips, ids, 4)
+    for r in walks.chain_row_sums(shares, trips, chain, leak).collect():
+        assert all(abs(r[c] - 1) < 1e-12 for c in ("visitors", "least_trip", "most_trip")) and r["least_link"] > 0 and r["leak"] > -1e-12
+    # by visits they need not: that is what per-round normalisation is for
+    sums = [r["most_trip"] for r in walks.chain_row_sums(shares, walks.trip_shares(ut, m=m, denominator="visits"), chain, leak).collect()]
+    assert max(sums) > 1.2 and abs(sum(vec(walks.walk_two_layer(m, ut, denominator="visits", rounds=9))) - 1) < 1e-12
     places = ids.withColumn("x", F.col("id") * 10.0).withColumn("y", F.lit(0.0))
     assert np.allclose(vec(walks.walk_two_layer_st(m, ut, places, 1.0, 1.0, rounds=40)), vec(walks.walk_two_layer(m, ut, rounds=40)))
     st = walks.walk_two_layer_st(m, ut, places, rounds=100, tol=1e-9)
