@@ -38,7 +38,7 @@ from geosig.session import scratch
 
 WINDOW = 10
 BLOCK_BYTES = 8 << 20
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 1 << 20
 #: Bytes of indexed blocks that a task may keep; beyond it, blocks are read again for every run of documents.
 KEPT_BYTES = 128 << 20
 RUN_BYTES = 64 << 20
