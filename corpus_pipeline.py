@@ -3,7 +3,9 @@
 Rows that the quality classifier rejects go; of each group of near copies one
 stays; documents with benchmark passages go; what is left is mixed to weights, each
 row as often as the mixture takes it; the last stage packs token ids and returns
-their digest. All stages but the last return the columns of ``documents``.
+their digest. All stages but the last return the columns of ``documents``. Null ids
+and texts, repeated rows and an empty table pass through every stage as its operator
+says; none drops a row for being odd.
 """
 
 from __future__ import annotations
@@ -15,7 +17,7 @@ from geosig.llm.jaccard_join import keep_one_per_component
 from geosig.llm.mixing import take_mixture
 from geosig.llm.packed_ids import packed_ids
 from geosig.llm.quality_model import keep_good
-from geosig.session import cut
+from geosig.session import cut, release
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -56,5 +58,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents`` of ``sf_dir``, each written and read again."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
-        docs = cut(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        kept = cut(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        release(docs)
+        docs = kept
     return STAGES[-1][1](spark, docs, sf_dir)
