@@ -5,6 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from geosig.operators import cells, clustering, metrics, refine, tracks
+from geosig.operators.components import connected_components
 from geosig.plans.experiments import ORACLES, QUERIES
 from geosig.sources import adapters, tables
 
@@ -73,6 +74,13 @@ def test_measures_of_perfect_and_empty(spark):
     assert metrics.rank_agreement(best, best, 3).first()["tau"] == 1
 
 
+def test_components_by_rounds_are_those_of_one_task(spark):
+    edges = spark.createDataFrame([(i, i * 7919 % 60) for i in range(40)] + [(100 + i, 101 + i) for i in range(9)] + [(5, 5), (None, 3)], "a long, b long")
+    one = sorted(map(tuple, connected_components(edges).collect()))
+    assert one == sorted(map(tuple, connected_components(edges, most_in_one_task=0).collect()))
+    assert {c for i, c in one if i >= 100} == {100} and connected_components(edges.limit(0)).count() == 0
+
+
 def test_homes_and_edges_of_stays(spark):
     v = spark.createDataFrame([(1, 7, 1, i, f"2024-01-0{i} 23:00:00", 10.0) for i in (1, 2)] + [(1, 8, 1, 3, "2024-01-03 12:00:00", 10.0)], "user_id long, loc_id long, trip_id long, seq long, t string, dur_s double").withColumn("entry_ts", F.to_timestamp("t"))
     homes = tracks.home_places(v)
