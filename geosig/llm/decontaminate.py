@@ -240,7 +240,8 @@ DIGEST_NAMES = [c.split()[0] for c in DIGEST.split(", ")]
 
 def _runs(batches: Iterable[pa.RecordBatch], column: int, blocks: Blocks) -> Iterator[tuple[pa.RecordBatch, list[Block]]]:
     """Rows that one reading of the benchmark serves, and their texts as shards."""
-    for batch in batches:
+    rows_at_once = 1 << 10 if blocks.kept is not None else 1 << 20
+    for batch in (whole.slice(i, rows_at_once) for whole in batches for i in range(0, whole.num_rows, rows_at_once)):
         data, offsets = text_buffers(batch.column(column))
         for a, b in slices(offsets, blocks.at_once):
             part = offsets[a : b + 1]
