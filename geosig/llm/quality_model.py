@@ -1,13 +1,12 @@
 """Quality classifier: an interpolated modified Kneser-Ney n-gram model of trusted text.
 
-N-grams are of four character classes out of ``CLASSES``: letters without their
-accents, one class for capitals, a few for other scripts, digits, blanks and kinds
-of marks. A language's counts, and the counts of lower orders that Kneser-Ney
-derives from them, are tables dealt by hash; joins of those shards give a
-probability to every n-gram that any document holds. The n-grams are few for their
-language whatever the corpus (at most CLASSES ** 4, a bound from the alphabet), so
-it is probabilities that travel to documents and no document is taken apart into
-rows. A document's perplexity follows from a sum over its text.
+N-grams are of five bytes of the text as it stands, in UTF-8: nothing is folded, so
+the table holds what the corpus holds and goes on growing with it. A language's
+counts, and the counts of lower orders that Kneser-Ney derives from them, are tables
+dealt by hash; joins of those shards give a probability to every n-gram that any
+document holds. Far fewer n-grams than places in texts are distinct, so it is
+probabilities that travel to documents and no document is taken apart into rows. A
+document's perplexity, by byte, follows from a sum over its text.
 
 Trusted rows are those labelled of quality 1 and not toxic. Three quarters of them
 train; the others, unseen by the model, give each language its limit: the least of
@@ -26,7 +25,6 @@ count once; a very long text is summed in one piece.
 from __future__ import annotations
 
 import math
-import unicodedata
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -35,67 +33,43 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from geosig.llm.words import give_back, slices, text_buffers
+from geosig.llm.words import give_back, slices, spread, text_buffers
 from geosig.session import cut
 
-CLASSES, ORDER = 40, 4
+#: Symbols of a text are its bytes.
+CLASSES, ORDER = 256, 5
 #: Share of trusted text that the limit lets through.
 QUANTILE = 0.98
 #: n-grams of the models that a pass over documents holds; more languages than that take further passes, each over its own documents.
 MOST_GRAMS = 8_000_000
+#: n-grams that a task counts before it reports them.
+MOST_COUNTED = 1_000_000
 #: Ids of trusted rows go to every task while they are at most this many; beyond it rows are joined.
 MOST_TRUSTED_SENT = 4_000_000
 ALL = ""
 
 
-def _class(c: str) -> int:
-    base = unicodedata.normalize("NFD", c)[0]
-    if c.isupper():
-        return 26
-    if "a" <= base <= "z":
-        return ord(base) - 97
-    if c.isalpha():
-        return 27 + ord(c) % 5
-    if c.isdigit():
-        return 32
-    if c == " ":
-        return 33
-    if c.isspace():
-        return 34
-    if c in ".,;:":
-        return 35
-    if c in "!?":
-        return 36
-    if c in "'\"-()’‘“”«»¿¡":
-        return 37
-    return 38 if c.isprintable() else 39
-
-
-_TABLE: list[np.ndarray] = []
-
-
-def classes(points: np.ndarray) -> np.ndarray:
-    if not _TABLE:
-        _TABLE.append(np.array([39 if 0xD800 <= c < 0xE000 else _class(chr(c)) for c in range(0x10000)], np.int32))
-    return _TABLE[0][np.where(points < 0x10000, points, 0xFFFF)]
-
-
 def coded(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """n-gram of every character that starts one, the text it is of, and how many each text has."""
-    raw = data[offsets[0] : offsets[-1]]
-    where = np.concatenate([[0], np.cumsum((raw & 0xC0) != 0x80)])[offsets - offsets[0]]
-    c = classes(np.frombuffer(raw.tobytes().decode().encode("utf-32-le"), np.uint32))
+    """n-gram of every byte that starts one, the text it is of, and how many each text has."""
+    raw = data[offsets[0] : offsets[-1]].astype(np.int64)
+    where = offsets - offsets[0]
     many = np.maximum(np.diff(where) - ORDER + 1, 0)
     doc = np.repeat(np.arange(len(many)), many)
     if not len(doc):
-        return np.zeros(0, np.int32), doc, many
-    gram = np.zeros(len(c) - ORDER + 1, np.int32)
+        return np.zeros(0, np.int64), doc, many
+    gram = np.zeros(len(raw) - ORDER + 1, np.int64)
     for i in range(ORDER):
-        gram = gram * CLASSES + c[i : len(c) - ORDER + 1 + i]
-    starts = np.zeros(len(c) + 1, np.int32)
-    np.add.at(starts, where[:-1][many > 0], 1)
-    np.add.at(starts, (where[:-1] + many)[many > 0], -1)
-    return gram[np.cumsum(starts)[: len(gram)] > 0], doc, many
+        gram = gram * CLASSES + raw[i : len(raw) - ORDER + 1 + i]
+    return gram[spread(where[:-1], many)], doc, many
+
+
+def surprisals(gram: np.ndarray, table: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """Of each n-gram in a table of ascending n-grams; one that it lacks is as likely as any."""
+    known, s = table
+    if not len(known):
+        return np.full(len(gram), np.log(CLASSES))
+    at = np.minimum(np.searchsorted(known, gram), len(known) - 1)
+    return np.where(known[at] == gram, s[at], np.log(CLASSES))
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
@@ -126,37 +100,43 @@ def _folds(batch: pa.RecordBatch, sent: np.ndarray | None) -> tuple[np.ndarray,
 
 def gram_counts(rows: DataFrame, sent: np.ndarray | None) -> DataFrame:
     """(lang, gram, c): occurrences in training text, 0 for n-grams that only other text holds."""
-    size = CLASSES**ORDER
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, np.ndarray] = {}
+        held: dict[str, list[tuple[np.ndarray, np.ndarray]]] = {}
+
+        def merged() -> int:
+            for lang, parts in held.items():
+                gram, at = np.unique(np.concatenate([g for g, _ in parts]), return_inverse=True)
+                held[lang] = [(gram, np.bincount(at, np.concatenate([c for _, c in parts])).astype(np.int64))]
+            return sum(len(parts[0][0]) for parts in held.values())
 
         def report() -> Iterator[pa.RecordBatch]:
-            for lang, c in held.items():
-                gram = np.flatnonzero(c)
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(gram), pa.string()), pa.array(gram, pa.int32()), pa.array(c[gram] >> 1, pa.int64())], ["lang", "gram", "c"])
+            merged()
+            for lang, [(gram, c)] in held.items():
+                yield pa.RecordBatch.from_arrays([pa.repeat(pa.scalar(lang, pa.string()), len(gram)), pa.array(gram), pa.array(c)], ["lang", "gram", "c"])
+            held.clear()
 
+        n = 0
         for batch in batches:
             train, _ = _folds(batch, sent)
             data, offsets = text_buffers(batch.column(1))
             langs = np.array(batch.column(2).to_pylist(), object)
             for a, b in slices(offsets):
                 gram, doc, _ = coded(data, offsets[a : b + 1])
+                # the lowest bit tells text that trains; n-grams of other text count nothing, and are met
+                gram = gram << 1 | train[a:b][doc]
                 for lang in set(langs[a:b]):
-                    if lang not in held:
-                        if len(held) == 6:
-                            yield from report()
-                            held.clear()
-                        held[lang] = np.zeros(size, np.int64)
-                    mine = (langs[a:b] == lang)[doc]
-                    # the lowest bit tells that the n-gram was met, the others count it in training text
-                    held[lang] += 2 * np.bincount(gram[mine & train[a:b][doc]], minlength=size)
-                    held[lang][gram[mine]] |= 1
+                    met, times = np.unique(gram[(langs[a:b] == lang)[doc]], return_counts=True)
+                    if len(met):
+                        held.setdefault(lang, []).append((met >> 1, times * (met & 1)))
+                        n += len(met)
+                if n > 2 * MOST_COUNTED and (n := merged()) > MOST_COUNTED:
+                    yield from report()
+                    n = 0
         yield from report()
-        held.clear()
         give_back()
 
-    return rows.mapInArrow(count, "lang string, gram int, c long").groupBy("lang", "gram").agg(F.sum("c").alias("c"))
+    return rows.mapInArrow(count, "lang string, gram long, c long").groupBy("lang", "gram").agg(F.sum("c").alias("c"))
 
 
 def _discounts(types: DataFrame) -> DataFrame:
@@ -182,15 +162,15 @@ def probabilities(counts: DataFrame) -> DataFrame:
     lower = None
     for k, types, asked in reversed(levels):
         cut_off = F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3"))
-        types = types.join(F.broadcast(_discounts(types)), "lang").select("lang", "gram", "c", F.floor(F.col("gram") / CLASSES).cast("int").alias("context"), cut_off.alias("d"))
+        types = types.join(F.broadcast(_discounts(types)), "lang").select("lang", "gram", "c", F.expr(f"gram div {CLASSES}").alias("context"), cut_off.alias("d"))
         contexts = types.groupBy("lang", "context").agg(F.sum("c").alias("total"), F.sum("d").alias("left"))
-        level = asked.withColumn("context", F.floor(F.col("gram") / CLASSES).cast("int")).join(contexts, ["lang", "context"], "left").join(types.select("lang", "gram", "c", "d"), ["lang", "gram"], "left")
+        level = asked.withColumn("context", F.expr(f"gram div {CLASSES}")).join(contexts, ["lang", "context"], "left").join(types.select("lang", "gram", "c", "d"), ["lang", "gram"], "left")
         if lower is None:
             level = level.withColumn("q", F.lit(1.0 / CLASSES))
         else:
-            level = level.withColumn("rest", (F.col("gram") % size[k - 1]).cast("int")).join(lower.select("lang", F.col("gram").alias("rest"), F.col("p").alias("q")), ["lang", "rest"])
+            level = level.withColumn("rest", F.col("gram") % size[k - 1]).join(lower.select("lang", F.col("gram").alias("rest"), F.col("p").alias("q")), ["lang", "rest"])
         p = F.when(F.col("total") > 0, (F.coalesce(F.col("c") - F.col("d"), F.lit(0.0)) + F.col("left") * F.col("q")) / F.col("total")).otherwise(F.col("q"))
-        lower = level.select("lang", F.col("gram").cast("int").alias("gram"), p.alias("p"))
+        lower = level.select("lang", F.col("gram").cast("long").alias("gram"), p.alias("p"))
         if k < ORDER:
             lower = cut(lower, "probabilities")
     return lower
@@ -221,7 +201,9 @@ def _passes(docs: DataFrame, rows: DataFrame, passes: list[list[str]]) -> Iterat
         tables = {}
         for name in part:
             mine = rows.filter(F.col("lang") == name).select("gram", "s").toArrow()
-            tables[name] = mine.column("gram").to_numpy(), mine.column("s").to_numpy()
+            gram, s = mine.column("gram").to_numpy(), mine.column("s").to_numpy()
+            at = np.argsort(gram)
+            tables[name] = gram[at], s[at]
         if len(passes) == 1:
             yield docs, tables
         else:
@@ -243,7 +225,6 @@ def scores(docs: DataFrame, sent: np.ndarray | None, models: tuple[DataFrame, li
 
 def _scores(docs: DataFrame, sent: np.ndarray | None, tables: dict) -> DataFrame:
     def score(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        dense = {}
         for batch in batches:
             _, limit = _folds(batch, sent)
             data, offsets = text_buffers(batch.column(1))
@@ -252,15 +233,9 @@ def _scores(docs: DataFrame, sent: np.ndarray | None, tables: dict) -> DataFrame
                 gram, doc, many = coded(data, offsets[a : b + 1])
                 total = np.zeros(b - a)
                 for lang in set(models[a:b]):
-                    if lang not in dense:
-                        if len(dense) == 8:
-                            dense.clear()
-                        dense[lang] = np.full(CLASSES**ORDER, np.log(CLASSES), np.float32)
-                        dense[lang][tables[lang][0]] = tables[lang][1]
                     mine = (models[a:b] == lang)[doc]
-                    total += np.bincount(doc[mine], dense[lang][gram[mine]], b - a)
+                    total += np.bincount(doc[mine], surprisals(gram[mine], tables[lang]), b - a)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), batch.column(2).slice(a, b - a), pa.array(models[a:b].tolist(), pa.string()), pa.array(many, pa.int64()), pa.array(total), pa.array(limit[a:b])], ["doc_id", "lang", "model", "n_grams", "surprisal", "gives_limit"])
-        dense.clear()
         give_back()
 
     return docs.mapInArrow(score, SCORED)
@@ -319,7 +294,6 @@ def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def _kept(docs: DataFrame, tables: dict, known: dict[str, float]) -> DataFrame:
     def clean(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        dense = {}
         for batch in batches:
             names = batch.schema.get_field_index
             data, offsets = text_buffers(batch.column(names("text")))
@@ -328,17 +302,11 @@ def _kept(docs: DataFrame, tables: dict, known: dict[str, float]) -> DataFrame:
                 gram, doc, many = coded(data, offsets[a : b + 1])
                 keep = many == 0
                 for lang in set(models[a:b]):
-                    if lang not in dense:
-                        if len(dense) == 8:
-                            dense.clear()
-                        dense[lang] = np.full(CLASSES**ORDER, np.log(CLASSES), np.float32)
-                        dense[lang][tables[lang][0]] = tables[lang][1]
                     here = models[a:b] == lang
                     mine = here[doc]
-                    total = np.bincount(doc[mine], dense[lang][gram[mine]], b - a)
+                    total = np.bincount(doc[mine], surprisals(gram[mine], tables[lang]), b - a)
                     keep |= here & (total / np.maximum(many, 1) <= known.get(lang, known[ALL]))
                 yield batch.slice(a, b - a).filter(pa.array(keep))
-        dense.clear()
         give_back()
 
     return docs.mapInArrow(clean, docs.schema)

@@ -199,3 +199,44 @@ def test_pipeline(spark, duck):
         assert seen.count() > 0
     n = seen.count()
     assert corpus_pipeline.STAGES[-1][1](spark, seen, SF).count() == n
+
+
+def test_quality_model_is_the_plain_method(spark, docs_of):
+    """Kneser-Ney over the texts' own bytes, with dictionaries: letters that look or sound alike are different ones."""
+    words = ["alte", "Älte", "ALTE", "alté", "漢字", "漢宇", "\U00010330", "dog", "dig", "x1"]
+    rng = random.Random(5)
+    texts = [" ".join(rng.choice(words) for _ in range(rng.randrange(1, 30))) for _ in range(60)]
+    docs = docs_of(texts).repartition(3)
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(40)], "doc_id long, quality int, toxic int")
+    trains = lambda i: i < 40 and (i * 0x9E3779B97F4A7C15 % 2**64) >> 62 != 0
+    k, c = quality_model.ORDER, Counter()
+    runs = lambda t: [t.encode()[i : i + k] for i in range(len(t.encode()) - k + 1)]
+    for i, t in enumerate(texts):
+        c.update(runs(t) if trains(i) else [])
+    levels = {k: c}
+    for j in range(k - 1, 0, -1):
+        levels[j] = Counter(g[1:] for g in levels[j + 1])
+    sums = {}
+    for j, types in levels.items():
+        n = Counter(types.values())
+        y = n[1] / (n[1] + 2 * n[2]) if n[1] + 2 * n[2] else 0
+        d = [max(0.05 * i, min(0.95 * i, i - (i + 1) * y * n[i + 1] / n[i] if n[i] and n[1] else 0.5 * i)) for i in (1, 2, 3)]
+        by = {}
+        for g, x in types.items():
+            total, left = by.get(g[:-1], (0, 0.0))
+            by[g[:-1]] = total + x, left + d[min(x, 3) - 1]
+        sums[j] = d, by
+
+    def p(g):
+        if not g:
+            return 1 / 256
+        d, by = sums[len(g)]
+        total, left = by.get(g[:-1], (0, 0))
+        x = levels[len(g)][g]
+        return ((x - d[min(x, 3) - 1] if x else 0) + left * p(g[1:])) / total if total else p(g[1:])
+
+    got = {r["doc_id"]: r for r in quality_model.classify(docs, labels).collect()}
+    for i, t in enumerate(texts):
+        s = [-math.log(p(g)) for g in runs(t)]
+        assert got[i]["n_grams"] == len(s)
+        assert got[i]["perplexity"] == (pytest.approx(math.exp(sum(s) / len(s)), rel=1e-4) if s else None)
