@@ -130,3 +130,71 @@ def test_record_logs_and_rankings_on_disk(spark, tmp_path):
     r = spark.createDataFrame([(1, 0.2), (2, 0.8)], "id long, score double")
     tables.save_ranking(r, str(tmp_path / "r"), "all")
     assert [x["id"] for x in tables.load_ranking(spark, str(tmp_path / "r"), "all", 1).collect()] == [2]
+
+
+def _crowded(spark):
+    """Points on a few coordinates, many on some, as (gid, x, y); and plain lists of them."""
+    at = [(i * 7919 % 97, float(i * i % 13 * 4), float(i * 31 % 7 * 9)) for i in range(97)] + [(200, 900.0, 900.0), (201, 900.0, 910.0), (202, 900.0, 910.0)]
+    return spark.createDataFrame(at, "gid long, x double, y double"), sorted(at)
+
+
+def _ordering(pts, eps, min_pts):
+    """The plain ordering over all points at once: {gid: (reach, core)} and the order."""
+    import heapq
+    import math
+
+    far = {(a[0], b[0]): math.hypot(a[1] - b[1], a[2] - b[2]) for a in pts for b in pts}
+    ids = [p[0] for p in pts]
+    core = {i: d if (d := sorted(far[i, j] for j in ids)[min_pts - 1]) <= eps else None for i in ids}
+    reach, done, out = {}, set(), []
+    for s in ids:
+        queue = [] if s in done else [(math.inf, s)]
+        while queue:
+            r, i = heapq.heappop(queue)
+            if i in done:
+                continue
+            done.add(i)
+            out.append((i, None if r == math.inf else r, core[i]))
+            for j in ids if core[i] is not None else []:
+                if j not in done and far[i, j] <= eps and (new := max(core[i], far[i, j])) < reach.get(j, math.inf):
+                    reach[j] = new
+                    heapq.heappush(queue, (new, j))
+    return out
+
+
+@pytest.mark.parametrize("min_pts", [2, 3, 5])
+def test_points_of_one_spot_are_ordered_as_if_apart(spark, min_pts):
+    points, plain = _crowded(spark)
+    rows = clustering.density_ordering(points, 9.0, min_pts).collect()
+    by = {}
+    for r in rows:
+        by.setdefault(r["comp"], []).append(r)
+    want = {g: (r, c) for g, r, c in _ordering(plain, 9.0, min_pts)}
+    order = [g for g, _, _ in _ordering(plain, 9.0, min_pts)]
+    assert {r["gid"]: (r["reach"], r["core"]) for r in rows} == want
+    for comp, some in by.items():
+        some = [r["gid"] for r in sorted(some, key=lambda r: r["pos"])]
+        assert comp == min(some) and some == [g for g in order if g in set(some)] and len(some) == len(set(some))
+    if min_pts == 2:  # counts spots: 3 points of 2 coordinates
+        assert clustering.density_ordering(points.filter("gid >= 200"), 17.0, 2, max_component=2).count() == 3
+
+
+def test_density_of_crowded_spots(spark):
+    points, plain = _crowded(spark)
+    far = lambda a, b: ((a[1] - b[1]) ** 2 + (a[2] - b[2]) ** 2) ** 0.5
+    for k in (2, 3, 6):
+        core = [p for p in plain if sum(far(p, q) <= 9 for q in plain) >= k]
+        name = {p[0]: p[0] for p in core}
+        for _ in core:
+            name = {p[0]: min(name[q[0]] for q in core if far(p, q) <= 9) for p in core}
+        want = dict(name)
+        for p in plain:
+            if p[0] not in name and (near := sorted((far(p, q), q[0]) for q in core if far(p, q) <= 9)) and k > 2:
+                want[p[0]] = name[near[0][1]]
+        assert {r["gid"]: r["cluster"] for r in clustering.cluster_density(points, 9.0, k).collect()} == want
+    spot = {}
+    for g, x, y in plain:
+        spot[x, y] = min(g, spot.get((x, y), g))
+    links = {(r["a"], r["b"]): r["dist"] for r in clustering.near_links(points, 9.0).collect()}
+    want = {(spot[x, y], g): 0.0 for g, x, y in plain if spot[x, y] != g} | {(p[0], q[0]): far(p, q) for p in plain for q in plain if p[0] < q[0] and 0 < far(p, q) <= 9 and spot[p[1:]] == p[0] and spot[q[1:]] == q[0]}
+    assert links == {k: pytest.approx(v) for k, v in want.items()}
