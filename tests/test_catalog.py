@@ -198,3 +198,12 @@ def test_density_of_crowded_spots(spark):
     links = {(r["a"], r["b"]): r["dist"] for r in clustering.near_links(points, 9.0).collect()}
     want = {(spot[x, y], g): 0.0 for g, x, y in plain if spot[x, y] != g} | {(p[0], q[0]): far(p, q) for p in plain for q in plain if p[0] < q[0] and 0 < far(p, q) <= 9 and spot[p[1:]] == p[0] and spot[q[1:]] == q[0]}
     assert links == {k: pytest.approx(v) for k, v in want.items()}
+
+
+@pytest.mark.parametrize("name", ["example_matrix", "near_neighbours", "density_three_points"])
+def test_more_against_sql(spark, sf, duck, name):
+    test_against_sql(spark, sf, duck, name)
+
+
+def test_the_matrix_is_of_a_given_table(spark, sf):
+    assert any(f.endswith("lineitem.parquet") for f in QUERIES["example_matrix"](spark, sf).inputFiles())
