@@ -422,6 +422,100 @@ def walk_two_layer_st(m: DataFrame, ut: DataFrame, places: DataFrame, visit_weig
     return walk_two_layer(m, ut, places, visit_weight=visit_weight, trip_weight=trip_weight, **more)
 
 
+#: Entries of the vectors of several walks that are held on the driver and sent to every task.
+MOST_TOGETHER = 4_000_000
+#: Places of one piece of the vectors that tasks add up.
+PIECE = 4096
+
+
+def _chain_bases(m: DataFrame, ut: DataFrame, places: DataFrame) -> DataFrame:
+    """(src, dst, b0 .. b5): what the collapsed chain of any setting is a blend of.
+
+    Sums over users of visits or time (their share of the source) times trips or distances (where they go): b0 to
+    b3; and of trips or distances alone, for the part of a user's weight that is even: b4, b5.
+    """
+    shares = _share(_share(m, "loc_id", "n", "av"), "loc_id", "dur_s", "at")
+    shares = shares.select("user_id", F.col("loc_id").alias("src"), "av", F.coalesce("at", "av").alias("at"))
+    p = places.select("id", "x", "y")
+    by_user = Window.partitionBy("user_id", "src")
+    h = F.hypot(F.col("x1") - F.col("x2"), F.col("y1") - F.col("y2"))
+    way = ut.join(p.toDF("src", "x1", "y1"), "src").join(p.toDF("dst", "x2", "y2"), "dst").select("user_id", "src", "dst", "n", h.alias("h"))
+    qh = F.coalesce(F.try_divide("h", F.sum("h").over(by_user)), F.lit(1.0) / F.count(F.lit(1)).over(by_user))
+    way = way.select("user_id", "src", "dst", (F.col("n") / F.sum("n").over(by_user)).alias("qt"), qh.alias("qh"))
+    both = way.join(shares, ["user_id", "src"], "left").fillna(0.0, ["av", "at"])
+    parts = [F.col(x) * F.col(y) for x in ("av", "at") for y in ("qt", "qh")] + [F.col("qt"), F.col("qh")]
+    return both.groupBy("src", "dst").agg(*(F.sum(x).alias(f"b{i}") for i, x in enumerate(parts)))
+
+
+def walk_two_layer_many(m: DataFrame, ut: DataFrame, places: DataFrame, settings: dict[str, dict[str, float]], rounds: int = 50) -> DataFrame:
+    """(name, id, score): the collapsed unified walk under several settings of its four parameters at once.
+
+    The chain of a setting is a blend of six sums over users, so users' trips are read and summed once, and a
+    round moves all vectors together. Vectors of more than ``MOST_TOGETHER`` entries are walked one setting after another.
+    """
+    spark, places = m.sparkSession, cut(places.select("id", "x", "y"), "places")
+    names = list(settings)
+    full = {k: {"link_prob": 0.85, "damping": 0.85, "visit_weight": 0.3, "trip_weight": 0.3} | settings[k] for k in names}
+    for one in full.values():
+        _check(**one)
+    if places.count() * len(names) > MOST_TOGETHER:
+        out = None
+        for k in names:
+            one = walk_two_layer(m, ut, places, rounds=rounds, **full[k]).scores.select(F.lit(k).alias("name"), "id", "score")
+            out = one if out is None else out.unionByName(one)
+        return out
+    ids = np.unique(places.select("id").toArrow().column(0).to_numpy())
+    n, n_users = len(ids), max(m.select("user_id").distinct().count(), 1)
+    base = cut(_chain_bases(m, ut, places), "bases")
+    blend, damping = np.zeros((6, len(names))), np.array([full[k]["damping"] for k in names])
+    for j, k in enumerate(names):
+        d, link, v, t = (full[k][x] for x in ("damping", "link_prob", "visit_weight", "trip_weight"))
+        blend[:, j] = [d * link * v * t, d * link * v * (1 - t), d * link * (1 - v) * t, d * link * (1 - v) * (1 - t), d * (1 - link) / n_users * t, d * (1 - link) / n_users * (1 - t)]
+    gone = base.groupBy("src").agg(*(F.sum(f"b{i}").alias(f"b{i}") for i in range(6))).toArrow()
+    leak = np.tile(damping, (n, 1))
+    leak[np.searchsorted(ids, gone.column(0).to_numpy())] -= np.stack([gone.column(i).to_numpy() for i in range(1, 7)], 1) @ blend
+
+    def moved(w: np.ndarray) -> np.ndarray:
+        def pieces(batches):
+            total: dict[int, np.ndarray] = {}
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                src, dst = (np.searchsorted(ids, batch.column(i).to_numpy()) for i in (0, 1))
+                at = np.argsort(dst, kind="stable")
+                got = (np.stack([batch.column(i).to_numpy() for i in range(2, 8)], 1) @ blend * w[src])[at]
+                to, first = np.unique(dst[at], return_index=True)
+                got = np.add.reduceat(got, first, axis=0)
+                for piece in np.unique(to // PIECE):
+                    here = to // PIECE == piece
+                    if piece not in total:
+                        total[piece] = np.zeros((PIECE, len(names)))
+                    total[piece][to[here] % PIECE] += got[here]
+            for piece, x in total.items():
+                yield pa.RecordBatch.from_arrays([pa.array([int(piece)], pa.int32()), pa.array([x.tobytes()], pa.binary())], ["piece", "sums"])
+
+        def added(batches):
+            total: dict[int, np.ndarray] = {}
+            for batch in batches:
+                for piece, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                    total[piece] = total.get(piece, 0) + np.frombuffer(raw)
+            for piece, x in total.items():
+                yield pa.RecordBatch.from_arrays([pa.array([piece], pa.int32()), pa.array([x.tobytes()], pa.binary())], ["piece", "sums"])
+
+        kind = "piece int, sums binary"
+        found = base.mapInArrow(pieces, kind).repartition(max(1, -(-n // PIECE)), "piece").mapInArrow(added, kind).toArrow()
+        new = np.zeros((-(-n // PIECE) * PIECE, len(names)))
+        for piece, raw in zip(found.column(0).to_pylist(), found.column(1).to_pylist(), strict=True):
+            new[piece * PIECE : (piece + 1) * PIECE] = np.frombuffer(raw).reshape(PIECE, -1)
+        return new[:n] + ((leak * w).sum(0) + (1 - damping)) / max(n, 1)
+
+    w = np.full((n, len(names)), 1 / max(n, 1))
+    for _ in range(rounds if n else 0):
+        w = moved(w)
+    table = pa.table({"name": pa.array(np.repeat(names, n).tolist(), pa.string()), "id": pa.array(np.tile(ids, len(names)), pa.int64()), "score": pa.array(w.T.ravel())})
+    return spark.createDataFrame(table)
+
+
 def chain_row_sums(shares: DataFrame, trips: DataFrame, chain: DataFrame, leak: DataFrame) -> DataFrame:
     """(id, visitors, least_trip, most_trip, least_link, leak): what a Markov chain needs of each place.
 

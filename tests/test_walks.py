@@ -124,3 +124,14 @@ def test_dangling_place_and_capping(spark, example):
     kept = vec(walks.walk_location(graph.location_graph(ut), places, rounds=60))
     assert len(kept) == 8 and abs(sum(kept) - 1) < 1e-9 and kept[7] == min(kept)
     assert graph.cap_visits(m, 1).agg(F.max("n")).first()[0] == 1
+
+
+def test_walks_under_many_settings_are_those_of_each(spark, sf):
+    """Chains blended from sums made once give the vectors of one walk after another."""
+    v = adapters.order_visits(spark, sf)
+    m, ut = graph.user_location_graph(v).persist(), graph.user_trips(v).persist()
+    p = adapters.order_places(spark, sf).select(F.col("loc_id").alias("id"), "x", "y").persist()
+    settings = {"a": {"link_prob": 0.1}, "b": {"damping": 0.9}, "c": {"visit_weight": 0.7, "trip_weight": 0.2}}
+    want = {(k, r["id"]): r["score"] for k, s in settings.items() for r in walks.walk_two_layer_st(m, ut, p, rounds=4, **s).scores.collect()}
+    got = {(r["name"], r["id"]): r["score"] for r in walks.walk_two_layer_many(m, ut, p, settings, 4).collect()}
+    assert got == {k: pytest.approx(x, abs=1e-12) for k, x in want.items()}
