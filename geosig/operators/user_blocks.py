@@ -13,10 +13,11 @@ from __future__ import annotations
 
 import pickle
 from collections.abc import Callable, Iterable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geosig.operators import graph, walks
@@ -37,7 +38,7 @@ def _small(x: np.ndarray) -> np.ndarray:
 
 
 def _blocks(links: DataFrame, pack: Callable[[list[np.ndarray]], tuple], name: str, in_block: int = IN_BLOCK) -> DataFrame:
-    """(block): ``pack`` of the columns of whole users; ``links`` must be dealt by user_id, its first column, and hold no null."""
+    """(block): ``pack`` of the columns of whole users; ``links`` must be dealt and sorted by user_id, its first column, and hold no null."""
 
     def build(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, many, most = [], 0, in_block
@@ -60,7 +61,19 @@ def _blocks(links: DataFrame, pack: Callable[[list[np.ndarray]], tuple], name: s
         if held:
             yield made([np.concatenate(c) for c in zip(*held, strict=True)])
 
-    return cut(links.sortWithinPartitions("user_id").mapInArrow(build, "block binary"), name)
+    return cut(links.mapInArrow(build, "block binary"), name)
+
+
+@contextmanager
+def _one_at_a_time(spark: SparkSession) -> Iterator[None]:
+    """A block is megabytes, so tasks get them one by one, not by the usual thousands of rows."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    was = spark.conf.get(key)
+    spark.conf.set(key, "1")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, was)
 
 
 def _read(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple]:
@@ -93,7 +106,8 @@ def _summed(blocks: DataFrame, ids: np.ndarray, width: int, part: Callable[[tupl
 
     # a task gives one vector whatever it reads, so there are as many tasks as run at once
     few = blocks.coalesce(max(blocks.sparkSession.sparkContext.defaultParallelism, 1)).mapInArrow(pieces, SUMS)
-    found = few.repartition(max(1, -(-n // PIECE)), "piece").mapInArrow(added, SUMS).toArrow()
+    with _one_at_a_time(blocks.sparkSession):
+        found = few.repartition(max(1, -(-n // PIECE)), "piece").mapInArrow(added, SUMS).toArrow()
     out = np.zeros((-(-n // PIECE) * PIECE, width))
     for piece, raw in zip(found.column(0).to_pylist(), found.column(1).to_pylist(), strict=True):
         out[piece * PIECE : (piece + 1) * PIECE] = np.frombuffer(raw).reshape(PIECE, -1)
@@ -110,7 +124,8 @@ def _places_and_users(blocks: DataFrame) -> tuple[np.ndarray, int]:
         yield pa.RecordBatch.from_arrays([pa.array([*places.tolist(), None], pa.int64()), pa.array([0] * len(places) + [users], pa.int64())], ["id", "users"])
 
     found = blocks.coalesce(max(blocks.sparkSession.sparkContext.defaultParallelism, 1)).mapInArrow(seen, "id long, users long")
-    found = cut(found.groupBy("id").agg(F.sum("users").alias("users")), "places")
+    with _one_at_a_time(blocks.sparkSession):
+        found = cut(found.groupBy("id").agg(F.sum("users").alias("users")), "places")
     users = found.filter("id is null").first()
     ids = found.filter("id is not null").select("id").limit(MOST_TOGETHER + 1).toArrow().column(0).to_numpy()
     release(found)
@@ -132,7 +147,7 @@ def hits_and_walk_by_caps(hist: DataFrame, caps: tuple[int, ...], link_prob: flo
         return locs, np.diff(np.append(first, len(user))), _small(v), _small(n)
 
     spark, k = hist.sparkSession, len(caps)
-    blocks = _blocks(m.select("user_id", "loc_id", "n"), pack, "visits_by_user")
+    blocks = _blocks(m.select("user_id", "loc_id", "n").sortWithinPartitions("user_id"), pack, "visits_by_user")
     ids, users = _places_and_users(blocks)
     n, most, rest = len(ids), np.array(caps, np.int64), 1 - link_prob
     if n * 2 * k > MOST_TOGETHER:
@@ -191,20 +206,21 @@ def two_layer_forms(hist: DataFrame, link_prob: float = 0.85, damping: float = 0
     """
 
     def pack(columns: list[np.ndarray]) -> tuple:
-        user, src, dst, n = columns
+        user, src, dst = columns
         who, u = np.unique(user, return_inverse=True)
-        trip = dst != src  # a visit has its place twice
-        locs, at = np.unique(np.concatenate([src, dst[trip]]), return_inverse=True)
-        code = at[: len(src)]
-        order = np.lexsort([code[~trip], u[~trip]])
-        vu, v, count = u[~trip][order], code[~trip][order], n[~trip][order]
+        locs, at = np.unique(np.concatenate([src, dst]), return_inverse=True)
+        a, b = at[: len(src)], at[len(src) :]
+        size, trip = len(locs), a != b
+        visits, count = np.unique(u * size + a, return_counts=True)
+        trips, times = np.unique((u[trip] * size + np.minimum(a, b)[trip]) * size + np.maximum(a, b)[trip], return_counts=True)
         # places of a user with trips, and trips between those
-        a, b = u[trip] * len(locs) + code[trip], u[trip] * len(locs) + at[len(src) :]
-        rows, ends = np.unique(np.concatenate([a, b]), return_inverse=True)
-        x, y = ends[: len(a)], ends[len(a) :]
-        where = np.searchsorted(vu * len(locs) + v, rows)
-        many = np.bincount(rows // len(locs), minlength=len(who)) if len(rows) else np.zeros(len(who), np.int64)
-        return locs, np.bincount(vu, minlength=len(who)).astype(np.int32), _small(v), _small(count), _small(many), _small(rows % len(locs)), _small(count[where]), x.astype(np.int32), y.astype(np.int32), _small(n[trip])
+        x = trips // size
+        y = x // size * size + trips % size
+        rows, ends = np.unique(np.concatenate([x, y]), return_inverse=True)
+        x, y = ends[: len(x)], ends[len(x) :]
+        many = np.bincount(rows // size, minlength=len(who))
+        degree = np.bincount(x, times, len(rows)) + np.bincount(y, times, len(rows))
+        return locs, np.bincount(visits // size, minlength=len(who)).astype(np.int32), _small(visits % size), _small(count), _small(many), _small(rows % size), _small(count[np.searchsorted(visits, rows)]), x.astype(np.int32), y.astype(np.int32), _small(times), _small(degree)
 
     raw = _blocks(graph.both_layers(hist), pack, "layers_by_user")
     ids, users = _places_and_users(raw)
@@ -221,16 +237,17 @@ def two_layer_forms(hist: DataFrame, link_prob: float = 0.85, damping: float = 0
             many, x, y = block[4], block[7], block[8]
             who, size = np.repeat(np.arange(len(many)), many), int(many.sum())
             times = block[9].astype(float)
-            degree = np.bincount(x, times, size) + np.bincount(y, times, size)
+            degree = block[10]
             p = np.full(size, even)
             for _ in range(rounds):
                 held, out = np.bincount(who, p, len(many)), p / degree
                 p = damping * (np.bincount(y, times * out[x], size) + np.bincount(x, times * out[y], size)) + ((damping * (1 - held) + 1 - damping) * even)[who]
             held, k = np.bincount(who, p, len(many)), many.astype(np.int64)
             flat = np.where(n > k, (1 - held) / np.maximum(n - k, 1), 0.0)
-            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps((*block, p - flat[who], flat, degree), 5)], pa.large_binary())], ["block"])
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps((*block, p - flat[who], flat), 5)], pa.large_binary())], ["block"])
 
-    blocks = cut(raw.mapInArrow(walked, "block binary"), "walked")
+    with _one_at_a_time(spark):
+        blocks = cut(raw.mapInArrow(walked, "block binary"), "walked")
     release(raw)
 
     def visits(block: tuple, at: np.ndarray) -> np.ndarray:
@@ -251,7 +268,7 @@ def two_layer_forms(hist: DataFrame, link_prob: float = 0.85, damping: float = 0
         shared, everything = w[:, 1] / of_place, w[:, 1].sum()
 
         def part(block: tuple, at: np.ndarray) -> np.ndarray:
-            _, visited, v, count, many, place, _, x, y, times, over, flat, degree = block
+            _, visited, v, count, many, place, _, x, y, times, degree, over, flat = block
             size = len(at)
             out = weight(block, at) * w[at, 0][place] / degree
             chain = np.bincount(place[y], times * out[x], size) + np.bincount(place[x], times * out[y], size)

@@ -272,9 +272,8 @@ def st_distance_to_all(spark, d):
 @query(f"WITH a AS ({S.with_(S.two_layer(S.graph()), 'SELECT id, score FROM ranked')}), b AS ({S.nested(S.graph(), 'SELECT id, score FROM ranked')}) SELECT round(sum(abs(a.score - b.score)), 6) AS l1, count(*) AS places FROM a JOIN b USING (id)")
 def form_gap(spark, d):
     """L1 distance between the collapsed and the nested form."""
-    m, ut = _graph(spark, d)
-    a, b = walks.walk_two_layer(m, ut, rounds=ROUNDS).scores, walks.walk_two_layer(m, ut, form="nested", rounds=ROUNDS).scores
-    return a.join(b.withColumnRenamed("score", "other"), "id").agg(F.round(F.sum(F.abs(F.col("score") - F.col("other"))), 6).alias("l1"), F.count(F.lit(1)).alias("places"))
+    both = user_blocks.two_layer_forms(_visits(spark, d), rounds=ROUNDS)
+    return both.agg(F.round(F.sum(F.abs(F.col("collapsed") - F.col("nested"))), 6).alias("l1"), F.count(F.lit(1)).alias("places"))
 
 
 @query(S.with_(S.two_layer(S.graph()), "SELECT it::BIGINT AS round, round(sum(abs(v - was)), 9) AS residual FROM (SELECT it, v, lag(v) OVER (PARTITION BY id ORDER BY it) AS was FROM walk) WHERE it > 0 GROUP BY it"))
