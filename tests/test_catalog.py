@@ -207,3 +207,10 @@ def test_more_against_sql(spark, sf, duck, name):
 
 def test_the_matrix_is_of_a_given_table(spark, sf):
     assert any(f.endswith("lineitem.parquet") for f in QUERIES["example_matrix"](spark, sf).inputFiles())
+
+
+def test_ordering_makes_its_points_once(spark, sf):
+    """What the ordering returns reads points that were written once; the stays' own shuffle by user is not in its plan again."""
+    s = tracks.extract_stays_gap(adapters.tracks(spark, sf))
+    physical = plan(clustering.density_ordering(s)).split("== Physical Plan ==")[1]
+    assert "user_id" not in physical and "events.parquet" not in physical
