@@ -20,6 +20,7 @@ reported. An empty benchmark contaminates nothing; no documents give no rows.
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import pickle
 from collections.abc import Iterable, Iterator
@@ -289,6 +290,9 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, b
     folder, column = write_blocks(benchmark, window, block_bytes), docs.columns.index("text")
 
     def clean(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # a worker may still hold what a task of another stage left in it
+        gc.collect()
+        give_back()
         blocks = Blocks(folder, kept_bytes)
         for rows, shards in _runs(batches, column, blocks):
             base = np.concatenate([[0], np.cumsum([len(x) for x in shards])])
