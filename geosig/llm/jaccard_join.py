@@ -14,8 +14,9 @@ whole sets.
 No list emits all its pairs. Groups are first held, round by round, against the most
 central group of a list and against the most central one of another component, so a
 list of near copies costs its length a round. Links found so are verified, and
-only groups of different components that may stand in a pair are paired in the end:
-no link between components is lost.
+only groups of different components that may stand in a pair are paired in the end,
+next to each pair once however many shingles it shares: no link between components is
+lost.
 
 Null texts and texts without words have no set: n_shingles 0, a component of their
 own. Rows that share a doc_id are one document: what either links to, both do. A row
@@ -29,7 +30,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from geosig.llm.words import LOWER, SPACE, Block, as_int64, give_back, grams, mix, slices, spread, text_buffers
@@ -46,6 +47,8 @@ CELLS, PARTS, CROWDED = 1 << 16, 64, 8
 DEALT = 20_000
 #: Rounds end with one that finds no more than this part of all links so far.
 ENOUGH = 200
+#: Shared shingles before a place by which a pair is known to have been met already; more of them leave fewer repeats.
+LOOK_BACK = 4
 #: Ids are broadcast while they are at most this many; beyond it rows are joined by shuffle.
 MOST_SENT = 1_000_000
 
@@ -442,6 +445,32 @@ def _rounds(live: DataFrame, nodes: DataFrame, inside: DataFrame, bits: DataFram
         nodes, turn = now, turn + 1
 
 
+def _apart_rows(live: DataFrame, of_group: DataFrame) -> DataFrame:
+    """(token, g, n, pos, many, low, high, main, before): rows of lists that hold more than one component.
+
+    ``main``: the group is of the list's least component only. ``before``: the shingles of the group's last rows before this one.
+    """
+    apart = live.select("token", "g", "n", "pos", "many").join(of_group, "g")
+    mixed = apart.groupBy("token").agg(F.min("low").alias("least"), F.max("high").alias("most")).filter("least <> most").select("token", "least")
+    rows = apart.join(mixed, "token").withColumn("main", F.expr("low = least and high = least")).drop("least")
+    last = Window.partitionBy("g").orderBy("pos").rowsBetween(-LOOK_BACK, -1)
+    return rows.withColumn("before", F.collect_list("token").over(last))
+
+
+def _met(rows: DataFrame, percent: int) -> DataFrame:
+    """(x, y), x < y: groups that share a list, may stand in a pair and are not of one component; next to each of them once.
+
+    Rows of a list's main component are held against the others only. A pair that shares one of the shingles before a place in both
+    groups is left to that list: it passes there as well, as both places are smaller, so every pair is kept at its first list at least.
+    """
+    names = ("n", "pos", "many", "low", "high", "main", "before")
+    x = rows.filter("not main").select("token", F.col("g").alias("x"), *(F.col(c).alias(f"{c}1") for c in names))
+    y = rows.select("token", F.col("g").alias("y"), *(F.col(c).alias(f"{c}2") for c in names))
+    apart = "(main2 or x < y) and (low1 <> low2 or high1 <> high2 or low1 <> high1)"
+    met = x.join(y, "token").filter(apart).filter(_may_pair("n1", "pos1", "n2", "pos2", percent) & _enough("n1", "many1", "n2", "many2", percent))
+    return met.filter(~F.arrays_overlap("before1", "before2")).select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"))
+
+
 def _labels(links: DataFrame, of: DataFrame, member: str) -> DataFrame:
     """``of`` with the column component: what ``links`` join its members to."""
     found = connected_components(links).toDF("__id", "__label")
@@ -478,14 +507,11 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     # then: groups that share a list, may stand in a pair and are not of one component
     placed = cut(_labels(links, members.select("member", "g"), "member"), "placed")
     of_group = placed.groupBy("g").agg(F.min("component").alias("low"), F.max("component").alias("high"))
-    apart = live.select("token", "g", "n", "pos", "many").join(of_group, "g")
-    mixed = apart.groupBy("token").agg(F.min("low").alias("least"), F.max("high").alias("most")).filter("least <> most").select("token")
-    rows = cut(apart.join(mixed, "token").select("token", "g", "n", "pos", "many", "low", "high"), "apart")
-    x, y = rows.toDF("token", "x", "n1", "pos1", "many1", "low1", "high1"), rows.toDF("token", "y", "n2", "pos2", "many2", "low2", "high2")
-    met = x.join(y, "token").filter("x < y and (low1 <> low2 or high1 <> high2 or low1 <> high1)").filter(_may_pair("n1", "pos1", "n2", "pos2", percent) & _enough("n1", "many1", "n2", "many2", percent))
+    rows = cut(_apart_rows(live, of_group), "apart")
+    met = _met(rows, percent)
     split = of_group.filter("low <> high").select(F.col("g").alias("x"), F.col("g").alias("y"))
     m1, m2 = placed.toDF("a", "x", "c1"), placed.toDF("b", "y", "c2")
-    across = met.select("x", "y").distinct().union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2")
+    across = met.distinct().union(split).join(m1, "x").join(m2, "y").filter("c1 <> c2")
     flip = F.col("c1") > F.col("c2")
     one_way = [F.when(flip, F.col(v)).otherwise(F.col(u)).alias(w) for u, v, w in (("a", "b", "a"), ("b", "a", "b"), ("c1", "c2", "c1"), ("c2", "c1", "c2"))]
     open_pairs = cut(_close(across.select(*one_way).distinct(), bits, percent), "across")

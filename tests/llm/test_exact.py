@@ -157,6 +157,62 @@ def test_rows_that_may_pair():
     assert got[ok.any(1)].all() and got.sum() < 1.3 * ok.any(1).sum() + 20
 
 
+def test_groups_meet_once_however_much_they_share(spark):
+    """Families of near copies over several components: every pair that any list allows is met, next to none twice."""
+    rng = random.Random(8)
+    rows, of_group = [], []
+    for family in range(12):
+        core = [family * 1000 + i for i in range(60)]
+        for k in range(10):
+            g, n = family * 10 + k, rng.randrange(200, 230)
+            own = sorted(set(core) - set(rng.sample(core, 3 * k)) | {family * 1000 + rng.randrange(500, 900) for _ in range(10)} | ({-5, -6} if k < 2 else set()))
+            rows += [(t, g, n, pos, len(own)) for pos, t in enumerate(own)]
+            low = family * 10 if k < 4 else g
+            of_group.append((g, low, low if k % 5 else g))
+    low_high = {g: x for g, *x in of_group}
+    lists = {}
+    for t, g, n, pos, many in rows:
+        lists.setdefault(t, []).append((g, n, pos, many))
+    met = []
+    for held in lists.values():
+        for a, (x, n1, p1, m1) in enumerate(held):
+            for y, n2, p2, m2 in held[:a]:
+                need = (80 * (n1 + n2) + 179) // 180
+                beyond = max((80 * n1 + 99) // 100, (80 * n2 + 99) // 100) - 1
+                apart = low_high[x] != low_high[y] or low_high[x][0] != low_high[x][1]
+                if apart and 100 * min(n1, n2) >= 80 * max(n1, n2) and p1 <= n1 - need and p2 <= n2 - need and min(m1, m2) >= need - beyond:
+                    met.append((min(x, y), max(x, y)))
+    live = spark.createDataFrame(rows, "token long, g long, n int, pos int, many int")
+    got = [tuple(r) for r in jaccard_join._met(jaccard_join._apart_rows(live, spark.createDataFrame(of_group, "g long, low long, high long")), 80).collect()]
+    assert set(got) == set(met) and len(met) > 5 * len(set(met))
+    assert len(got) < 1.5 * len(set(met))
+
+
+def test_jaccard_components_of_families(docs_of):
+    """Many near copies on both sides of the threshold, with edits in common: components are those of brute force."""
+    rng = random.Random(3)
+    texts = []
+    for family, length in enumerate((40, 120, 400)):
+        base = [f"{family}w{rng.randrange(2000)}" for _ in range(length)]
+        edits = [(rng.randrange(length), f"e{i}") for i in range(length // 4)]
+        for i in range(60):
+            b = list(base)
+            for at, new in rng.sample(edits, min(len(edits), max(1, length * (i % 12) // 150))):
+                b[at] = new
+            texts.append(" ".join(b))
+    sets = [{tuple(w[s : s + 5]) for s in range(len(w) - 4)} for w in map(str.split, texts)]
+    least = list(range(len(sets)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            both = len(a & sets[j])
+            if 100 * both >= 80 * (len(a) + len(sets[j]) - both):
+                low, high = sorted((least[i], least[j]))
+                least = [low if x == high else x for x in least]
+    assert 20 < len(set(least)) < 150
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.jaccard_components(docs_of(texts)).collect()}
+    assert got == {i: (len(s), least[i]) for i, s in enumerate(sets)}
+
+
 def test_contamination(spark, corpus, docs_of):
     items = [("7", " ".join(corpus[2].split()[3:30])), ("12", "one, TWO three"), ("12", "漢字 かな"), (None, corpus[9]), ("8", ""), ("9", None), ("3", "absent words that nobody ever wrote down in any text here")]
     windows = {}
