@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from geosig.llm.words import give_back, slices, spread, text_buffers
-from geosig.session import cut
+from geosig.session import collect_garbage, cut
 
 #: Symbols of a text are its bytes.
 CLASSES, ORDER = 256, 5
@@ -282,9 +282,12 @@ def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """
     rows, sent = with_trust(docs, labels)
     models = surprisal_tables(rows, sent)
+    # tasks hold the models beside a heap that the joins have filled
+    collect_garbage(docs.sparkSession)
     known = limits(cut(scores(rows, sent, models), "scores"))
     if not known:
         return docs
+    collect_garbage(docs.sparkSession)
     out = None
     for some, tables in _passes(docs, *models):
         one = _kept(some, tables, known)
